@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
-from meetpoint.llm import arcwarc, tokens
+from meetpoint.llm import arcwarc, chunks, mixing, pii, quality, tokens
 
 
 def queries() -> dict:
     return {
+        "op2_subword_quality": quality.op2,
+        "op3_disclosure_pii": pii.op3,
+        "op4_chunked_media": chunks.op4,
+        "op5_pivotal_mixing": mixing.op5,
         "op7_token_parquet": tokens.op7,
         "op10_arc_to_warc": arcwarc.op10,
     }
