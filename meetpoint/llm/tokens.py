@@ -11,7 +11,9 @@ digest; an empty table gives an empty one; other columns are ignored; a null doc
 from __future__ import annotations
 
 import re
+import sys
 import zlib
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -24,14 +26,16 @@ from meetpoint.llm.common import cut, scratch, table, text_bytes
 END_ID = 0
 #: The characters of the Unicode property White_Space, which the vocabulary's word pattern goes by.
 WHITE = "".join(map(chr, [9, 10, 11, 12, 13, 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
-#: Where two white spaces meet, or one begins or ends a text, words can't be told by single spaces.
-AWKWARD = re.compile(f"[{WHITE}]{{2}}|^[{WHITE}]|[{WHITE}]\\Z")
 #: Cut before a single white space between two other characters: there the word pattern ends a word, whatever stands around.
 PIECE = re.compile(f"(?:^[{WHITE}]+|[{WHITE}])?[^{WHITE}]+(?:[{WHITE}]{{2,}}[^{WHITE}]+)*(?:[{WHITE}]+$)?|^[{WHITE}]+$")
 #: A word of letters that every Unicode version has, and marks after it; the word pattern parts it just so.
-PLAIN = re.compile("( ?[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u017f]+)([.,;:!?%&$#*]*)")
-#: Entries of each of the two tables of known pieces in a worker; a full table starts anew.
-CACHE = 600_000
+PLAIN = re.compile("([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u017f]+)([.,;:!?%&$#*]*)")
+#: Entries of each of the two generations of known pieces in a worker.
+CACHE = 250_000
+
+
+if sys.byteorder != "little":
+    raise ImportError("ids are kept as little-endian")
 
 
 def default_tokenizer() -> str:
@@ -47,62 +51,64 @@ def _byte_letters() -> dict[int, int]:
     return {b: b for b in own} | {b: 256 + i for i, b in enumerate(rest)}
 
 
-class _Words(dict):
-    """A word in the byte-level alphabet -> its ids, by the library's model."""
-
-    def __init__(self, model):
-        self.tokenize = model.tokenize
+class _Pieces(dict):
+    """A stretch of text that starts and ends at word boundaries (lead, if any, not written out) -> its ids.
 
-    def __missing__(self, word: str) -> bytes:
-        if len(self) > CACHE:
-            self.clear()
-        got = self[word] = np.asarray([t.id for t in self.tokenize(word)], "<u4").tobytes()
-        return got
+    Kept in two generations: a full one becomes the old one, from which what is used again comes back.
+    """
 
+    def __init__(self, tokenizer, lead: str):
+        self.pre, self.model, self.lead, self.letters = tokenizer.pre_tokenizer.pre_tokenize_str, tokenizer.model.tokenize, lead, _byte_letters()
+        self.old: dict[str, bytes] = {}
 
-class _Pieces(dict):
-    """A stretch of text that starts and ends at word boundaries, without its leading space if spaced -> its ids."""
+    def word(self, word: str) -> bytes:
+        """ids of a word in the byte-level alphabet"""
+        return array("I", [t.id for t in self.model(word)]).tobytes()
 
-    def __init__(self, tokenizer, words: _Words, lead: str):
-        self.pre, self.words, self.lead, self.letters = tokenizer.pre_tokenizer.pre_tokenize_str, words, lead, _byte_letters()
+    def made(self, piece: str) -> bytes:
+        if piece[:1] != "\n" and (m := PLAIN.fullmatch(piece)):
+            letters, marks = m.groups()
+            if marks:
+                return self[letters] + self.word(marks)
+            full = self.lead + letters
+            return self.word(full.encode().decode("latin-1").translate(self.letters))
+        full = piece if piece[:1] == "\n" else self.lead + piece
+        return b"".join([self.word(w) for w, _ in self.pre(full)])
 
     def __missing__(self, piece: str) -> bytes:
-        if len(self) > CACHE:
+        got = self.old.get(piece)
+        if got is None:
+            got = self.made(piece)
+        if len(self) >= CACHE:
+            self.old = dict(self)
             self.clear()
-        full = piece if piece[:1] == "\n" else self.lead + piece
-        if m := PLAIN.fullmatch(full):
-            word, marks = m.groups()
-            got = self.words[word.encode().decode("latin-1").translate(self.letters)]
-            if marks:
-                got += self.words[marks]
-        else:
-            got = b"".join([self.words[w] for w, _ in self.pre(full)])
         self[piece] = got
         return got
 
 
 @lru_cache(2)
 def _encoder(path: str):
-    """text -> little-endian ids. Words come from the library's own pre-tokeniser and model; known ones are kept."""
+    """text -> ids, 4 bytes each. Words come from the library's own pre-tokeniser and model; known ones are kept."""
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path)
     t.encode_special_tokens = True
     if t.normalizer is not None:
         raise ValueError("a vocabulary with a normaliser needs whole texts")
-    words = _Words(t.model)
-    spaced, bare = _Pieces(t, words, " "), _Pieces(t, words, "")
+    spaced, bare = _Pieces(t, " "), _Pieces(t, "")
 
     def encode(texts: list[str]) -> list[bytes]:
         out = []
         for x in texts:
-            if AWKWARD.search(x):
-                out.append(b"".join(map(bare.__getitem__, PIECE.findall(x))))
-            elif x:
-                first, *rest = x.replace("\n", " \n").split(" ")
-                out.append(bare[first] + b"".join(map(spaced.__getitem__, rest)))
+            parts = x.split()
+            lines, white = x.count("\n"), len(x) - sum(map(len, parts))
+            if parts and white == len(parts) - 1 == x.count(" ") + lines:  # single spaces and line ends between words
+                if lines:
+                    parts = x.replace("\n", " \n").split(" ")
+                first = bare[parts[0]]
+                out.append(first + b"".join(map(spaced.__getitem__, parts[1:])))
             else:
-                out.append(b"")
+                out.append(b"".join(map(bare.__getitem__, PIECE.findall(x))))
         return out
 
     return encode
