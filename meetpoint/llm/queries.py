@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from meetpoint.llm import arcwarc, chunks, mixing, neighbours, pii, quality, tokens
+from meetpoint.llm import arcwarc, chunks, jaccard, mixing, neighbours, pii, quality, tokens
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op3_disclosure_pii": pii.op3,
         "op4_chunked_media": chunks.op4,
         "op5_pivotal_mixing": mixing.op5,
+        "op6_jaccard_metric_join": jaccard.op6,
         "op7_token_parquet": tokens.op7,
         "op8_nn_descent": neighbours.op8,
         "op10_arc_to_warc": arcwarc.op10,

@@ -31,7 +31,7 @@ PIECE = re.compile(f"(?:^[{WHITE}]+|[{WHITE}])?[^{WHITE}]+(?:[{WHITE}]{{2,}}[^{W
 #: A word of letters that every Unicode version has, and marks after it; the word pattern parts it just so.
 PLAIN = re.compile("([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u017f]+)([.,;:!?%&$#*]*)")
 #: Entries of each of the two generations of known pieces in a worker.
-CACHE = 250_000
+CACHE = 400_000
 
 
 if sys.byteorder != "little":
