@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from meetpoint.llm import arcwarc, chunks, jaccard, mixing, neighbours, pii, quality, tokens
+from meetpoint.llm import arcwarc, chunks, jaccard, mixing, neighbours, pieces, pii, quality, tokens
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op6_jaccard_metric_join": jaccard.op6,
         "op7_token_parquet": tokens.op7,
         "op8_nn_descent": neighbours.op8,
+        "op9_viterbi_pieces": pieces.op9,
         "op10_arc_to_warc": arcwarc.op10,
     }
 
