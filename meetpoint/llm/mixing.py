@@ -25,6 +25,8 @@ FAN = 64
 #: Sources of more rows than this are not broadcast but joined under SALTS salts.
 BROADCAST_SOURCES = 50_000
 SALTS = 64
+#: Copies of more documents than this are joined by a shuffle.
+BROADCAST_DOCS = 500_000
 WS = r"\x20\x09-\x0D"
 
 
@@ -122,5 +124,19 @@ def mix(docs: DataFrame, seed: int = 20) -> DataFrame:
     return out.select("doc_id", source, "size", "source_size", "target", taken.alias("taken"))
 
 
+def copied(docs: DataFrame, seed: int = 20) -> DataFrame:
+    """docs with each row as often as the mix takes it; rows that repeat a document share its copies in turn."""
+    keys = [F.col("doc_id").cast("long").alias("__id"), F.col("source").cast("string").alias("__source"), word_count(F.col("text").cast("string")).alias("__size")]
+    took = mix(docs, seed).where("size > 0").groupBy("doc_id", "source", "size").agg(F.count("*").alias("__m"), (F.sum("taken") / F.first("size")).cast("long").alias("__n")).toDF("__id", "__source", "__size", "__m", "__n")
+    took = cut(took, "mix-copies")
+    took = F.broadcast(took) if took.count() <= BROADCAST_DOCS else took
+    same = F.expr("d.__id <=> t.__id and d.__source <=> t.__source and d.__size = t.__size")
+    rows = docs.select("*", *keys).alias("d").join(took.alias("t"), same).select(*[F.col(f"d.{c}") for c in docs.columns], "d.__id", "d.__source", "d.__size", "__m", "__n")
+    turn = F.row_number().over(Window.partitionBy("__id", "__source", "__size").orderBy("__m"))
+    once = rows.where("__m = 1").withColumn("__k", F.col("__n"))
+    shared = rows.where("__m > 1").withColumn("__i", turn).withColumn("__k", F.expr("__n div __m + if(__i <= __n % __m, 1, 0)")).drop("__i")
+    return once.unionByName(shared).where("__k > 0").withColumn("__k", F.explode(F.sequence(F.lit(1).cast("long"), "__k"))).select(*docs.columns)
+
+
 def op5(spark, sf_dir: str) -> DataFrame:
     return mix(table(spark, sf_dir, "documents")).drop("source")

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from meetpoint.llm import arcwarc, chunks, jaccard, mixing, neighbours, pieces, pii, quality, tokens
+from meetpoint.llm import arcwarc, chunks, extract, jaccard, mixing, neighbours, pieces, pii, quality, tokens
 
 
 def queries() -> dict:
     return {
+        "op1_host_paths": extract.op1,
         "op2_subword_quality": quality.op2,
         "op3_disclosure_pii": pii.op3,
         "op4_chunked_media": chunks.op4,
