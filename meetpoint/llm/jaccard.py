@@ -1,15 +1,17 @@
 """Exact Jaccard join of word shingles as a join in a metric space.
 
 Jaccard distance d is a metric; documents link at d <= R.  Documents of one shingle set are one point.  Pivots are the
-smallest points of min-hash buckets; a point within R of its pivot belongs to the pivot's Voronoi region, any other
-point is a region of its own.  A link between points of two regions needs
+smallest points of min-hash buckets; a point within ZONE of its pivot belongs to the pivot's Voronoi region, any other
+point is a region of its own.  Links within a region come from a join of its points, block against block, in the task
+that holds the blocks; of what they connect only spanning edges leave it.  A link between points x and y of two regions with
+pivots p and q and radii r and s needs
 
-    d(pivot, pivot') <= R + radius + radius'      and, for a point x of the first,   d(x, pivot') <= R + radius',
+    d(p, q) <= R + r + s      and      d(x, p) >= d(p, q) - s - R, likewise for y,
 
-so regions are joined recursively: pivot with pivot, then the points of one region in the window at the other's rim
-with the other pivot, then the points left on both sides with each other.  Regions meet only if points of theirs share
-a shingle among their first n - ceil(0.75 n) + 1, which any linked pair does under any one order of the shingles.
-The order puts shingles that many documents share last.  Links within what is connected already are not looked for.
+so for pairs of regions the pivots come first, and only points in these windows that share a shingle with the other region
+are replicated to the pair and joined there.  Regions meet only if points of theirs share a shingle among their first n -
+ceil(0.75 n) + 1, which any linked pair does under any one order of the shingles, at places that leave room for a link.
+The order puts shingles that many documents share last.
 
 Which shingles count as common and which points become pivots changes the work, never the result.
 
@@ -33,11 +35,14 @@ SIZE = 5
 #: Links at 100 * intersection >= PERCENT * union.
 PERCENT = 75
 R = 1 - PERCENT / 100
-BANDS, BAND_ROWS = 4, 3
+HASHES = 12
+#: A point follows a pivot that is within this distance, if it shares FOLLOW min-hashes with it or more.
+ZONE, FOLLOW = 0.65, 2
+BLOCK = 1024
 #: Tables of up to so many ids or tokens are broadcast.
 BROADCAST_ROWS = 400_000
 #: The order of shingles: a bit for each of ORDER_BITS hash bits; so many common shingles are put last at most.
-ORDER_BITS, COMMON = 24, 200_000
+ORDER_BITS, COMMON = 24, 500_000
 KNOWN = 400_000
 EPS = 1e-9
 _P = np.uint64(0x9E3779B97F4A7C15)
@@ -75,16 +80,13 @@ def shingles(text: bytes, size: int = SIZE) -> np.ndarray:
     return out[np.r_[True, out[1:] != out[:-1]]]
 
 
-_SEEDS = (np.arange(BANDS * BAND_ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)) * np.uint64(0xD1B54A32D192ED03 | 1)
+_SEEDS = (np.arange(HASHES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)) * np.uint64(0xD1B54A32D192ED03 | 1)
 
 
 def _bands(s: np.ndarray) -> list[int]:
+    """A bucket for each min-hash."""
     with np.errstate(over="ignore"):
-        least = np.array([(s * m).min() for m in _SEEDS]).reshape(BANDS, BAND_ROWS)
-        key = least[:, 0]
-        for k in range(1, BAND_ROWS):
-            key = key * _P + least[:, k]
-        return _mix(key + np.arange(BANDS, dtype=np.uint64)).astype(np.int64).tolist()
+        return _mix(np.array([(s * m).min() for m in _SEEDS]) + np.arange(HASHES, dtype=np.uint64)).astype(np.int64).tolist()
 
 
 POINTS = "doc_id long, n long, digest binary, bands array<long>, token long, times long"
@@ -202,9 +204,88 @@ def distances(pairs: DataFrame, docs: DataFrame, size: int = SIZE) -> DataFrame:
     return out
 
 
-def _labelled(df: DataFrame, comp: DataFrame, col: str, to: str) -> DataFrame:
-    """df with the component of col as to."""
-    return df.join(comp.select(F.col("id").alias(col), F.col("component").alias(to)), col, "left").withColumn(to, F.coalesce(to, col))
+def _connected(sets: list[np.ndarray], side: np.ndarray) -> np.ndarray:
+    """The smallest index that each set is connected with. side: sets of one side aren't compared, if there are two."""
+    n = np.array([len(x) for x in sets])
+    _, token, df = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    owner = np.repeat(np.arange(len(sets)), n)
+    m = len(sets)
+    both = np.zeros(m * m, np.int64)
+    order = np.argsort(token, kind="stable")
+    owner, starts = owner[order], np.concatenate([[0], np.cumsum(df)[:-1]])
+    for k in np.unique(df[(df > 1) & (df <= 12)]):  # few sets have it: count their pairs
+        rows = owner[starts[df == k][:, None] + np.arange(k)]
+        for i in range(k):
+            for j in range(i + 1, k):
+                both += np.bincount(rows[:, i] * m + rows[:, j], minlength=m * m) if len(rows) * 4 > m * m else 0
+                if len(rows) * 4 <= m * m:
+                    np.add.at(both, rows[:, i] * m + rows[:, j], 1)
+    both = both.reshape(m, m)
+    both += both.T
+    often = np.flatnonzero(df > 12)
+    for i in range(0, len(often), 2048):  # many do: a product of their incidence
+        part = often[i : i + 2048]
+        x = np.zeros((m, len(part)), np.float32)
+        for j, t in enumerate(part):
+            x[owner[starts[t] : starts[t] + df[t]], j] = 1
+        both += (x @ x.T).astype(np.int64)
+    link = 100 * both >= PERCENT * (n[:, None] + n[None, :] - both)
+    if (side != side[0]).any():
+        link &= side[:, None] != side[None, :]
+    np.fill_diagonal(link, True)
+    label = np.arange(m)
+    while True:
+        new = np.where(link, label[None, :], m).min(axis=1)
+        new = np.minimum(new, label[new])
+        if (new == label).all():
+            return label
+        label = new
+
+
+def local_links(members: DataFrame, docs: DataFrame, size: int = SIZE) -> DataFrame:
+    """Edges (a, b) that connect what links connect within each group. members: (g1, g2, side, doc_id).
+
+    A side of more than BLOCK points is dealt into blocks; each pair of blocks (of both sides, if there are two) is one task's.
+    """
+    side = ["g1", "g2", "side"]
+    members = cut(members.distinct(), "jaccard-members")
+    sizes = members.groupBy(*side).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    dealt = members.join(sizes, side).withColumn("blk", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int"))
+    other = sizes.groupBy("g1", "g2").agg(F.max(F.when(F.col("side") == 0, F.col("blocks"))).alias("n0"), F.max(F.when(F.col("side") == 1, F.col("blocks"))).alias("n1"))
+    dealt = dealt.join(other, ["g1", "g2"])
+    # within one side: every block with itself and each later one; between two: every block with each of the other side
+    pair = F.expr("""case when n1 is null then transform(sequence(0, n0 - 1), o -> struct(least(o, blk) as l, greatest(o, blk) as r))
+      when side = 0 then transform(sequence(0, n1 - 1), o -> struct(blk as l, o as r)) else transform(sequence(0, n0 - 1), o -> struct(o as l, blk as r)) end""")
+    tasks = dealt.where("n0 is not null").select("g1", "g2", "side", "doc_id", F.explode(pair).alias("t")).select("g1", "g2", "t.l", "t.r", "side", "doc_id")
+    ids = members.select("doc_id").distinct()
+    keys = ["g1", "g2", "l", "r"]
+    rows = tasks.join(docs.join(_sent(ids), "doc_id", "left_semi"), "doc_id").repartition(*keys).sortWithinPartitions(*keys, "side", "doc_id").select(*keys, "side", "doc_id", "text")
+
+    def run(batches):
+        key, ids, sides, sets = None, [], [], []
+
+        def edges():
+            if len(sets) > 1:
+                root = _connected(sets, np.array(sides))
+                at = np.flatnonzero(root != np.arange(len(root)))
+                own = np.array(ids)
+                return pa.RecordBatch.from_arrays([pa.array(own[root[at]]), pa.array(own[at])], ["a", "b"])
+            return None
+
+        for b in batches:
+            cols = [b.column(c).to_pylist() for c in (*keys, "side", "doc_id")]
+            for *k, s, i, t in zip(*cols, b.column("text"), strict=True):
+                if k != key:
+                    if (out := edges()) is not None:
+                        yield out
+                    key, ids, sides, sets = k, [], [], []
+                ids.append(i)
+                sides.append(s)
+                sets.append(shingles(t.as_py(), size))
+        if (out := edges()) is not None:
+            yield out
+
+    return cut(rows.mapInArrow(run, "a long, b long"), "jaccard-links")
 
 
 def join(docs: DataFrame, size: int = SIZE) -> DataFrame:
@@ -216,58 +297,48 @@ def join(docs: DataFrame, size: int = SIZE) -> DataFrame:
     # points: one document for each set
     live = rows.where("n > 0 and doc_id is not null")
     points = cut(live.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("bands").alias("bands")), "jaccard-classes")
+    copies = live.join(_sent(points.where("copies > 1").select("digest", "rep")), "digest").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
     # pivots: of a point's buckets, the smallest point that shares most of them
     keys = points.select("rep", F.explode("bands").alias("band"))
     pivots = keys.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("k")).where("k > 1").drop("k")
-    asks = keys.join(pivots, "band").where("rep <> pivot").groupBy("rep", "pivot").agg(F.count("*").alias("k")).groupBy("rep").agg(F.min(F.struct((-F.col("k")).alias("k"), F.col("pivot"))).alias("best"))
+    asks = keys.join(pivots, "band").where("rep <> pivot").groupBy("rep", "pivot").agg(F.count("*").alias("k")).where(F.col("k") >= FOLLOW)
+    asks = asks.groupBy("rep").agg(F.min(F.struct((-F.col("k")).alias("k"), F.col("pivot"))).alias("best"))
     stars = distances(asks.select(F.col("best.pivot").alias("a"), F.col("rep").alias("b")), d, size)
-    regions = stars.where("linked").select(F.col("b").alias("doc_id"), F.col("a").alias("region"), "d")
     links = stars.where("linked").select("a", "b")
-    copies = live.join(_sent(points.where("copies > 1").select("digest", "rep")), "digest").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
-    comp = cut(components(links), "jaccard-components")
+    near = stars.where(F.col("d") <= ZONE)
+    zones = cut(near.select(F.col("b").alias("doc_id"), F.col("a").alias("zone"), "d").join(near.select(F.col("a").alias("doc_id")).distinct(), "doc_id", "left_anti"), "jaccard-zones")
+    centres = zones.select("zone").distinct().select(F.col("zone").alias("doc_id"), "zone", F.lit(0.0).alias("d"))
+    inside = cut(zones.unionByName(centres), "jaccard-inside")
+    large = inside.groupBy("zone").agg(F.count("*").alias("k")).where("k > 2").select("zone")
+    links = links.unionByName(local_links(inside.join(large, "zone").select(F.col("zone").alias("g1"), F.col("zone").alias("g2"), F.lit(0).alias("side"), "doc_id"), d, size))
     # the order: what many documents have comes last
     often = got.where("token is not null").groupBy("token").agg(F.sum("times").alias("times")).orderBy(F.desc("times"), "token").limit(COMMON).select("token").toArrow()["token"]
     late = np.zeros(1 << ORDER_BITS, bool)
     late[(np.asarray(often).view(np.uint64) >> np.uint64(64 - ORDER_BITS)).astype(np.int64)] = True
     firsts = cut(d.mapInArrow(_firsts(size, spark.sparkContext.broadcast(late)), "doc_id long, n long, tokens array<long>"), "jaccard-firsts")
-    # each point's region and component; what has a region of its own and no link needs no row here. A copy is no point.
-    known = _labelled(regions.select("doc_id", "region", "d"), comp, "doc_id", "comp").select("doc_id", "region", "d", "comp", F.lit(False).alias("copy"))
-    centres = _labelled(regions.select(F.col("region").alias("doc_id")).distinct(), comp, "doc_id", "comp").join(regions.select("doc_id"), "doc_id", "left_anti").select("doc_id", F.col("doc_id").alias("region"), F.lit(0.0).alias("d"), "comp", F.lit(False).alias("copy"))
-    gone = copies.select(F.col("b").alias("doc_id")).distinct().join(points.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti").select("doc_id", F.col("doc_id").alias("region"), F.lit(0.0).alias("d"), F.col("doc_id").alias("comp"), F.lit(True).alias("copy"))
-    known = cut(known.unionByName(centres).unionByName(gone), "jaccard-known")
-    placed = firsts.join(_sent(known), "doc_id", "left").where("copy is null or not copy").select("doc_id", "n", "tokens", F.coalesce("region", "doc_id").alias("region"), F.coalesce("d", F.lit(0.0)).alias("d"), F.coalesce("comp", "doc_id").alias("comp"))
-    met = placed.select(F.explode("tokens").alias("token"), "comp").repartition("token").sortWithinPartitions("token").mapInArrow(_met, "token long")
+    # a point that is its own region needs no row here; a copy is no point
+    gone = copies.select(F.col("b").alias("doc_id")).distinct().join(points.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti").select("doc_id", F.col("doc_id").alias("zone"), F.lit(0.0).alias("d"), F.lit(True).alias("copy"))
+    known = cut(inside.withColumn("copy", F.lit(False)).unionByName(gone), "jaccard-known")
+    placed = firsts.join(_sent(known), "doc_id", "left").where("copy is null or not copy").select("doc_id", "n", "tokens", F.coalesce("zone", "doc_id").alias("zone"), F.coalesce("d", F.lit(0.0)).alias("d"))
+    met = placed.select(F.explode("tokens").alias("token"), F.col("zone").alias("comp")).repartition("token").sortWithinPartitions("token").mapInArrow(_met, "token long")
     met = cut(met, "jaccard-met")
-    spots = cut(placed.select("doc_id", "n", "region", "d", "comp", F.posexplode("tokens").alias("pos", "token")).join(_sent(met), "token"), "jaccard-spots")
+    spots = cut(placed.select("doc_id", "n", "zone", "d", F.posexplode("tokens").alias("pos", "token")).join(_sent(met), "token"), "jaccard-spots")
     # regions that meet in a token: sizes and places of the token leave room for a link
-    side = spots.groupBy("token", "region", "comp").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("pos"))
-    x, y = side.toDF("token", *[f"{c}1" for c in side.columns[1:]]), side.toDF("token", *[f"{c}2" for c in side.columns[1:]])
-    room = f"region1 < region2 and comp1 <> comp2 and 100 * least(high1, high2) >= {PERCENT} * greatest(low1, low2) and {100 + PERCENT} * least(high1 - pos1, high2 - pos2) >= {PERCENT} * (low1 + low2)"
-    meets = x.join(y, "token").where(room).select(F.col("region1").alias("a"), F.col("region2").alias("b")).distinct()
+    side = cut(spots.groupBy("token", "zone").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("pos")), "jaccard-sides")
+    x, y = side.toDF("token", "a", "low1", "high1", "pos1"), side.toDF("token", "b", "low2", "high2", "pos2")
+    room = f"100 * least(high1, high2) >= {PERCENT} * greatest(low1, low2) and {100 + PERCENT} * least(high1 - pos1, high2 - pos2) >= {PERCENT} * (low1 + low2)"
+    meets = x.join(y, "token").where(f"a < b and {room}").select("a", "b").distinct()
     first = distances(meets, d, size)
     links = links.unionByName(first.where("linked").select("a", "b"))
-    radius = regions.groupBy("region").agg(F.max("d").alias("rad"))
-    wide = first.where("not linked").join(radius.toDF("a", "ra"), "a", "left").join(radius.toDF("b", "rb"), "b", "left").fillna(0.0, ["ra", "rb"]).where(f"ra + rb > 0 and d <= {R} + ra + rb + {EPS}")
-    comp = cut(components(links), "jaccard-components")
-    wide = cut(_labelled(_labelled(wide, comp, "a", "ca"), comp, "b", "cb").where("ca <> cb").select("a", "b", "d", "ra", "rb"), "jaccard-wide")
-    if not wide.isEmpty():
-        # the points of either region in the window at its rim, and their distance to the other pivot
-        inside = regions.unionByName(regions.select(F.col("region").alias("doc_id"), "region", F.lit(0.0).alias("d")).distinct()).select("region", F.col("doc_id").alias("x"), F.col("d").alias("dx"))
-        both = wide.select(F.col("a").alias("region"), F.col("b").alias("other"), "d", F.col("rb").alias("far")).unionByName(wide.select(F.col("b").alias("region"), F.col("a").alias("other"), "d", F.col("ra").alias("far")))
-        rim = cut(both.join(inside.unionByName(both.select("region", F.col("region").alias("x"), F.lit(0.0).alias("dx")).distinct()).distinct(), "region").where(f"dx + {R} + far + {EPS} >= d"), "jaccard-rim")
-        second = distances(rim.select(F.col("other").alias("a"), F.col("x").alias("b")).where("a <> b"), d, size)
-        links = links.unionByName(second.where("linked").select("a", "b"))
-        near = rim.join(second.select(F.col("a").alias("other"), F.col("b").alias("x"), F.col("d").alias("dist")), ["other", "x"]).where(f"dist <= {R} + far + {EPS}").select("region", "other", "x")
-        near = cut(near, "jaccard-near")
-        s = spots.select("token", F.col("doc_id"), "n", "pos")
-        l = near.where("region < other").select("region", "other", F.col("x").alias("doc_id")).join(s, "doc_id").select("region", "other", "token", F.col("doc_id").alias("a"), F.col("n").alias("n1"), F.col("pos").alias("p1"))
-        r = near.where("region > other").select(F.col("other").alias("region"), F.col("region").alias("other"), F.col("x").alias("doc_id")).join(s, "doc_id").select("region", "other", "token", F.col("doc_id").alias("b"), F.col("n").alias("n2"), F.col("pos").alias("p2"))
-        last = l.join(r, ["region", "other", "token"]).where(f"100 * least(n1, n2) >= {PERCENT} * greatest(n1, n2) and {100 + PERCENT} * least(n1 - p1, n2 - p2) >= {PERCENT} * (n1 + n2)").select("a", "b").distinct()
-        comp = cut(components(links), "jaccard-components")
-        last = _labelled(_labelled(last, comp, "a", "ca"), comp, "b", "cb").where("ca <> cb")
-        links = links.unionByName(distances(last, d, size).where("linked").select("a", "b"))
+    radius = zones.groupBy("zone").agg(F.max("d").alias("rad"))
+    wide = first.join(radius.toDF("a", "ra"), "a", "left").join(radius.toDF("b", "rb"), "b", "left").fillna(0.0, ["ra", "rb"]).where(f"ra + rb > 0 and d <= {R} + ra + rb + {EPS}")
+    both = wide.select(F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(0).alias("side"), F.col("a").alias("zone"), F.col("b").alias("far"), F.col("d").alias("apart"), F.col("rb").alias("rf")).unionByName(wide.select(F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(1).alias("side"), F.col("b").alias("zone"), F.col("a").alias("far"), F.col("d").alias("apart"), F.col("ra").alias("rf")))
+    rim = spots.join(both, "zone").where(f"d + {R} + rf + {EPS} >= apart").select("g1", "g2", "side", "doc_id", "token", "far", F.col("n").alias("low1"), F.col("n").alias("high1"), F.col("pos").alias("pos1"))
+    rim = rim.join(y.withColumnRenamed("b", "far"), ["token", "far"]).where(room).select("g1", "g2", "side", "doc_id")
+    links = links.unionByName(local_links(rim, d, size))
     final = cut(components(links.unionByName(copies)), "jaccard-components")
-    return _labelled(rows.select("doc_id", F.col("n").alias("n_shingles")), final, "doc_id", "component_id")
+    out = rows.select("doc_id", F.col("n").alias("n_shingles")).join(final.select(F.col("id").alias("doc_id"), F.col("component").alias("component_id")), "doc_id", "left")
+    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
