@@ -304,10 +304,10 @@ def accumulate(pairs: Iterator[tuple[float, int, int]], n: int, k: int, c: Count
         if max_pairs and c.pairs > max_pairs:
             c.status = "aborted"
             return []
-        if closed and (d > reach(limit) or not state):
+        if closed and (d > reach(limit) or not state) and n * d > reach(out[-1][0]):
             break
         if p not in state:
-            if closed:
+            if closed and n * d > reach(out[-1][0]):  # a new point may only tie
                 continue
             state[p] = [0, 0.0]
         s = state[p]
@@ -328,6 +328,8 @@ def accumulate(pairs: Iterator[tuple[float, int, int]], n: int, k: int, c: Count
         elif closed and lb_pairs(s[1], s[0], n, d) > reach(out[-1][0]):
             c.trace.append((p, "dropped"))
             del state[p]
+        elif closed:  # a distance below its threshold raises it: a limit kept from the last completion would end too early
+            limit = max(limit, (out[-1][0] - s[1]) / (n - s[0]))
     return out
 
 

@@ -81,7 +81,7 @@ def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth:
         best.trim()
         bar = float(reach(best.bar(0)))
         state = new.where(F.col("cnt") < n)
-        closed = bar != float("inf")
+        closed = n * r1 > bar  # what has no pair yet totals n * r1 at least
         if closed:
             state = state.where(lb_pairs(F.col("acc"), F.col("cnt"), F.lit(n), F.lit(r1)) <= bar)
         row = state.agg(F.count("*"), F.max(pair_threshold(F.col("acc"), F.col("cnt"), F.lit(n), F.lit(bar)))).first()
