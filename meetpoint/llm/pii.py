@@ -87,16 +87,20 @@ def _sent(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
-def flagged(texts: DataFrame, near: DataFrame) -> DataFrame:
-    """(entity, term, disclosure) at or above GENERALISE. texts: (doc_id, text) of the whole corpus."""
+def flagged(docs: DataFrame, found: DataFrame, near: DataFrame) -> DataFrame:
+    """(entity, term, disclosure) at or above GENERALISE. docs: (doc_id, text), found: (doc_id, tkey) of the whole corpus.
+
+    Words are counted over all texts, one row a word and task, before anything is joined to them.
+    """
     both = near.select("tkey", F.explode(F.array_distinct(F.expr("transform(near, t -> named_struct('entity', t.entity, 'term', t.term))"))).alias("p")).select("tkey", "p.*")
     pairs = cut(both.groupBy("entity", "term").agg(F.count("*").alias("n_ct")).where(F.col("n_ct") >= SUPPORT), "pii-pairs")
     holders = both.join(_sent(pairs.select("entity").distinct()), "entity", "left_semi").select("tkey", "entity").distinct().groupBy("entity").agg(F.count("*").alias("n_c"))
-    terms = pairs.select("term").distinct()
-    # texts that hold a candidate term: only those words leave the scan when the terms are few enough to be sent
-    words = texts.select(F.sha2(F.coalesce(F.col("text"), F.lit("")).cast("binary"), 256).alias("tkey"), F.explode(F.array_distinct(F.split(F.lower("text"), r"[^\p{L}]+"))).alias("term"))
-    n_t = words.join(_sent(terms), "term", "left_semi").distinct().groupBy("term").agg(F.count("*").alias("n_t"))
-    n = texts.select(F.approx_count_distinct(F.xxhash64("text"), 0.01)).first()[0]
+    copies = cut(found.groupBy("tkey").agg(F.min("doc_id").alias("first"), F.count("*").alias("c")).where("c > 1"), "pii-copies")
+    keyed = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).withColumn("tkey", F.sha2(F.col("text").cast("binary"), 256))
+    once = keyed.join(_sent(copies), "tkey", "left").where("c is null or doc_id <=> first")
+    words = once.select(F.explode(F.array_distinct(F.split(F.lower("text"), r"[^\p{L}]+"))).alias("term")).groupBy(F.xxhash64("term").alias("h")).agg(F.count("*").alias("n_t"))
+    n_t = words.join(_sent(pairs.select("term", F.xxhash64("term").alias("h")).distinct()), "h").select("term", "n_t")
+    n = found.select(F.approx_count_distinct("tkey", 0.01)).first()[0]
     total = F.greatest(F.lit(float(max(1, n))), F.col("n_t"), F.col("n_c"))
     pmi, ic = F.log2(total * F.col("n_ct") / (F.col("n_c") * F.col("n_t"))), F.log2(total / F.col("n_c"))
     out = pairs.join(holders, "entity").join(n_t, "term").select("entity", "term", F.when(ic > 0, pmi / ic).otherwise(0.0).alias("disclosure"))
@@ -108,7 +112,7 @@ def find(docs: DataFrame) -> DataFrame:
     found = cut(base(docs).select("doc_id", "tkey", "base", F.when(F.size("base") > 0, F.col("text")).alias("text")), "pii-base")
     hit = F.size("base") > 0
     near = cut(contexts(found.where(hit)), "pii-contexts")
-    bad = flagged(docs.select("text"), near)
+    bad = flagged(docs.select("doc_id", "text"), found.select("doc_id", "tkey"), near)
     kind = F.when(F.col("disclosure") >= REMOVE, F.lit("removed_term")).otherwise(F.lit("general_term"))
     terms = near.select("tkey", F.explode("near").alias("t")).select("tkey", "t.*").join(_sent(bad), ["entity", "term"])
     terms = terms.groupBy("tkey", "s", "e").agg(F.max("disclosure").alias("disclosure")).groupBy("tkey").agg(F.collect_list(F.struct(F.col("s"), F.lit(len(KINDS)).alias("k"), F.col("e"), kind.alias("kind"))).alias("more"))
