@@ -38,7 +38,7 @@ R = 1 - PERCENT / 100
 HASHES = 12
 #: A point follows a pivot that is within this distance, if it shares FOLLOW min-hashes with it or more.
 ZONE, FOLLOW = 0.65, 2
-BLOCK = 1024
+BLOCK = 512
 #: Tables of up to so many ids or tokens are broadcast.
 BROADCAST_ROWS = 400_000
 #: The order of shingles: a bit for each of ORDER_BITS hash bits; so many common shingles are put last at most.
