@@ -21,6 +21,10 @@ from meetpoint.operators.result import Best, CostReport, GroupResult
 from meetpoint.plans.layout import Layout
 
 
+#: Groups of more query points than this are summed in numpy, if all groups together have no more than KERNEL_POINTS.
+JOINED_POINTS, KERNEL_POINTS = 500, 4_000_000
+
+
 def describe(q: DataFrame, d: int) -> DataFrame:
     """group_id, n (weights), rows, mlo0.., mhi0.. of query_frame()."""
     return q.groupBy("group_id").agg(F.sum("w").alias("n"), F.count("*").alias("rows"), *[F.min(f"q{i}").alias(f"mlo{i}") for i in range(d)], *[F.max(f"q{i}").alias(f"mhi{i}") for i in range(d)])
@@ -138,6 +142,26 @@ def frontier(layout: Layout, groups: DataFrame, q: DataFrame, bounds: tuple[str,
     return out.select(*keep)
 
 
+def _group_totals(d: int, state, metric: str, objective: str):
+    """(group_id, point_id, total) of points, their group's query points being at hand."""
+    fold = {"sum": np.sum, "max": np.max, "min": np.min}[objective]
+
+    def run(batches):
+        for b in batches:
+            g, x = np.asarray(b.column("group_id")), np.stack([np.asarray(b.column(a)) for a in axes(d)], 1)
+            out = np.zeros(len(g))
+            for key in np.unique(g):
+                q, w = state.value[key]
+                at = np.flatnonzero(g == key)
+                step = max(1, 2_000_000 // max(1, len(q) * d))
+                for i in range(0, len(at), step):
+                    part = at[i : i + step]
+                    out[part] = fold(np_norm(x[part][:, None, :] - q[None], metric) * w, axis=1)
+            yield pa.RecordBatch.from_arrays([b.column("group_id"), b.column("point_id"), pa.array(out)], ["group_id", "point_id", "total"])
+
+    return run
+
+
 def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, keep_point, k: int, cost: CostReport, metric: str = "l2", objective: str = "sum", where: Column | None = None, exclude: DataFrame | None = None, max_total: float | None = None, first: int = 1, ties: str = "id") -> GroupResult:
     """keep_point(bar): a filter on points with their group's columns, which may drop what is out of reach of bar."""
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
@@ -146,7 +170,17 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
     cost.cells_total = layout.cells.count()
     best, at, size = Best(k, max_total), 0, first
     ids = [r.group_id for r in groups.select("group_id").collect()]
-    qs = sent(q)
+    rows_q = groups.agg(F.sum("rows"), F.max("rows")).first()
+    kernel = (rows_q[1] or 0) > JOINED_POINTS and rows_q[0] <= KERNEL_POINTS
+    if kernel:  # large groups: arrays in the tasks, not a row for each pair
+        own: dict[int, list] = {}
+        for b in q.toArrow().to_batches():
+            g, x = np.asarray(b.column("group_id")), np.stack([np.asarray(b.column(f"q{i}")) for i in range(d)] + [np.asarray(b.column("w"))], 1)
+            for v in np.unique(g):
+                own.setdefault(int(v), []).append(x[g == v])
+        state = spark.sparkContext.broadcast({g: (np.concatenate(v)[:, :d], np.concatenate(v)[:, d]) for g, v in own.items()})
+    else:
+        qs = sent(q)
     while True:
         bars = spark.createDataFrame([(g, float(reach(best.bar(g)))) for g in ids], "group_id long, bar double")
         wave = front.join(F.broadcast(bars), "group_id").where((F.col("lb") <= F.col("bar")) & (F.col("r") > at))
@@ -163,8 +197,11 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
         if exclude is not None:
             points = points.join(sent(exclude), ["group_id", "point_id"], "left_anti")
         points = points.select("group_id", "point_id", *axes(d)).observe(seen, F.count("*").alias("points"))
-        dist = point_dist(cols(d), cols(d, "q"), metric) * F.col("w")
-        rows = points.join(qs, "group_id").groupBy("group_id", "point_id").agg(AGG[objective](dist).alias("total"))
+        if kernel:
+            rows = points.mapInArrow(_group_totals(d, state, metric, objective), "group_id long, point_id long, total double")
+        else:
+            dist = point_dist(cols(d), cols(d, "q"), metric) * F.col("w")
+            rows = points.join(qs, "group_id").groupBy("group_id", "point_id").agg(AGG[objective](dist).alias("total"))
         for r in top_k(rows, k, ties).collect():
             best.add(r.group_id, r.point_id, r.td)
         if ties == "id":
