@@ -43,6 +43,8 @@ BLOCK = 512
 BROADCAST_ROWS = 400_000
 #: The order of shingles: a bit for each of ORDER_BITS hash bits; so many common shingles are put last at most.
 ORDER_BITS, COMMON = 24, 500_000
+#: Shingles of one region only are sifted out by a bit table of this many hash bits (8 MB) before any join.
+MET_BITS = 26
 KNOWN = 400_000
 EPS = 1e-9
 _P = np.uint64(0x9E3779B97F4A7C15)
@@ -173,6 +175,35 @@ def _met(batches):
         yield pa.RecordBatch.from_arrays([pa.array(keys[out])], ["token"])
 
 
+def _kept(bits):
+    """(doc_id, n, pos, token) of firsts' tokens whose bit is set."""
+
+    def run(batches):
+        words = bits.value
+        for b in batches:
+            t = b.column("tokens")
+            at, flat = t.offsets.to_numpy(), np.asarray(t.values)
+            own = np.repeat(np.arange(b.num_rows), np.diff(at))
+            flat = flat[at[0] : at[-1]]
+            slot = flat.view(np.uint64) >> np.uint64(64 - MET_BITS)
+            use = np.flatnonzero((words[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63))) & np.uint64(1))
+            row = own[use]
+            pos = use - (at[:-1] - at[0])[row]
+            ids, n = (np.asarray(b.column(c)) for c in ("doc_id", "n"))
+            yield pa.RecordBatch.from_arrays([pa.array(ids[row]), pa.array(n[row]), pa.array(pos.astype(np.int32)), pa.array(flat[use])], ["doc_id", "n", "pos", "token"])
+
+    return run
+
+
+def _bit_table(tokens: DataFrame) -> np.ndarray:
+    """A bit for each of 2^MET_BITS hash ranges with a token: at most 2^(MET_BITS - 6) rows come to the driver."""
+    slot = F.shiftrightunsigned("token", 64 - MET_BITS)
+    rows = tokens.groupBy(F.shiftright(slot, 6).alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(shiftrightunsigned(token, {64 - MET_BITS}) & 63 as int))")).alias("bits")).toArrow()
+    out = np.zeros(1 << (MET_BITS - 6), np.uint64)
+    out[np.asarray(rows.column("w"))] = np.asarray(rows.column("bits")).view(np.uint64)
+    return out
+
+
 def _sent(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
@@ -322,19 +353,22 @@ def join(docs: DataFrame, size: int = SIZE) -> DataFrame:
     placed = firsts.join(_sent(known), "doc_id", "left").where("copy is null or not copy").select("doc_id", "n", "tokens", F.coalesce("zone", "doc_id").alias("zone"), F.coalesce("d", F.lit(0.0)).alias("d"))
     met = placed.select(F.explode("tokens").alias("token"), F.col("zone").alias("comp")).repartition("token").sortWithinPartitions("token").mapInArrow(_met, "token long")
     met = cut(met, "jaccard-met")
-    spots = cut(placed.select("doc_id", "n", "zone", "d", F.posexplode("tokens").alias("pos", "token")).join(_sent(met), "token"), "jaccard-spots")
+    sifted = firsts.mapInArrow(_kept(spark.sparkContext.broadcast(_bit_table(met))), "doc_id long, n long, pos int, token long")
+    spots = sifted.join(_sent(known), "doc_id", "left").where("copy is null or not copy").select("doc_id", "n", "pos", "token", F.coalesce("zone", "doc_id").alias("zone"), F.coalesce("d", F.lit(0.0)).alias("d"))
+    spots = cut(spots.join(_sent(met), "token"), "jaccard-spots")
     # regions that meet in a token: sizes and places of the token leave room for a link
-    side = cut(spots.groupBy("token", "zone").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("pos")), "jaccard-sides")
+    side = spots.groupBy("token", "zone").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("pos"))
     x, y = side.toDF("token", "a", "low1", "high1", "pos1"), side.toDF("token", "b", "low2", "high2", "pos2")
     room = f"100 * least(high1, high2) >= {PERCENT} * greatest(low1, low2) and {100 + PERCENT} * least(high1 - pos1, high2 - pos2) >= {PERCENT} * (low1 + low2)"
-    meets = x.join(y, "token").where(f"a < b and {room}").select("a", "b").distinct()
-    first = distances(meets, d, size)
+    shared = cut(x.join(y, "token").where(f"a < b and {room}").select("token", "a", "b"), "jaccard-shared")
+    first = distances(shared, d, size)
     links = links.unionByName(first.where("linked").select("a", "b"))
     radius = zones.groupBy("zone").agg(F.max("d").alias("rad"))
     wide = first.join(radius.toDF("a", "ra"), "a", "left").join(radius.toDF("b", "rb"), "b", "left").fillna(0.0, ["ra", "rb"]).where(f"ra + rb > 0 and d <= {R} + ra + rb + {EPS}")
-    both = wide.select(F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(0).alias("side"), F.col("a").alias("zone"), F.col("b").alias("far"), F.col("d").alias("apart"), F.col("rb").alias("rf")).unionByName(wide.select(F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(1).alias("side"), F.col("b").alias("zone"), F.col("a").alias("far"), F.col("d").alias("apart"), F.col("ra").alias("rf")))
-    rim = spots.join(both, "zone").where(f"d + {R} + rf + {EPS} >= apart").select("g1", "g2", "side", "doc_id", "token", "far", F.col("n").alias("low1"), F.col("n").alias("high1"), F.col("pos").alias("pos1"))
-    rim = rim.join(y.withColumnRenamed("b", "far"), ["token", "far"]).where(room).select("g1", "g2", "side", "doc_id")
+    # points in the window at either region's rim that hold a shingle by which the two meet
+    meets = cut(shared.join(wide.select("a", "b", F.col("d").alias("apart"), "ra", "rb"), ["a", "b"]), "jaccard-meets")
+    ends = meets.select("token", F.col("a").alias("zone"), F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(0).alias("side"), "apart", F.col("rb").alias("rf")).unionByName(meets.select("token", F.col("b").alias("zone"), F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(1).alias("side"), "apart", F.col("ra").alias("rf")))
+    rim = spots.join(ends, ["token", "zone"]).where(f"d + {R} + rf + {EPS} >= apart").select("g1", "g2", "side", "doc_id")
     links = links.unionByName(local_links(rim, d, size))
     final = cut(components(links.unionByName(copies)), "jaccard-components")
     out = rows.select("doc_id", F.col("n").alias("n_shingles")).join(final.select(F.col("id").alias("doc_id"), F.col("component").alias("component_id")), "doc_id", "left")
