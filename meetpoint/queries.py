@@ -225,7 +225,7 @@ def _registry() -> dict[str, tuple]:
     for kind in ("box", "sum", "block", "centre"):
         out[f"bound_{kind}"] = (_grid_bounds(kind), _grid_sql(kind))
     for k in (1, 8):
-        out[f"point_merge_k{k}"] = (_memory(merges.point_merge, "orders", (BOX, 10, 8, 0.02), k), _memory_sql("orders", (BOX, 10, 8, 0.02), k))
+        out[f"point_merge_k{k}"] = (_memory(merges.point_merge, "orders", (BOX, 10, 8, 0.02), k, batch=64, growth=4), _memory_sql("orders", (BOX, 10, 8, 0.02), k))
         out[f"centre_scan_k{k}"] = (_memory(scans.centre_scan, "orders", k=k), _memory_sql("orders", k=k))
         out[f"box_scan_k{k}"] = (_memory(scans.box_scan, "orders", k=k), _memory_sql("orders", k=k))
         out[f"pair_accumulate_k{k}"] = (_memory(pairs.pair_accumulate, "cust", SUPP1, k), _memory_sql("cust", SUPP1, k))
