@@ -1,11 +1,13 @@
 """Near-duplicate vectors by NN-descent.
 
 A neighbour graph starts from windows along random projections within sign buckets, and is refined by joining each
-node's neighbours with one another: neighbours of neighbours become candidates, the best K of each node stay.  Recall
-of the links is audited against brute force for a sample of nodes over all rows; below AUDIT, more windows and rounds
-follow.  Edges of at least the threshold stay.  A node with more such neighbours than K has a list too short: lists are
-enlarged to a component's whole size by sweeping each component of more than two nodes, block against block, in which
-only counts leave a task.
+node's neighbours with one another: neighbours of neighbours become candidates, the best K of each node stay.  Edges of
+at least the threshold stay.  A node with more such neighbours than K has a list too short: components that hold such
+nodes and may reach one another are compared with one another exactly, and lists are enlarged to a component's whole size
+by sweeping each component of more than two nodes, block against block, in which only counts leave a task.
+
+Recall of the links is audited against brute force for a sample of nodes over all rows; below AUDIT, more windows and
+rounds follow.
 
 Equal vectors are one node.  Cosine is in double precision.
 
@@ -30,6 +32,10 @@ TABLES, WINDOW = 10, 5
 ROUNDS, SETTLED = 4, 0.002
 AUDIT, AUDIT_NODES = 0.97, 256
 BLOCK = 1024
+#: Rows sent to all tasks at once in an exact comparison, and rows held against them at a time.
+SLAB, STRIP = 8192, 512
+#: Components up to this number are broadcast.
+BROADCAST_ROWS = 200_000
 PARTNERS = 2 * K
 
 
@@ -149,6 +155,94 @@ def _round(lists: DataFrame, nodes: DataFrame) -> DataFrame:
     return rows.repartition("u").sortWithinPartitions("u").mapInArrow(_local_join, "u long, w long, cos double").withColumn("new", F.lit(1))
 
 
+def _slabs(rows: DataFrame, columns: list[str], kernel, schema: str) -> DataFrame:
+    """What kernel(slab, batches) yields for each slab of rows and all rows of it and of later ones. rows: (id, v, columns).
+
+    A slab is {length: (matrix, columns...)}.
+    """
+    slabs = max(1, -(-rows.count() // SLAB))
+    which, out = F.pmod(F.xxhash64(F.lit(7), "id"), F.lit(slabs)), None
+    for s in range(slabs):
+        own = rows.where(which == s).select("v", *columns).toArrow().combine_chunks().to_batches()
+        held = {d: (_matrix(p.column("v")), *[np.asarray(p.column(c)) for c in columns]) for b in own for d, p in _by_length(b)}
+        sent = rows.sparkSession.sparkContext.broadcast(held)
+        part = cut(rows.where(which >= s).mapInArrow(lambda batches, sent=sent: kernel(sent.value, batches), schema), "nn-slab")
+        out = part if out is None else out.unionByName(part)
+        sent.unpersist()
+    return out
+
+
+def _bridges(nodes: DataFrame, threshold: float) -> DataFrame:
+    """(a, b): pairs of components that join all that a link joins, by comparing all nodes. nodes: (id, c, v), c the component."""
+
+    def kernel(held, batches):
+        up: dict[int, int] = {}
+
+        def root(i):
+            while up.get(i, i) != i:
+                up[i] = up.get(up[i], up[i])
+                i = up[i]
+            return i
+
+        for b in batches:
+            for d, part in _by_length(b):
+                if d not in held:
+                    continue
+                (x, c), y, e = held[d], _matrix(part.column("v")), np.asarray(part.column("c"))
+                got = []
+                for i in range(0, len(y), STRIP):
+                    p, q = np.nonzero((y[i : i + STRIP] @ x.T >= threshold) & (e[i : i + STRIP, None] != c))
+                    for m, n in np.unique(np.stack([e[i + p], c[q]], 1), axis=0).tolist():
+                        j, k = root(m), root(n)
+                        if j != k:  # only what joins anew leaves the task
+                            up[max(j, k)] = min(j, k)
+                            got.append((m, n))
+                a = np.asarray(got, np.int64).reshape(-1, 2)
+                yield pa.RecordBatch.from_arrays([pa.array(a[:, 0]), pa.array(a[:, 1])], ["a", "b"])
+
+    return _slabs(nodes, ["c"], kernel, "a long, b long")
+
+
+def _in_reach(nodes: DataFrame, threshold: float) -> DataFrame:
+    """Those of nodes (id, c, v) whose component may have a link to another one, by the angles about the components' first nodes."""
+    roots = nodes.where("id = c").select("c", F.col("v").alias("r"))
+    few = roots.count() <= BROADCAST_ROWS
+
+    def angles(batches):
+        for b in batches:
+            for _, part in _by_length(b):  # a component's vectors are of one length
+                cos = np.einsum("ij,ij->i", _matrix(part.column("v")), _matrix(part.column("r")))
+                c, at = np.unique(np.asarray(part.column("c")), return_inverse=True)
+                wide = np.zeros(len(c))
+                np.maximum.at(wide, at, np.arccos(np.clip(cos, -1, 1)))
+                yield pa.RecordBatch.from_arrays([pa.array(c), pa.array(wide)], ["c", "wide"])
+
+    wide = nodes.join(F.broadcast(roots) if few else roots, "c").select("c", "v", "r").mapInArrow(angles, "c long, wide double").groupBy("c").agg(F.max("wide").alias("wide"))
+    balls = cut(wide.join(roots, "c").select(F.col("c").alias("id"), "c", F.col("r").alias("v"), "wide"), "nn-balls")
+    most = float(np.arccos(np.clip(threshold, -1, 1))) + 1e-6
+
+    def kernel(held, batches):
+        for b in batches:
+            for d, part in _by_length(b):
+                if d not in held:
+                    continue
+                (x, c, w), y, e, r = held[d], _matrix(part.column("v")), np.asarray(part.column("c")), np.asarray(part.column("wide"))
+                for i in range(0, len(y), STRIP):
+                    apart = np.arccos(np.clip(y[i : i + STRIP] @ x.T, -1, 1)) - r[i : i + STRIP, None] - w
+                    p, q = np.nonzero((apart <= most) & (e[i : i + STRIP, None] != c))
+                    yield pa.RecordBatch.from_arrays([pa.array(np.union1d(e[i + p], c[q]))], ["c"])
+
+    near = _slabs(balls, ["c", "wide"], kernel, "c long").distinct()
+    return nodes.join(F.broadcast(near) if few else near, "c", "left_semi")
+
+
+def _crowded(nodes: DataFrame, lists: DataFrame, found: DataFrame, threshold: float) -> DataFrame:
+    """(id, c, v) of the components with a node whose list is full of links; links between them may be in no list."""
+    full = lists.groupBy("u").agg(F.count("*").alias("n"), F.min("cos").alias("low")).where((F.col("n") >= K) & (F.col("low") >= threshold)).select(F.col("u").alias("id"))
+    own = full.join(found, "id").select("component").distinct()
+    return nodes.join(found.join(own, "component", "left_semi"), "id").select("id", F.col("component").alias("c"), "v")
+
+
 def _audit(nodes: DataFrame, found: DataFrame, count: int, threshold: float) -> float:
     """Share of the links of AUDIT_NODES nodes, found by brute force over all nodes, that the graph joins (in a component)."""
     sample = nodes.where(F.pmod(F.xxhash64(F.lit(99), "id"), F.lit(max(1, count // AUDIT_NODES))) == 0).limit(4 * AUDIT_NODES).collect()
@@ -232,7 +326,12 @@ def link(df: DataFrame, threshold: float = LINK, seed: int = 5) -> DataFrame:
     bits = max(0, int(np.ceil(np.log2(max(1, n) / 16))))
     bare = nodes.select("id", "v")
     lists, tables, recall = None, 0, 0.0
-    for attempt in range(4):
+
+    def joined(more: DataFrame | None = None) -> DataFrame:
+        links = lists.where(F.col("cos") >= threshold).select(F.col("u").alias("a"), F.col("w").alias("b"))
+        return cut(components(links if more is None else links.unionByName(more)), "nn-components")
+
+    for _ in range(4):
         more = range(tables, tables + TABLES)
         tables += TABLES
         dealt = cut(bare.mapInArrow(_projected(bits, more, seed), "t int, key long, along double, id long, v array<double>"), "nn-projected")
@@ -248,16 +347,22 @@ def link(df: DataFrame, threshold: float = LINK, seed: int = 5) -> DataFrame:
             lists = new
             if lists.where("new = 1").count() < SETTLED * K * n:
                 break
-        found = cut(components(lists.where(F.col("cos") >= threshold).select(F.col("u").alias("a"), F.col("w").alias("b"))), "nn-components")
+        found = joined()
+        crowd = cut(_crowded(bare, lists, found, threshold), "nn-crowded")
+        if crowd.select("c").distinct().limit(2).count() == 2:
+            bridges = _bridges(cut(_in_reach(crowd, threshold), "nn-reach"), threshold)
+            if not bridges.isEmpty():
+                found = joined(bridges)
         recall = _audit(bare, found, n, threshold) if n else 1.0
         if recall >= AUDIT:
             break
     close = lists.where(F.col("cos") >= threshold)
-    # a component of two has its link; in a larger one lists may be full, or lack a link that others bridge
-    full = found.groupBy("component").agg(F.count("*").alias("k")).where("k > 2").select("component")
     own = nodes.select("id", "copies")
     sym = close.select("u", "w").unionByName(close.select(F.col("w").alias("u"), F.col("u").alias("w"))).distinct()
     listed = sym.join(own.toDF("w", "c"), "w").groupBy("u").agg(F.sum("c").alias("linked")).withColumnRenamed("u", "id")
+    # a listed component of two has its link; in a larger one lists may be full, or lack a link that others bridge
+    sized = found.join(listed.select("id", F.lit(1).alias("has")), "id", "left").groupBy("component").agg(F.count("*").alias("k"), F.count("has").alias("has"))
+    full = sized.where("k > 2 or has < k").select("component")
     deep = found.join(full, "component", "left_semi").select("id", "component")
     shallow = listed.join(deep.select("id"), "id", "left_anti")
     linked = shallow.select("id", "linked").unionByName(_swept(nodes.select("id", "copies", "v"), deep, threshold).select("id", "linked"))

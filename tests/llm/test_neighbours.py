@@ -63,3 +63,35 @@ def test_links(spark):
         n[a] += 1
     assert {i: (r.n_links, r.component_id, r.kept) for i, r in rows.items()} == {i: (n[i], comp[i], comp[i] == i) for i in comp}
     assert neighbours.link(df.limit(0)).count() == 0
+
+
+def check_links(spark, vs):
+    links, rows = brute_links(vs), {r.vec_id: r for r in neighbours.link(spark.createDataFrame(vs, "vec_id long, embedding array<double>")).collect()}
+    comp, n = brute_components([i for i, _ in vs], links), defaultdict(int)
+    for a, _ in links:
+        n[a] += 1
+    assert {i: (r.n_links, r.component_id) for i, r in rows.items()} == {i: (n[i], comp[i]) for i in comp}
+
+
+def around(rng, v, n, cos):
+    """n vectors at about this cosine to v."""
+    e = rng.normal(size=(n, len(v)))
+    e -= (e @ v)[:, None] * v
+    return cos * v + np.sqrt(1 - cos * cos) * e / np.linalg.norm(e, axis=1, keepdims=True)
+
+
+def unit(rng, d):
+    v = rng.normal(size=d)
+    return v / np.linalg.norm(v)
+
+
+def test_tight_groups_that_link(spark):
+    """All places of every list go to a node's own group; the groups link nevertheless, some in pairs and some in threes."""
+    rng, vs = np.random.default_rng(5), []
+    for g in range(4):
+        centre = unit(rng, 32)
+        for c in [centre, *around(rng, centre, 1 + g % 2, 0.97)]:
+            vs += [(len(vs) + i, x.tolist()) for i, x in enumerate(around(rng, c, 14, 0.9995))]
+    vs += [(len(vs) + i, unit(rng, 32).tolist()) for i in range(200)]
+    check_links(spark, vs)
+
