@@ -6,8 +6,9 @@ at least the threshold stay.  A node with more such neighbours than K has a list
 nodes and may reach one another are compared with one another exactly, and lists are enlarged to a component's whole size
 by sweeping each component of more than two nodes, block against block, in which only counts leave a task.
 
-Recall of the links is audited against brute force for a sample of nodes over all rows; below AUDIT, more windows and
-rounds follow.
+A sample of nodes is audited against brute force over all rows, each node by the share of its links that the graph joins,
+averaged over nodes of about as many links; if any of these averages is below AUDIT, more windows and rounds follow, and
+after ATTEMPTS of them all components are compared exactly.
 
 Equal vectors are one node.  Cosine is in double precision.
 
@@ -30,7 +31,8 @@ LINK = 0.95
 K = 8
 TABLES, WINDOW = 10, 5
 ROUNDS, SETTLED = 4, 0.002
-AUDIT, AUDIT_NODES = 0.97, 256
+AUDIT, AUDIT_NODES = 0.97, 1024
+ATTEMPTS = 4
 BLOCK = 1024
 #: Rows sent to all tasks at once in an exact comparison, and rows held against them at a time.
 SLAB, STRIP = 8192, 512
@@ -243,27 +245,39 @@ def _crowded(nodes: DataFrame, lists: DataFrame, found: DataFrame, threshold: fl
     return nodes.join(found.join(own, "component", "left_semi"), "id").select("id", F.col("component").alias("c"), "v")
 
 
+def _labelled(nodes: DataFrame, found: DataFrame) -> DataFrame:
+    """(id, c, v), c the component: a node without links is its own."""
+    return nodes.join(found, "id", "left").select("id", F.coalesce("component", "id").alias("c"), "v")
+
+
 def _audit(nodes: DataFrame, found: DataFrame, count: int, threshold: float) -> float:
-    """Share of the links of AUDIT_NODES nodes, found by brute force over all nodes, that the graph joins (in a component)."""
-    sample = nodes.where(F.pmod(F.xxhash64(F.lit(99), "id"), F.lit(max(1, count // AUDIT_NODES))) == 0).limit(4 * AUDIT_NODES).collect()
-    sent = nodes.sparkSession.sparkContext.broadcast([(r.id, np.asarray(r.v)) for r in sample])
+    """The worst recall of a class of nodes, by brute force for about AUDIT_NODES nodes over all nodes.
+
+    A class has the nodes of 1 link, of 2 or 3, of 4 to 7 and so on; its recall is the mean over nodes of the share of a
+    node's links that the graph joins (in a component), so that no large group outvotes small ones.
+    """
+    rows = cut(_labelled(nodes, found), "nn-labelled")
+    sample = rows.where(F.pmod(F.xxhash64(F.lit(99), "id"), F.lit(max(1, count // AUDIT_NODES))) == 0).toArrow().combine_chunks().to_batches()
+    held = {d: (_matrix(p.column("v")), np.asarray(p.column("id")), np.asarray(p.column("c"))) for b in sample for d, p in _by_length(b)}
+    sent = nodes.sparkSession.sparkContext.broadcast(held)
 
     def run(batches):
+        total = {d: np.zeros((2, len(h[1])), np.int64) for d, h in sent.value.items()}
         for b in batches:
             for d, part in _by_length(b):
-                own = [(i, v) for i, v in sent.value if len(v) == d]
-                if own:
-                    m = np.stack([v for _, v in own])
-                    m /= np.abs(m).max(axis=1, keepdims=True)
-                    m /= np.sqrt((m * m).sum(axis=1, keepdims=True))
-                    c = _matrix(part.column("v")) @ m.T
-                    p, q = np.nonzero(c >= threshold)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.asarray([own[k][0] for k in q], np.int64)), pa.array(np.asarray(part.column("id"))[p])], ["a", "b"])
+                if d in total:
+                    (x, i, c), y, j, e = sent.value[d], _matrix(part.column("v")), np.asarray(part.column("id")), np.asarray(part.column("c"))
+                    for k in range(0, len(y), STRIP):
+                        hit = (y[k : k + STRIP] @ x.T >= threshold) & (j[k : k + STRIP, None] != i)
+                        total[d] += np.stack([hit.sum(axis=0), (hit & (e[k : k + STRIP, None] == c)).sum(axis=0)])
+        for d, (links, joined) in total.items():
+            at = np.flatnonzero(links)
+            yield pa.RecordBatch.from_arrays([pa.array(sent.value[d][1][at]), pa.array(links[at]), pa.array(joined[at])], ["id", "links", "joined"])
 
-    true = nodes.mapInArrow(run, "a long, b long").where("a <> b")
-    label = found.select(F.col("id").alias("a"), F.col("component").alias("ca"))
-    got = true.join(label, "a", "left").join(label.toDF("b", "cb"), "b", "left").agg(F.count("*"), F.sum((F.col("ca") == F.col("cb")).cast("int"))).first()
-    return (got[1] or 0) / got[0] if got[0] else 1.0
+    per_node = rows.mapInArrow(run, "id long, links long, joined long").groupBy("id").agg(F.sum("links").alias("links"), F.sum("joined").alias("joined"))
+    recall = per_node.groupBy(F.floor(F.log2("links"))).agg(F.avg(F.col("joined") / F.col("links")).alias("r")).agg(F.min("r")).first()[0]
+    drop(rows)
+    return 1.0 if recall is None else recall
 
 
 def _swept(nodes: DataFrame, comp: DataFrame, threshold: float) -> DataFrame:
@@ -331,7 +345,7 @@ def link(df: DataFrame, threshold: float = LINK, seed: int = 5) -> DataFrame:
         links = lists.where(F.col("cos") >= threshold).select(F.col("u").alias("a"), F.col("w").alias("b"))
         return cut(components(links if more is None else links.unionByName(more)), "nn-components")
 
-    for _ in range(4):
+    for _ in range(ATTEMPTS):
         more = range(tables, tables + TABLES)
         tables += TABLES
         dealt = cut(bare.mapInArrow(_projected(bits, more, seed), "t int, key long, along double, id long, v array<double>"), "nn-projected")
@@ -356,6 +370,8 @@ def link(df: DataFrame, threshold: float = LINK, seed: int = 5) -> DataFrame:
         recall = _audit(bare, found, n, threshold) if n else 1.0
         if recall >= AUDIT:
             break
+    else:
+        found = joined(_bridges(cut(_labelled(bare, found), "nn-labelled"), threshold))
     close = lists.where(F.col("cos") >= threshold)
     own = nodes.select("id", "copies")
     sym = close.select("u", "w").unionByName(close.select(F.col("w").alias("u"), F.col("u").alias("w"))).distinct()

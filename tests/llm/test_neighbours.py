@@ -95,3 +95,14 @@ def test_tight_groups_that_link(spark):
     vs += [(len(vs) + i, unit(rng, 32).tolist()) for i in range(200)]
     check_links(spark, vs)
 
+
+def test_a_large_group_does_not_outvote_pairs(spark, monkeypatch):
+    """With one projection a try, half of the pairs are lost at first."""
+    monkeypatch.setattr(neighbours, "TABLES", 1)
+    monkeypatch.setattr(neighbours, "ROUNDS", 0)
+    rng = np.random.default_rng(6)
+    vs = [(i, x.tolist()) for i, x in enumerate(around(rng, unit(rng, 32), 300, 0.995))]
+    for _ in range(250):
+        v = unit(rng, 32)
+        vs += [(len(vs), v.tolist()), (len(vs) + 1, around(rng, v, 1, 0.955)[0].tolist())]
+    check_links(spark, vs)
