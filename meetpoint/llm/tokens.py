@@ -88,18 +88,24 @@ class _Pieces(dict):
 
 @lru_cache(2)
 def _encoder(path: str):
-    """text -> ids, 4 bytes each. Words come from the library's own pre-tokeniser and model; known ones are kept."""
+    """text -> ids, 4 bytes each. Words come from the library's own pre-tokeniser and model; known ones are kept.
+
+    A text that holds an added token's content is encoded whole by the library.
+    """
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
     if t.normalizer is not None:
         raise ValueError("a vocabulary with a normaliser needs whole texts")
     spaced, bare = _Pieces(t, " "), _Pieces(t, "")
+    added = [a.content for a in t.get_added_tokens_decoder().values()]
 
     def encode(texts: list[str]) -> list[bytes]:
         out = []
         for x in texts:
+            if any(a in x for a in added):
+                out.append(array("I", t.encode(x, add_special_tokens=False).ids).tobytes())
+                continue
             parts = x.split()
             lines, white = x.count("\n"), len(x) - sum(map(len, parts))
             if parts and white == len(parts) - 1 == x.count(" ") + lines:  # single spaces and line ends between words

@@ -166,6 +166,21 @@ def test_tokens(spark):
     assert tokens.token_index(tokens.write_tokens(docs_of(spark, []).limit(0), tokens.scratch(spark, "t"))).count() == 0
 
 
+def test_added_tokens(spark):
+    """The content of an added token alone, in words, by white space and several times, against the library's defaults."""
+    from tokenizers import Tokenizer
+
+    t, end = Tokenizer.from_file(tokens.default_tokenizer()), "<|endoftext|>"
+    assert end in [a.content for a in t.get_added_tokens_decoder().values()]
+    texts = [end, f"word{end}word", f"a {end} b", f" {end}\n\n{end}  x", f"{end}{end}", f"one two\t{end}", f"x <|endoftext| > {end[:-1]}", "no such token", f"é{end}😀 " * 50]
+    rows = sorted(tokens.token_index(tokens.write_tokens(docs_of(spark, texts), tokens.scratch(spark, "t"), parts=2)).collect())
+    at = 0
+    for i, r in enumerate(rows):
+        ids = np.array([*t.encode(texts[i], add_special_tokens=False).ids, 0], "<u4")
+        assert tuple(r) == (i, at, len(ids), zlib.crc32(ids.tobytes()))
+        at += len(ids)
+
+
 def test_archives(spark):
     rows = [(i, None if i == 3 else f"http://h/{i} x", None if i in (3, 4) else h) for i, h in enumerate(["<p>é</p>" * 20, "s", "s", None, None, "<p>é</p>" * 20, "z" * 100, "z" * 100, "z" * 99, "z" * 99, "HTTP/1.1 x\r\n\r\n" * 20])]
     p = spark.createDataFrame(rows, "page_id long, url string, html string")
