@@ -1,7 +1,7 @@
 """Main text of web pages by consensus host paths.
 
-Each page's containers are scored by their text, links and names; the best one votes, for the page's host, for its
-generalised path of tags and classes.  Votes are counted in Spark.  Pages are then read again and the nodes on their
+Each page's containers are scored by their text, links and names; the best one, or the article, main or content container
+that encloses it as one text, votes, for the page's host, for its generalised path of tags and classes.  Votes are counted in Spark.  Pages are then read again and the nodes on their
 host's winning path are taken, or the page's own best container where the path is absent.  Menus, headers, footers, side
 bars, notices, adverts, forms and readers' comments inside are left out.
 
@@ -40,6 +40,10 @@ DROPPED = frozenset("script style noscript template nav header footer aside form
 NEGATIVE = re.compile(r"(?:^|[-_ ])(?:ads?|advert\w*|adsense|adbox|adslot|banner|sponsor\w*|promo\w*|nav|navbar|navigation|menus?|menubar|breadcrumbs?|header|masthead|topbar|footer|foot|bottombar|sidebar|side|aside|rail|widgets?|cookies?|consent|gdpr|notices?|alert|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|search|share|sharing|social|related|recommend\w*|comments?|commentlist|respond|replies|disqus|discussion|form|pagination|pager|tags|toolbar|skip|copyright|legal|disclaimer)(?:$|[-_ 0-9])")
 POSITIVE = re.compile(r"(?:^|[-_ ])(?:article|content|main|post|entry|story|text|body|page|blog)(?:$|[-_ 0-9])")
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
+#: Names of what holds a whole text; the best container rises to one that encloses it.
+CONTENT = re.compile(r"(?:^|[-_ ])(?:article|content|main|post|entry|story)(?:$|[-_ 0-9])")
+#: What a container adds is boilerplate if links have this share of it.
+LINKED = 0.5
 #: A path wins if it has this share of its host's votes.
 SHARE = 0.15
 BROADCAST_HOSTS = 50_000
@@ -125,7 +129,7 @@ class Page:
         return ">".join(reversed(out))
 
     def best(self) -> int:
-        """The container with the highest score; 0, the whole page, if none has text."""
+        """The container with the highest score, or what encloses it as one text; 0, the whole page, if none has text."""
         size, links = Counter(), Counter()
         anchor = [False] * len(self.tag)
         block = list(range(len(self.tag)))
@@ -152,7 +156,33 @@ class Page:
         for node in score:
             score[node] += {"article": 8, "main": 6, "body": -3}.get(self.tag[node], 0) + (2.5 if self.name[node] and POSITIVE.search(self.name[node]) else 0)
             score[node] *= 1 - linked[node] / max(1, whole[node])
-        return max(score, key=lambda k: (score[k], -k), default=0)
+        return self._risen(max(score, key=lambda k: (score[k], -k), default=0), whole, linked)
+
+    def _risen(self, top: int, whole: Counter, linked: Counter) -> int:
+        """The outermost article, main or content container about top, as long as what each adds is text of its own, not links or other articles."""
+        k, own = self.up[top], self.tag[top] == "article"
+        while k > 0:
+            if self.tag[k] in ("article", "main") or not own and self.tag[k] in CONTAINERS and self.tag[k] != "body" and CONTENT.search(self.name[k]):
+                if whole[k] > whole[top]:
+                    if linked[k] - linked[top] >= LINKED * (whole[k] - whole[top]) or own and self._other_articles(k, top):
+                        break
+                    top = k
+                own = own or self.tag[k] == "article"
+            k = self.up[k]
+        return top
+
+    def _other_articles(self, within: int, top: int) -> bool:
+        inside, seen = {within}, False
+        for i in range(within + 1, len(self.tag)):
+            if i != top and self.up[i] in inside:  # parents come before children
+                inside.add(i)
+                seen = seen or self.tag[i] == "article" and not self.off[i] and not self._above(i, top)
+        return seen
+
+    def _above(self, node: int, low: int) -> bool:
+        while low > node:
+            low = self.up[low]
+        return low == node
 
     def text(self, nodes: set[int]) -> str:
         """The blocks under nodes (0: all), in page order."""

@@ -41,3 +41,20 @@ def test_table(spark, sf):
         want[r.page_id] = " ".join(unescape(re.sub(r"<[^>]*>", "", re.sub(r"</?(?:p|h1|br)>", " ", m[1]))).split()) if m else ""
     assert {r.page_id: r.text for r in extract.extract(d).collect()} == want
     assert extract.extract(d.limit(0)).count() == 0
+
+
+def test_nested_sections(spark):
+    """Title, lead and a second section outside the inner container stay, however long that one is; another article doesn't come along."""
+    para = "a long paragraph of the article, with words and words and words in it, {} of them, to be as long as one paragraph is, and then some more words to have enough of them for its points. " * 2
+    rows, want = [], {}
+    wraps = ["<article>{}</article>", "<main>{}</main>", "<div class='post-content'>{}</div>", "<main><div class=x><article>{}</article></div><article><p>Another article, which has its own text, of some words.</p></article></main>"]
+    for w, wrap in enumerate(wraps):
+        for n in (1, 2, 3, 6, 12, 40):
+            for inner in ("<div class=body>{}</div>", "<section>{}</section>", "<div class=a><div class='entry-text'>{}</div></div>"):
+                paras = [para.format(i, i) for i in range(n)]
+                inside = "<h1>The title</h1><p>The lead, of a few words.</p>" + inner.format("".join(f"<p>{x}</p>" for x in paras)) + "<section class=more><p>And more.</p></section>"
+                i = len(rows)
+                rows.append((i, f"http://h{w}-{n}-{len(inner)}/", f"<html><body><nav><a href=/>Home</a></nav>{wrap.format(inside)}<div class=sidebar>side</div></body></html>"))
+                want[i] = " ".join(f"The title The lead, of a few words. {' '.join(paras)} And more.".split())
+    got = {r.page_id: r.text for r in extract.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == want
