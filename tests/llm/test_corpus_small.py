@@ -71,6 +71,21 @@ def test_pii_terms(spark):
     assert pii.report(docs_of(spark, []).limit(0)).count() == 0
 
 
+def test_pii_far_terms(spark):
+    """A term that always comes with an entity, far from it in all texts or in some, is masked wherever it stands."""
+    gap = "common words met nobody " * 30
+    texts = [f"Secretword {gap} {'q' * (i + 3)} ann@corp.org{' farther' if i % 2 else ' ' + gap + 'farther'} é {gap} secretword" for i in range(6)]
+    texts += [f"common words met nobody {'z' * i}" for i in range(30)] + [f"{gap} corp farthest {'y' * i}" for i in range(3)]
+    rows = {r.doc_id: r for r in pii.report(docs_of(spark, texts)).collect()}
+    for i in range(6):
+        got = {(int(s), int(e)): k for k, s, e in (x.split(":") for x in rows[i].spans.split(","))}
+        for word in ("secretword", "farther"):
+            assert all(got.get(m.span()) == "removed_term" for m in re.finditer(word, texts[i], re.I))
+        assert {texts[i][s:e].lower() for s, e in got} == {"secretword", "farther", "ann@corp.org"}
+    out = {r.doc_id: r.text for r in pii.sanitise(docs_of(spark, texts)).collect()}
+    assert all("ecretword" not in out[i] and "farther" not in out[i] for i in range(6)) and all(out[i] == texts[i] for i in range(6, len(texts)))
+
+
 def test_media(spark):
     rows = chunks.read_chunks(*chunks.write_chunks(docs_of(spark, ODD))).collect()
     assert len(rows) == len(ODD)
