@@ -55,11 +55,11 @@ def closest_pairs(layout: Layout, queries: DataFrame, k: int) -> DataFrame:
     return layout.leaf.sparkSession.createDataFrame([(i + 1, *t) for i, t in enumerate(map(tuple, top))], "rk int, point_id long, q_id long, d double")
 
 
-def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth: float = 1.5, max_pairs: int = 20_000_000, max_state: int | None = None, max_bands: int = 80, first: float | None = None) -> GroupResult:
+def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth: float = 1.5, max_pairs: int | None = None, max_state: int | None = None, max_bands: int = 80, first: float | None = None) -> GroupResult:
     """Pairs in ascending bands; a point with a pair for each query point is complete.
 
     Before k are complete every point met counts; then no new one, and those out of reach by the pairs still to come go.
-    Beyond max_pairs or max_state the status is 'aborted' and there is no answer.
+    Beyond max_pairs or max_state, if given, the status is 'aborted' and there is no answer.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
     q = numbered(queries, d).persist()
@@ -91,7 +91,7 @@ def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth:
         cost.trace.append((r1, best.bar(0)))
         if (closed and (not row[0] or r1 >= row[1])) or (not closed and not row[0] and int(tally[0]) >= points):
             break
-        if cost.pairs > max_pairs or (max_state and tally[0] > max_state):
+        if (max_pairs and cost.pairs > max_pairs) or (max_state and tally[0] > max_state):
             cost.status = "aborted"
             break
         r0, r1 = r1, r1 * band_growth if not closed else min(r1 * band_growth, row[1] * (1 + 1e-9) + 1e-9)

@@ -306,3 +306,16 @@ def test_entry_works_without_corpus_operators():
 
     code = "import sys; sys.modules['meetpoint.llm']=None; import importlib.abc\nclass F(importlib.abc.MetaPathFinder):\n  def find_spec(self,n,p,t=None):\n    if n in ('corpus_pipeline','meetpoint.llm'): raise ModuleNotFoundError(n,name=n)\nsys.modules.pop('meetpoint.llm'); sys.meta_path.insert(0,F()); import __spark_entry__ as e; q=e.queries(); assert 'box_scan_k8' in q and not any(k.startswith('op') for k in q); print(len(q))"
     assert subprocess.run([sys.executable, "-c", code], cwd=__file__.rsplit("/tests", 1)[0]).returncode == 0
+
+
+def test_pair_accumulate_has_no_cap_by_default(spark):
+    """More than 20 million pairs in the first band, in which no point is complete: one query point is far off."""
+    from meetpoint.operators import pairs
+    from meetpoint.plans.layout import build_layout
+    from meetpoint.sources.points import PointSet
+
+    p = spark.range(21_000).selectExpr("id as point_id", "double(id % 200) as c0", "double(id div 200) as c1")
+    q = spark.range(1_000).selectExpr("0L as group_id", "id as q_id", "if(id = 0, 5000D, double(id % 40)) as c0", "double(id div 40) as c1")
+    lay = build_layout(PointSet.of(p, "point_id", ["c0", "c1"], lo=0.0, hi=1e4, on_bad="drop"), cell_points=3000)
+    got = pairs.pair_accumulate(lay, q, 1, first=300.0, band_growth=100.0)
+    assert got.cost.status == "complete" and got.df.count() == 1
