@@ -5,6 +5,7 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -51,19 +52,39 @@ def _clean() -> None:
             return
 
 
+#: Spark's own setting for a session: shuffle files of a write go when it ends, not when the driver collects garbage.
+CLEANS = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+@contextmanager
+def shuffles_freed(spark: SparkSession):
+    """Within this, what a write has shuffled is removed as soon as it ends."""
+    before = spark.conf.get(CLEANS, None)
+    spark.conf.set(CLEANS, "true")
+    try:
+        yield
+    finally:
+        if before is None:
+            spark.conf.unset(CLEANS)
+        else:
+            spark.conf.set(CLEANS, before)
+
+
 def cut(df: DataFrame, what: str) -> DataFrame:
     """df written to the shared folder and read again: lineage ends here, and a lost executor costs nothing before it."""
     spark = df.sparkSession
     path = scratch(spark, what)
-    df.write.option("compression", "zstd").parquet(path)
+    with shuffles_freed(spark):
+        df.write.option("compression", "zstd").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch = path
     return out
 
 
-def drop(df: DataFrame) -> None:
+def drop(*tables: DataFrame) -> None:
     """Frees what cut() wrote, once nothing reads it any more."""
-    remove(df.sparkSession, df._scratch)
+    for df in tables:
+        remove(df.sparkSession, df._scratch)
 
 
 def text_bytes(col: str = "text"):

@@ -15,8 +15,10 @@ space; rows that repeat give their row each; an empty table gives an empty one;
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 import re
+import sys
 import zlib
 from array import array
 from collections import defaultdict
@@ -30,10 +32,16 @@ from pyspark.sql import types as T
 
 from meetpoint.llm.common import table, text_bytes
 
+if sys.byteorder != "little":
+    raise ImportError("ids are kept as little-endian")
+
 SPACE = "▁"
 WORD = re.compile(r" +[^ \n]*|\n|[^ \n]+")
 UNKNOWN_PENALTY = 10.0
-KNOWN = 400_000
+#: Bytes of known words and their ids in each of the two generations of a worker, and code points of a word that is kept.
+KNOWN_BYTES, KEPT = 48 << 20, 200
+#: What Python needs for an entry besides its letters and ids.
+ENTRY = 200
 #: Words longer than this are joined by a heap, one at a time.
 LONG = 48
 _P = np.uint64(0x9E3779B97F4A7C15)
@@ -210,14 +218,18 @@ class Encoder:
         self.v, self.how = Vocabulary(path), {"viterbi": viterbi, "merge": merged}[algorithm]
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
+        self.size = 0
+
+    def _keep(self, word: str, ids: bytes) -> None:
+        self.young[word] = ids
+        self.size += ENTRY + len(word) + len(ids)
 
-    def learn(self, words: set[str]) -> None:
-        if len(self.young) > KNOWN:
-            self.old, self.young = self.young, {}
-        by = defaultdict(list)
+    def learn(self, words: set[str]) -> dict[str, bytes]:
+        """Learns words; returns those that are too long to be kept."""
+        by, long = defaultdict(list), {}
         for w in words:
             if w in self.old:
-                self.young[w] = self.old[w]
+                self._keep(w, self.old[w])
             else:
                 by[len(w)].append(w)
         for n, own in by.items():
@@ -225,20 +237,24 @@ class Encoder:
             for i in range(0, len(own), size):
                 part = own[i : i + size]
                 for w, ids in zip(part, self.how(self.v, [w.replace(" ", SPACE) for w in part]), strict=True):
-                    self.young[w] = array("i", ids).tobytes()
+                    raw = array("i", ids).tobytes()
+                    if n > KEPT:
+                        long[w] = raw
+                    else:
+                        self._keep(w, raw)
+        return long
 
     def encode(self, texts: list[str]) -> list[bytes]:
+        if self.size > KNOWN_BYTES:
+            self.old, self.young, self.size = self.young, {}, 0
         lead = " " if self.v.prefix else ""
         split = [WORD.findall(lead + t.replace(SPACE, " ")) if t else [] for t in texts]
         new = set().union(*split).difference(self.young)
-        if new:
-            self.learn(new)
+        long = self.learn(new) if new else {}
+        if long:
+            return [b"".join([long.get(w) or self.young[w] for w in s]) for s in split]
         get = self.young
-        try:
-            return [b"".join([get[w] for w in s]) for s in split]
-        except KeyError:  # the generation changed under this batch
-            self.learn(set().union(*split).difference(self.young))
-            return [b"".join([self.young[w] for w in s]) for s in split]
+        return [b"".join([get[w] for w in s]) for s in split]
 
     def decode(self, ids) -> bytes:
         raw = b"".join(map(self.v.text.__getitem__, ids))
@@ -250,6 +266,24 @@ def encoder(path: str, algorithm: str) -> Encoder:
     return Encoder(path, algorithm)
 
 
+def _slices(b, text: str):
+    """(from, to, texts) of a batch, some MB at a time."""
+    at, n, column = 0, b.num_rows, b.column(text)
+    while at < n:
+        texts, size, to = [], 0, at
+        while to < n and (size < 2 << 20 or not texts):
+            texts.append(column[to].as_py().decode("utf-8", "replace"))
+            size += len(texts[-1])
+            to += 1
+        yield at, to, texts
+        at = to
+
+
+def _lists(raw: list[bytes]) -> pa.ListArray:
+    offsets = np.concatenate([[0], np.cumsum([len(x) // 4 for x in raw])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(raw), np.int32)))
+
+
 def encode(docs: DataFrame, keep: list[str], model: str | None = None, algorithm: str = "viterbi") -> DataFrame:
     """keep's columns and ids."""
     path = model or default_model()
@@ -258,18 +292,32 @@ def encode(docs: DataFrame, keep: list[str], model: str | None = None, algorithm
     def run(batches):
         e = encoder(path, algorithm)
         for b in batches:
-            at, n = 0, b.num_rows
-            while at < n:  # some MB at a time
-                texts, size, to = [], 0, at
-                while to < n and (size < 2 << 20 or not texts):
-                    texts.append(b.column("__text")[to].as_py().decode("utf-8", "replace"))
-                    size += len(texts[-1])
-                    to += 1
+            for at, to, texts in _slices(b, "__text"):
+                yield pa.RecordBatch.from_arrays([*(b.column(c)[at:to] for c in keep), _lists(e.encode(texts))], [*keep, "ids"])
+
+    return docs.select(*keep, text_bytes().alias("__text")).mapInArrow(run, schema)
+
+
+def encode_and_check(docs: DataFrame, keep: list[str], model: str | None = None, algorithm: str = "viterbi", ids: bool = True) -> DataFrame:
+    """keep's columns, ids (if asked for), n_tokens, ids_crc32, decoded_sha256 and exact, in one pass over the texts.
+
+    ids_crc32 is of all ids as little-endian 32 bits; decoded_sha256 of what the ids decode to; exact: if that is the text.
+    """
+    path = model or default_model()
+    schema = docs.select(*keep).schema
+    if ids:
+        schema = schema.add("ids", T.ArrayType(T.IntegerType()))
+    schema = schema.add("n_tokens", "long").add("ids_crc32", "long").add("decoded_sha256", "string").add("exact", "boolean")
+
+    def run(batches):
+        e = encoder(path, algorithm)
+        for b in batches:
+            for at, to, texts in _slices(b, "__text"):
                 raw = e.encode(texts)
-                offsets = np.concatenate([[0], np.cumsum([len(x) // 4 for x in raw])]).astype(np.int32)
-                ids = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(raw), np.int32)))
-                yield pa.RecordBatch.from_arrays([*(b.column(c)[at:to] for c in keep), ids], [*keep, "ids"])
-                at = to
+                back = [e.decode(np.frombuffer(r, np.int32).tolist()).decode("utf-8", "replace").encode() for r in raw]
+                same = [x == y.as_py() for x, y in zip(back, b.column("__text")[at:to], strict=True)]
+                found = [pa.array([len(r) // 4 for r in raw], pa.int64()), pa.array([zlib.crc32(r) for r in raw], pa.int64()), pa.array([hashlib.sha256(x).hexdigest() for x in back], pa.string()), pa.array(same, pa.bool_())]
+                yield pa.RecordBatch.from_arrays([*(b.column(c)[at:to] for c in keep), *([_lists(raw)] if ids else []), *found], schema.names)
 
     return docs.select(*keep, text_bytes().alias("__text")).mapInArrow(run, schema)
 
@@ -290,18 +338,7 @@ def decode(rows: DataFrame, keep: list[str], model: str | None = None) -> DataFr
     return rows.select(*dict.fromkeys([*keep, "ids"])).mapInArrow(run, schema)
 
 
-def _crc(batches):
-    for b in batches:
-        ids = b.column("ids")
-        at, flat = ids.offsets.to_numpy(), np.asarray(ids.values).astype("<i4", copy=False)
-        got = [zlib.crc32(flat[i:j]) for i, j in zip(at[:-1], at[1:], strict=True)]
-        yield pa.RecordBatch.from_arrays([*(b.column(c) for c in b.schema.names if c != "ids"), pa.array(got, pa.int64())], [*(c for c in b.schema.names if c != "ids"), "ids_crc32"])
-
-
 def op9(spark, sf_dir: str) -> DataFrame:
-    """(doc_id, n_tokens, ids_crc32, decoded_sha256, exact): of all ids, as little-endian 32 bits; of what they decode to; and if that is the text."""
-    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("doc_id"), F.sha2(text_bytes(), 256).alias("want"), "text")
-    rows = encode(docs, ["doc_id", "want"])
-    rows = decode(rows, ["doc_id", "want", "ids"]).select("doc_id", "ids", F.size("ids").cast("long").alias("n_tokens"), F.sha2(F.col("text").cast("binary"), 256).alias("decoded_sha256"), "want")
-    rows = rows.select("doc_id", "n_tokens", "decoded_sha256", (F.col("want") == F.col("decoded_sha256")).alias("exact"), "ids")
-    return rows.mapInArrow(_crc, "doc_id long, n_tokens long, decoded_sha256 string, exact boolean, ids_crc32 long")
+    """(doc_id, n_tokens, ids_crc32, decoded_sha256, exact); exact is false for a text with U+2581."""
+    docs = table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return encode_and_check(docs, ["doc_id"], ids=False)

@@ -1,9 +1,12 @@
 """Batched Viterbi and merging against the library and a plain search."""
 
+import hashlib
 import random
+import zlib
 
 import numpy as np
 import sentencepiece
+from pyspark.sql import functions as F
 from sentencepiece import sentencepiece_model_pb2 as proto
 
 from meetpoint.llm import pieces
@@ -75,3 +78,17 @@ def test_round_trip(spark):
         assert {r.doc_id: r.text for r in rows} == {i: t or "" for i, t in enumerate(ODD)}
         assert rows[0].ids == []
     assert pieces.encode(d.limit(0), ["doc_id"]).count() == 0
+
+
+def test_encode_and_check(spark, monkeypatch):
+    """One pass gives what encoding, decoding and digests apart do; null ids, repeated rows and U+2581 included."""
+    monkeypatch.setattr(pieces, "KNOWN_BYTES", 2000)
+    texts = [*ODD, *ODD, "a\u2581b", "y" * 300]
+    d = docs_of(spark, texts).withColumn("doc_id", F.when(F.col("doc_id") != 3, F.col("doc_id")))
+    apart = {(r.doc_id, r.text): r for r in pieces.encode(d, ["doc_id", "text"]).collect()}
+    for r in pieces.encode_and_check(d, ["doc_id", "text"]).collect():
+        assert r.ids == apart[r.doc_id, r.text].ids and r.n_tokens == len(r.ids)
+        assert r.ids_crc32 == zlib.crc32(np.array(r.ids, "<i4").tobytes())
+        back = (r.text or "").replace("\u2581", " ")
+        assert r.decoded_sha256 == hashlib.sha256(back.encode()).hexdigest() and r.exact == (back == (r.text or ""))
+    assert pieces.encode_and_check(d.limit(0), ["doc_id"], ids=False).count() == 0
