@@ -2,7 +2,7 @@
 
 A document is the mean of the vectors of its words and of their character 3- to 5-grams, all hashed into BUCKETS rows
 of one table that is learned with a softmax layer by stochastic gradient descent in numpy, on a bounded sample of
-labelled rows (TRAIN_ROWS, whole texts).  A mean followed by a linear layer is linear, so scoring needs a number per
+labelled rows (TRAIN_ROWS and TRAIN_CELLS, whole texts); one task learns, and only its numbers (2 MB) come to the driver.  A mean followed by a linear layer is linear, so scoring needs a number per
 bucket only: words that a worker has met cost it one look-up.
 
 Defined cases: a null or empty text has no features and gets the score of the bias; a null doc_id is not held out;
@@ -21,8 +21,10 @@ from meetpoint.llm.common import table, text_bytes
 BUCKETS = 1 << 18
 DIM = 8
 NGRAMS = (3, 4, 5)
-#: Labelled rows that are learned from, at most; those of the smallest hash.
+#: Labelled rows that are learned from, at most; those of the smallest hash. Together they have so many features at most
+#: (320 MB in the one task that learns): rows beyond that are not learned from.
 TRAIN_ROWS = 6000
+TRAIN_CELLS = 40_000_000
 EPOCHS = 8
 ACCEPT = 0.7
 KNOWN = 500_000
@@ -61,44 +63,51 @@ def features(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _bags(batches):
-    """Documents as (label, distinct buckets, their shares)."""
+    """Documents as (label, doc_id, distinct buckets and their shares)."""
     for b in batches:
-        idx, share = [], []
-        for i in range(b.num_rows):
-            words = b.column("text")[i].as_py().split()
+        bags = []
+        for t in b.column("text"):
+            words = t.as_py().split()
             x = features(words)[0] if words else np.zeros(0, np.int64)
             u, n = np.unique(x, return_counts=True)
-            idx.append(u.astype(np.int32))
-            share.append((n / max(1, len(x))).astype(np.float32))
-        yield pa.RecordBatch.from_arrays([b.column("label"), pa.array(idx, pa.list_(pa.int32())), pa.array(share, pa.list_(pa.float32()))], ["label", "idx", "share"])
+            bags.append(u.astype("<i4").tobytes() + (n / max(1, len(x))).astype("<f4").tobytes())
+        yield pa.RecordBatch.from_arrays([b.column("label"), b.column("doc_id"), pa.array(bags, pa.binary())], ["label", "doc_id", "bag"])
 
 
-def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, epochs: int = EPOCHS, seed: int = 7) -> np.ndarray:
-    """The number of each bucket, and the bias last. Learns from at most `rows` rows that aren't held out."""
-    lab = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("label")).where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
-    lab = lab.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(rows)
-    got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_bytes().alias("text")).join(F.broadcast(lab), "doc_id").select("label", "text", "doc_id")
-    bags = got.select("label", "text").mapInArrow(_bags, "label int, idx array<int>, share array<float>").toArrow()
-    y = np.asarray(bags.column("label")).astype(np.int64)
+def _descent(epochs: int, seed: int):
+    """One task's rows (label, doc_id, bag), in a lasting order -> the numbers learned from them, as one row."""
+
+    def run(batches):
+        y, idx, share, cells = [], [], [], 0
+        for b in batches:
+            for label, bag in zip(b.column("label").to_pylist(), b.column("bag"), strict=True):
+                raw = bag.as_buffer()
+                n = raw.size // 8
+                cells += n
+                if cells > TRAIN_CELLS:
+                    continue  # this row and all after it
+                y.append(label)
+                idx.append(np.frombuffer(raw, "<i4", n).copy())  # a copy: no batch stays for its rows
+                share.append(np.frombuffer(raw, "<f4", n, 4 * n).copy())
+        yield pa.RecordBatch.from_arrays([pa.array([_learned(np.array(y, np.int64), idx, share, epochs, seed).tobytes()], pa.binary())], ["numbers"])
+
+    return run
+
+
+def _learned(y: np.ndarray, idx: list[np.ndarray], share: list[np.ndarray], epochs: int, seed: int) -> np.ndarray:
     out = np.zeros(BUCKETS + 1)
     if len(set(y.tolist())) < 2:
         return out
-    cols = [bags.column(c).combine_chunks() for c in ("idx", "share")]
-    at, idx, share = cols[0].offsets.to_numpy(), np.asarray(cols[0].values), np.asarray(cols[1].values)
-    idx, share, at = idx[at[0] : at[-1]], share[at[0] : at[-1]], at - at[0]
-    # the order of rows must not depend on how tasks end
-    key = [(int(y[i]), idx[at[i] : at[i + 1]].tobytes()) for i in range(len(y))]
-    order = sorted(range(len(y)), key=key.__getitem__)
     weight = len(y) / (2.0 * np.bincount(y, minlength=2))
     rng = np.random.default_rng(seed)
     emb = rng.uniform(-1 / DIM, 1 / DIM, (BUCKETS, DIM)).astype(np.float32)
     soft, bias = rng.normal(0, 0.1, (DIM, 2)), np.zeros(2)
     steps, total = 0, epochs * len(y)
     for _ in range(epochs):
-        for i in rng.permutation(order):
+        for i in rng.permutation(len(y)):
             rate = 0.5 * (1 - steps / total)
             steps += 1
-            ids, w = idx[at[i] : at[i + 1]], share[at[i] : at[i + 1]]
+            ids, w = idx[i], share[i]
             rows_ = emb[ids]
             x = w @ rows_
             z = x @ soft + bias
@@ -115,6 +124,17 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, epochs: int
     return out
 
 
+def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, epochs: int = EPOCHS, seed: int = 7) -> np.ndarray:
+    """The number of each bucket, and the bias last. Learns from at most `rows` rows that aren't held out, in one task."""
+    lab = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("label")).where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
+    lab = lab.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(rows)
+    got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_bytes().alias("text")).join(F.broadcast(lab), "doc_id").select("label", "doc_id", "text")
+    bags = got.mapInArrow(_bags, "label int, doc_id long, bag binary")
+    one = bags.repartition(1).sortWithinPartitions(F.xxhash64("doc_id"), "doc_id", "label", F.xxhash64("bag")).mapInArrow(_descent(epochs, seed), "numbers binary")
+    found = one.collect()
+    return np.frombuffer(found[0]["numbers"], np.float64) if found else np.zeros(BUCKETS + 1)
+
+
 class _Known:
     """Sums of the buckets' numbers and counts of features of the words met so far."""
 
