@@ -1,6 +1,7 @@
 """The operators against brute force on small inputs with odd rows: nulls, empty and long texts, copies, clashing columns."""
 
 import hashlib
+import random
 import re
 import zlib
 from collections import defaultdict
@@ -196,6 +197,31 @@ def test_added_tokens(spark):
         at += len(ids)
 
 
+def test_random_texts_as_tokens():
+    """Any cut into words gives the library's own ids, also where the known words start anew."""
+    from tokenizers import Tokenizer
+
+    t, encode = Tokenizer.from_file(tokens.default_tokenizer()), tokens._encoder(tokens.default_tokenizer())
+    rng = random.Random(5)
+    odd = "ab  \n\n the,.é😀1'sx\t\r \x1c\x0bA!?ñ\u3000\xa0\u2003"
+    texts = ["".join(rng.choice(odd) for _ in range(rng.randint(0, 25))) for _ in range(4000)]
+    texts += [" ".join("".join(rng.choice("abcé,.1'") for _ in range(rng.randint(1, 6))) for _ in range(rng.randint(1, 9))).replace(" b", "\nb") for _ in range(3000)]
+    texts += ["\n", " ", "a\n", "\na", "a\nb", "a\n\nb", "a\n b", "a \nb"]
+    for x, got in zip(texts, encode(texts), strict=True):
+        assert np.frombuffer(got, "<u4").tolist() == t.encode(x, add_special_tokens=False).ids, x
+
+
+def test_repeated_ids_as_tokens(spark):
+    """Rows of one doc_id, or of none, keep a row each, and starts follow the file."""
+    rows = [(None, "no id"), (7, "b c"), (7, "a"), (7, "a"), (7, None), (3, "x y z")]
+    written = tokens.write_tokens(spark.createDataFrame(rows, "doc_id long, text string"), tokens.scratch(spark, "t"), parts=3)
+    got = sorted(tokens.token_index(written).collect(), key=lambda r: r.start)
+    assert [r.doc_id for r in got] == [None, 3, 7, 7, 7, 7]
+    assert [r.start for r in got] == [sum(r.n_tokens for r in got[:i]) for i in range(6)]
+    filed = sorted(written.collect(), key=lambda r: (r.part, r.row))
+    assert [(r.doc_id, zlib.crc32(np.array(r.ids, "<u4").tobytes())) for r in filed] == [(r.doc_id, r.ids_crc32) for r in got]
+
+
 def test_archives(spark):
     rows = [(i, None if i == 3 else f"http://h/{i} x", None if i in (3, 4) else h) for i, h in enumerate(["<p>é</p>" * 20, "s", "s", None, None, "<p>é</p>" * 20, "z" * 100, "z" * 100, "z" * 99, "z" * 99, "HTTP/1.1 x\r\n\r\n" * 20])]
     p = spark.createDataFrame(rows, "page_id long, url string, html string")
