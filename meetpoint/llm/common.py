@@ -56,25 +56,33 @@ def _clean() -> None:
 CLEANS = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
+#: Rows that go to Python at a time: whole texts are long.
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+BATCH_ROWS = 2000
+
+
 @contextmanager
-def shuffles_freed(spark: SparkSession):
-    """Within this, what a write has shuffled is removed as soon as it ends."""
-    before = spark.conf.get(CLEANS, None)
+def frugal(spark: SparkSession):
+    """Within this, what a write has shuffled is removed as soon as it ends, and batches for Python are small."""
+    before = {k: spark.conf.get(k, None) for k in (CLEANS, BATCH)}
     spark.conf.set(CLEANS, "true")
+    if int(before[BATCH] or 0) <= 0 or int(before[BATCH]) > BATCH_ROWS:
+        spark.conf.set(BATCH, str(BATCH_ROWS))
     try:
         yield
     finally:
-        if before is None:
-            spark.conf.unset(CLEANS)
-        else:
-            spark.conf.set(CLEANS, before)
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)
 
 
 def cut(df: DataFrame, what: str) -> DataFrame:
     """df written to the shared folder and read again: lineage ends here, and a lost executor costs nothing before it."""
     spark = df.sparkSession
     path = scratch(spark, what)
-    with shuffles_freed(spark):
+    with frugal(spark):
         df.write.option("compression", "zstd").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch = path

@@ -2,9 +2,14 @@
 
 Jaccard distance d is a metric; documents link at d <= R.  Documents of one shingle set are one point.  Pivots are the
 smallest points of min-hash buckets; a point within ZONE of its pivot belongs to the pivot's Voronoi region, any other
-point is a region of its own.  Links within a region come from a join of its points, block against block, in the task
-that holds the blocks; of what they connect only spanning edges leave it.  A link between points x and y of two regions with
-pivots p and q and radii r and s needs
+point is a region of its own.  What is linked with a pivot is connected by it and not compared further; the others of a
+region are loose.  A region with many loose points is divided: these get pivots from among themselves and regions of their
+own, recursively.  Else its loose points are joined with one another, and with those of its linked points y that
+
+    d(y, p) >= d(x, p) - R
+
+leaves possible for the nearest loose point x, block against block, in the task that holds the blocks; of what they connect
+only spanning edges leave it.  A link between points x and y of two regions with pivots p and q and radii r and s needs
 
     d(p, q) <= R + r + s      and      d(x, p) >= d(p, q) - s - R, likewise for y,
 
@@ -16,7 +21,8 @@ The order puts shingles that many documents share last.
 Which shingles count as common and which points become pivots changes the work, never the result.
 
 Defined cases: a null or empty text, or one of white space, has an empty set and is its own component; fewer words than
-SIZE are one shingle; rows that repeat give their row each, and a doc_id with several texts has the links of all; a null
+SIZE are one shingle; rows that repeat give their row each, and a doc_id with several texts has the links of all and follows no
+pivot; a null
 doc_id links with nothing and has no component; an empty table gives an empty one; other columns are ignored.
 """
 
@@ -39,13 +45,19 @@ HASHES = 12
 #: A point follows a pivot that is within this distance, if it shares FOLLOW min-hashes with it or more.
 ZONE, FOLLOW = 0.65, 2
 BLOCK = 512
+#: Regions are divided by new pivots so many times at most; what is left is compared block against block.
+LEVELS = 3
 #: Tables of up to so many ids or tokens are broadcast.
 BROADCAST_ROWS = 400_000
 #: The order of shingles: a bit for each of ORDER_BITS hash bits; so many common shingles are put last at most.
 ORDER_BITS, COMMON = 24, 500_000
+#: Shingles that a task counts at a time.
+COUNTED = 2_000_000
 #: Shingles of one region only are sifted out by a bit table of this many hash bits (8 MB) before any join.
 MET_BITS = 26
-KNOWN = 400_000
+#: Bits of a token by which regions that may meet are found, tokens of a packet at most, and of a bucket about.
+KEY_BITS, PACKED, BUCKET = 48, 1_000_000, 2_000_000
+KNOWN = 200_000
 EPS = 1e-9
 _P = np.uint64(0x9E3779B97F4A7C15)
 
@@ -95,7 +107,7 @@ POINTS = "doc_id long, n long, digest binary, bands array<long>, token long, tim
 
 
 def _points(size: int):
-    """Rows of documents, and rows of (token, times): shingles that several documents of some millions of shingles have."""
+    """Rows of documents, and rows of (token, times): shingles that three documents or more of COUNTED shingles have."""
     schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("digest", pa.binary()), ("bands", pa.list_(pa.int64())), ("token", pa.int64()), ("times", pa.int64())])
 
     def run(batches):
@@ -117,7 +129,7 @@ def _points(size: int):
                     seen.add(d)
                     held.append(s)
                     total += len(s)
-                    if total > 4_000_000:
+                    if total > COUNTED:
                         yield common()
                         seen, held, total = set(), [], 0
             none = pa.array([None] * len(rows), pa.int64())
@@ -154,25 +166,87 @@ def _firsts(size: int, bits):
     return run
 
 
-def _met(batches):
-    """Of rows sorted by token, the tokens with two values of comp or more."""
-    token, comp, told = None, None, False
+def _packets(bits: int):
+    """Rows (zone, tokens) as packets (bucket, low, high, zones) of sorted token keys; zones is null where each key is of a region of its own.
+
+    A key is the upper KEY_BITS of a token; a bucket its first bits, low and high the rest's 32 last and 8 first bits.
+    """
+
+    def packed(held: list[tuple[np.ndarray, np.ndarray | None]]):
+        for own in (True, False):
+            part = [h for h in held if (h[1] is None) == own]
+            if not part:
+                continue
+            key = np.concatenate([t for t, _ in part]) >> np.uint64(64 - KEY_BITS)
+            if own:
+                key, zone = np.sort(key), None
+            else:
+                zone = np.concatenate([z for _, z in part])
+                order = np.lexsort((zone, key))
+                key, zone = key[order], zone[order]
+                first = np.r_[True, (key[1:] != key[:-1]) | (zone[1:] != zone[:-1])]
+                key, zone = key[first], zone[first]
+            bucket = (key >> np.uint64(KEY_BITS - bits)).astype(np.int64)
+            low, high = key.astype("<u4"), (key >> np.uint64(32)).astype("<u4")
+            starts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+            ends = [*starts[1:].tolist(), len(key)]
+            cut_ = lambda x: pa.array([x[i:j].tobytes() for i, j in zip(starts.tolist(), ends, strict=True)], pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array(bucket[starts]), cut_(low), cut_(high), pa.array([None] * len(starts), pa.binary()) if own else cut_(zone.astype("<i8"))], ["bucket", "low", "high", "zones"])
+
+    def run(batches):
+        held, total = [], 0
+        for b in batches:
+            t = b.column("tokens")
+            at, flat = t.offsets.to_numpy(), np.asarray(t.values).view(np.uint64)
+            n, zoned = np.diff(at), np.asarray(b.column("zoned"))
+            flat, own = flat[at[0] : at[-1]], np.repeat(~zoned, n)
+            zone = np.repeat(np.asarray(b.column("zone")), n)
+            held += [(flat[own], None), (flat[~own], zone[~own])]
+            total += len(flat)
+            if total > PACKED:
+                yield from packed(held)
+                held, total = [], 0
+        yield from packed([h for h in held if len(h[0])])
+
+    return run
+
+
+def _meeting(batches):
+    """Of packets sorted by bucket, the keys that two regions or more have."""
+    bucket, held = None, []
+
+    def keys():
+        own = np.concatenate([k for k, z in held if z is None] or [np.zeros(0, np.uint64)])
+        more = [(k, z) for k, z in held if z is not None]
+        if more:
+            key, zone = np.concatenate([k for k, _ in more]), np.concatenate([z for _, z in more])
+            order = np.lexsort((zone, key))
+            key, zone = key[order], zone[order]
+            own = np.concatenate([own, key[np.r_[True, (key[1:] != key[:-1]) | (zone[1:] != zone[:-1])]]])
+        u, n = np.unique(own, return_counts=True)
+        return pa.RecordBatch.from_arrays([pa.array(u[n > 1].astype(np.int64))], ["key"])
+
     for b in batches:
-        t, c = np.asarray(b.column("token")), np.asarray(b.column("comp"))
-        if not len(t):
-            continue
-        starts = np.flatnonzero(np.r_[True, t[1:] != t[:-1]])
-        low, high = np.minimum.reduceat(c, starts), np.maximum.reduceat(c, starts)
-        keys, out = t[starts], low < high
-        if token == keys[0]:
-            out[0] = not told and (out[0] or low[0] != comp)
-            told = told or bool(out[0])
-            if len(keys) > 1:
-                told = bool(out[-1])
-        else:
-            told = bool(out[-1])
-        token, comp = keys[-1], low[-1]
-        yield pa.RecordBatch.from_arrays([pa.array(keys[out])], ["token"])
+        for k, low, high, zones in zip(b.column("bucket").to_pylist(), b.column("low"), b.column("high"), b.column("zones"), strict=True):
+            if k != bucket:
+                if held:
+                    yield keys()
+                bucket, held = k, []
+            key = np.frombuffer(high.as_buffer(), "<u4").astype(np.uint64) << np.uint64(32) | np.frombuffer(low.as_buffer(), "<u4").astype(np.uint64)
+            held.append((key, None if not zones.is_valid else np.frombuffer(zones.as_buffer(), "<i8").copy()))
+    if held:
+        yield keys()
+
+
+def meeting(placed: DataFrame) -> DataFrame:
+    """(key): the upper KEY_BITS of the tokens that several regions have, or seem to by these bits. placed: (tokens, zone, zoned).
+
+    Tokens are shuffled as sorted packets, some 4 bytes each; a bucket has about BUCKET of them, whatever the input.
+    """
+    total = placed.agg(F.sum(F.size("tokens"))).first()[0] or 0
+    bits = int(min(KEY_BITS - 8, max(6, np.ceil(np.log2(max(1, total) / BUCKET)))))
+    packets = placed.select("tokens", "zone", "zoned").mapInArrow(_packets(bits), "bucket long, low binary, high binary, zones binary")
+    return cut(packets.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_meeting, "key long"), "jaccard-met")
 
 
 def _kept(bits):
@@ -195,10 +269,10 @@ def _kept(bits):
     return run
 
 
-def _bit_table(tokens: DataFrame) -> np.ndarray:
-    """A bit for each of 2^MET_BITS hash ranges with a token: at most 2^(MET_BITS - 6) rows come to the driver."""
-    slot = F.shiftrightunsigned("token", 64 - MET_BITS)
-    rows = tokens.groupBy(F.shiftright(slot, 6).alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(shiftrightunsigned(token, {64 - MET_BITS}) & 63 as int))")).alias("bits")).toArrow()
+def _bit_table(keys: DataFrame) -> np.ndarray:
+    """A bit for each of 2^MET_BITS hash ranges with a key: at most 2^(MET_BITS - 6) rows come to the driver."""
+    slot = F.shiftrightunsigned("key", KEY_BITS - MET_BITS)
+    rows = keys.groupBy(F.shiftright(slot, 6).alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(shiftrightunsigned(key, {KEY_BITS - MET_BITS}) & 63 as int))")).alias("bits")).toArrow()
     out = np.zeros(1 << (MET_BITS - 6), np.uint64)
     out[np.asarray(rows.column("w"))] = np.asarray(rows.column("bits")).view(np.uint64)
     return out
@@ -209,29 +283,38 @@ def _sent(df: DataFrame) -> DataFrame:
 
 
 def distances(pairs: DataFrame, docs: DataFrame, size: int = SIZE) -> DataFrame:
-    """pairs (a, b) with d, and linked. docs: (doc_id, text). Only texts of the pairs' documents are moved."""
+    """pairs (a, b) with d, and linked. docs: (doc_id, text).
+
+    Each text of b moves once, to a task that has a's too; an a with more than BLOCK partners has several such tasks.
+    """
     pairs = cut(pairs.select("a", "b").distinct(), "jaccard-pairs")
-    ids = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = docs.join(_sent(ids), "doc_id", "left_semi")
+    parts = pairs.groupBy("a").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("parts"))
+    split = parts.where("parts > 1")
+    theirs = pairs.join(_sent(split), "a", "left").select("a", F.pmod(F.xxhash64("b"), F.coalesce("parts", F.lit(1))).cast("int").alias("part"), F.lit(1).alias("side"), F.col("b").alias("doc_id"))
+    ours = parts.select("a", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("side"), F.col("a").alias("doc_id"))
+    tasks = cut(theirs.unionByName(ours), "jaccard-tasks")
+    rows = docs.join(_sent(tasks), "doc_id").select("a", "part", "side", "doc_id", "text").repartition("a", "part").sortWithinPartitions("a", "part", "side", "doc_id")
 
     def run(batches):
-        key, own = None, None
+        key, own = None, []
         for b in batches:
-            d, linked = [], []
-            for a, ta, tb in zip(b.column("a").to_pylist(), b.column("ta"), b.column("tb"), strict=True):
-                if a != key or own[0] != ta.as_py():
-                    key, own = a, (ta.as_py(), shingles(ta.as_py(), size))
-                x, y = own[1], shingles(tb.as_py(), size)
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                either = len(x) + len(y) - both
-                d.append(1 - both / either if either else 1.0)
-                linked.append(bool(either) and 100 * both >= PERCENT * either)
-            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b"), pa.array(d, pa.float64()), pa.array(linked, pa.bool_())], ["a", "b", "d", "linked"])
-
-    both = pairs.join(texts.toDF("b", "tb"), "b").join(texts.toDF("a", "ta"), "a").select("a", "b", "ta", "tb")
-    found = both.mapInArrow(run, "a long, b long, d double, linked boolean").groupBy("a", "b").agg(F.min("d").alias("d"), F.max("linked").alias("linked"))
+            out = []
+            for a, part, side, i, t in zip(*(b.column(c).to_pylist() for c in ("a", "part", "side", "doc_id")), b.column("text"), strict=True):
+                if (a, part) != key:
+                    key, own = (a, part), []
+                y = shingles(t.as_py(), size)
+                if not side:
+                    own.append(y)
+                    continue
+                for x in own:
+                    both = len(np.intersect1d(x, y, assume_unique=True))
+                    either = len(x) + len(y) - both
+                    out.append((a, i, 1 - both / either if either else 1.0, bool(either) and 100 * both >= PERCENT * either))
+            yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in out], t) for c, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.bool_()))], ["a", "b", "d", "linked"])
+
+    found = rows.mapInArrow(run, "a long, b long, d double, linked boolean").groupBy("a", "b").agg(F.min("d").alias("d"), F.max("linked").alias("linked"))
     out = cut(found, "jaccard-distances")
-    drop(pairs)
+    drop(pairs, tasks)
     return out
 
 
@@ -288,9 +371,9 @@ def local_links(members: DataFrame, docs: DataFrame, size: int = SIZE) -> DataFr
     pair = F.expr("""case when n1 is null then transform(sequence(0, n0 - 1), o -> struct(least(o, blk) as l, greatest(o, blk) as r))
       when side = 0 then transform(sequence(0, n1 - 1), o -> struct(blk as l, o as r)) else transform(sequence(0, n0 - 1), o -> struct(o as l, blk as r)) end""")
     tasks = dealt.where("n0 is not null").select("g1", "g2", "side", "doc_id", F.explode(pair).alias("t")).select("g1", "g2", "t.l", "t.r", "side", "doc_id")
-    ids = members.select("doc_id").distinct()
+    tasks = cut(tasks, "jaccard-tasks")
     keys = ["g1", "g2", "l", "r"]
-    rows = tasks.join(docs.join(_sent(ids), "doc_id", "left_semi"), "doc_id").repartition(*keys).sortWithinPartitions(*keys, "side", "doc_id").select(*keys, "side", "doc_id", "text")
+    rows = docs.join(_sent(tasks), "doc_id").repartition(*keys).sortWithinPartitions(*keys, "side", "doc_id").select(*keys, "side", "doc_id", "text")
 
     def run(batches):
         key, ids, sides, sets = None, [], [], []
@@ -316,7 +399,48 @@ def local_links(members: DataFrame, docs: DataFrame, size: int = SIZE) -> DataFr
         if (out := edges()) is not None:
             yield out
 
-    return cut(rows.mapInArrow(run, "a long, b long"), "jaccard-links")
+    out = cut(rows.mapInArrow(run, "a long, b long"), "jaccard-links")
+    drop(members, tasks)
+    return out
+
+
+def _followed(points: DataFrame, docs: DataFrame, several: DataFrame, size: int) -> DataFrame:
+    """(a, b, d, linked): of each point b that has one, the pivot a, the smallest point that shares most min-hashes with it.
+
+    points: (rep, bands); several: (rep) of points that follow none.
+    """
+    keys = points.select("rep", F.explode("bands").alias("band"))
+    pivots = keys.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("k")).where("k > 1").drop("k")
+    asks = keys.join(_sent(several), "rep", "left_anti").join(pivots, "band").where("rep <> pivot").groupBy("rep", "pivot").agg(F.count("*").alias("k")).where(F.col("k") >= FOLLOW)
+    asks = asks.groupBy("rep").agg(F.min(F.struct((-F.col("k")).alias("k"), F.col("pivot"))).alias("best"))
+    return distances(asks.select(F.col("best.pivot").alias("a"), F.col("rep").alias("b")), docs, size)
+
+
+def regions(points: DataFrame, docs: DataFrame, several: DataFrame, size: int = SIZE) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
+    """(doc_id, zone, d, linked) of points that follow a pivot, which is the zone; (a, b) links found; tables to drop.
+
+    A pivot's own linked followers are connected by it. Others of its zone are loose; where a zone has more of these than
+    BLOCK, they get pivots from among themselves and zones of their own, again and again, LEVELS times at most.
+    """
+    zones, links, made = None, None, []
+    for level in range(LEVELS):
+        stars = _followed(points, docs, several, size)
+        made.append(stars)
+        new = stars.where("linked").select("a", "b")
+        links = new if links is None else links.unionByName(new)
+        near = stars.where(F.col("d") <= ZONE).select(F.col("b").alias("doc_id"), F.col("a").alias("zone"), "d", "linked")
+        own = cut(near.join(near.select(F.col("zone").alias("doc_id")).distinct(), "doc_id", "left_anti"), "jaccard-zones")
+        made.append(own)
+        crowded = own.where("not linked").groupBy("zone").agg(F.count("*").alias("k")).where(F.col("k") > BLOCK).select("zone")
+        last = level == LEVELS - 1 or crowded.isEmpty()
+        again = own.limit(0) if last else cut(own.where("not linked").join(crowded, "zone", "left_semi"), "jaccard-again")
+        stay = own if last else own.join(_sent(again.select("doc_id")), "doc_id", "left_anti")
+        zones = stay if zones is None else zones.unionByName(stay.select(*zones.columns))
+        if last:
+            break
+        made.append(again)
+        points = points.join(_sent(again.select(F.col("doc_id").alias("rep"))), "rep", "left_semi")
+    return zones, links, made
 
 
 def join(docs: DataFrame, size: int = SIZE) -> DataFrame:
@@ -329,19 +453,12 @@ def join(docs: DataFrame, size: int = SIZE) -> DataFrame:
     live = rows.where("n > 0 and doc_id is not null")
     points = cut(live.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("bands").alias("bands")), "jaccard-classes")
     copies = live.join(_sent(points.where("copies > 1").select("digest", "rep")), "digest").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
-    # pivots: of a point's buckets, the smallest point that shares most of them
-    keys = points.select("rep", F.explode("bands").alias("band"))
-    pivots = keys.groupBy("band").agg(F.min("rep").alias("pivot"), F.count("*").alias("k")).where("k > 1").drop("k")
-    asks = keys.join(pivots, "band").where("rep <> pivot").groupBy("rep", "pivot").agg(F.count("*").alias("k")).where(F.col("k") >= FOLLOW)
-    asks = asks.groupBy("rep").agg(F.min(F.struct((-F.col("k")).alias("k"), F.col("pivot"))).alias("best"))
-    stars = distances(asks.select(F.col("best.pivot").alias("a"), F.col("rep").alias("b")), d, size)
-    links = stars.where("linked").select("a", "b")
-    near = stars.where(F.col("d") <= ZONE)
-    zones = cut(near.select(F.col("b").alias("doc_id"), F.col("a").alias("zone"), "d").join(near.select(F.col("a").alias("doc_id")).distinct(), "doc_id", "left_anti"), "jaccard-zones")
-    centres = zones.select("zone").distinct().select(F.col("zone").alias("doc_id"), "zone", F.lit(0.0).alias("d"))
-    inside = cut(zones.unionByName(centres), "jaccard-inside")
-    large = inside.groupBy("zone").agg(F.count("*").alias("k")).where("k > 2").select("zone")
-    links = links.unionByName(local_links(inside.join(large, "zone").select(F.col("zone").alias("g1"), F.col("zone").alias("g2"), F.lit(0).alias("side"), "doc_id"), d, size))
+    several = cut(live.groupBy("doc_id").agg(F.min("digest").alias("x"), F.max("digest").alias("y")).where("x <> y").select(F.col("doc_id").alias("rep")), "jaccard-several")
+    zones, links, made = regions(points.select("rep", "bands"), d, several, size)
+    centres = zones.select("zone").distinct().select(F.col("zone").alias("doc_id"), "zone", F.lit(0.0).alias("d"), F.lit(True).alias("linked"))
+    inside = cut(zones.select("doc_id", "zone", "d", "linked").unionByName(centres), "jaccard-inside")
+    links = cut(links.unionByName(local_links(_loose(inside), d, size)), "jaccard-found")
+    drop(*made)
     # the order: what many documents have comes last
     often = got.where("token is not null").groupBy("token").agg(F.sum("times").alias("times")).orderBy(F.desc("times"), "token").limit(COMMON).select("token").toArrow()["token"]
     late = np.zeros(1 << ORDER_BITS, bool)
@@ -349,32 +466,55 @@ def join(docs: DataFrame, size: int = SIZE) -> DataFrame:
     firsts = cut(d.mapInArrow(_firsts(size, spark.sparkContext.broadcast(late)), "doc_id long, n long, tokens array<long>"), "jaccard-firsts")
     # a point that is its own region needs no row here; a copy is no point
     gone = copies.select(F.col("b").alias("doc_id")).distinct().join(points.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti").select("doc_id", F.col("doc_id").alias("zone"), F.lit(0.0).alias("d"), F.lit(True).alias("copy"))
-    known = cut(inside.withColumn("copy", F.lit(False)).unionByName(gone), "jaccard-known")
-    placed = firsts.join(_sent(known), "doc_id", "left").where("copy is null or not copy").select("doc_id", "n", "tokens", F.coalesce("zone", "doc_id").alias("zone"), F.coalesce("d", F.lit(0.0)).alias("d"))
-    met = placed.select(F.explode("tokens").alias("token"), F.col("zone").alias("comp")).repartition("token").sortWithinPartitions("token").mapInArrow(_met, "token long")
-    met = cut(met, "jaccard-met")
+    known = cut(inside.select("doc_id", "zone", "d", F.lit(False).alias("copy")).unionByName(gone), "jaccard-known")
+
+    def placed(rows: DataFrame, *cols: str) -> DataFrame:
+        own = rows.join(_sent(known), "doc_id", "left").where("copy is null or not copy")
+        return own.select(*cols, F.coalesce("zone", "doc_id").alias("zone"), F.coalesce("d", F.lit(0.0)).alias("d"), F.col("zone").isNotNull().alias("zoned"))
+
+    met = meeting(placed(firsts, "tokens"))
     sifted = firsts.mapInArrow(_kept(spark.sparkContext.broadcast(_bit_table(met))), "doc_id long, n long, pos int, token long")
-    spots = sifted.join(_sent(known), "doc_id", "left").where("copy is null or not copy").select("doc_id", "n", "pos", "token", F.coalesce("zone", "doc_id").alias("zone"), F.coalesce("d", F.lit(0.0)).alias("d"))
-    spots = cut(spots.join(_sent(met), "token"), "jaccard-spots")
-    # regions that meet in a token: sizes and places of the token leave room for a link
+    spots = placed(sifted, "doc_id", "n", "pos", "token").withColumn("key", F.shiftrightunsigned("token", 64 - KEY_BITS)).join(_sent(met), "key")
+    spots = cut(spots.select("doc_id", "n", "pos", "token", "zone", "d"), "jaccard-spots")
+    drop(firsts, met)
+    # regions that meet in tokens: their sizes, the places of a token, and how many they share leave room for a link
     side = spots.groupBy("token", "zone").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.min("pos").alias("pos"))
     x, y = side.toDF("token", "a", "low1", "high1", "pos1"), side.toDF("token", "b", "low2", "high2", "pos2")
-    room = f"100 * least(high1, high2) >= {PERCENT} * greatest(low1, low2) and {100 + PERCENT} * least(high1 - pos1, high2 - pos2) >= {PERCENT} * (low1 + low2)"
-    shared = cut(x.join(y, "token").where(f"a < b and {room}").select("token", "a", "b"), "jaccard-shared")
-    first = distances(shared, d, size)
+    room = F.expr(f"{100 + PERCENT} * least(high1 - pos1, high2 - pos2) >= {PERCENT} * (low1 + low2)")
+    shared = x.join(y, "token").where(f"a < b and 100 * least(high1, high2) >= {PERCENT} * greatest(low1, low2)")
+    shared = cut(shared.select("token", "a", "b", "low1", "high1", "low2", "high2", room.alias("room")), "jaccard-shared")
+    # of a link's common shingles, those behind the first ones of the point whose first ones end first are n - first at most
+    low, high = [F.min(f"low{i}") for i in (1, 2)], [F.max(f"high{i}") for i in (1, 2)]
+    least = F.ceil(F.lit(PERCENT) * (low[0] + low[1]) / (100 + PERCENT)) - F.greatest(*[F.ceil(F.lit(PERCENT) * h / 100) for h in high]) + 1
+    pairs = shared.groupBy("a", "b").agg(F.count("*").alias("k"), F.max("room").alias("room"), least.alias("least")).where("room and k >= least").select("a", "b")
+    first = distances(pairs, d, size)
     links = links.unionByName(first.where("linked").select("a", "b"))
-    radius = zones.groupBy("zone").agg(F.max("d").alias("rad"))
+    radius = inside.groupBy("zone").agg(F.max("d").alias("rad"))
     wide = first.join(radius.toDF("a", "ra"), "a", "left").join(radius.toDF("b", "rb"), "b", "left").fillna(0.0, ["ra", "rb"]).where(f"ra + rb > 0 and d <= {R} + ra + rb + {EPS}")
     # points in the window at either region's rim that hold a shingle by which the two meet
-    meets = cut(shared.join(wide.select("a", "b", F.col("d").alias("apart"), "ra", "rb"), ["a", "b"]), "jaccard-meets")
+    meets = cut(shared.where("room").select("token", "a", "b").join(wide.select("a", "b", F.col("d").alias("apart"), "ra", "rb"), ["a", "b"]), "jaccard-meets")
     ends = meets.select("token", F.col("a").alias("zone"), F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(0).alias("side"), "apart", F.col("rb").alias("rf")).unionByName(meets.select("token", F.col("b").alias("zone"), F.col("a").alias("g1"), F.col("b").alias("g2"), F.lit(1).alias("side"), "apart", F.col("ra").alias("rf")))
     rim = spots.join(ends, ["token", "zone"]).where(f"d + {R} + rf + {EPS} >= apart").select("g1", "g2", "side", "doc_id")
     links = links.unionByName(local_links(rim, d, size))
     final = cut(components(links.unionByName(copies)), "jaccard-components")
+    drop(spots, shared, meets, first, known, inside, points)
     out = rows.select("doc_id", F.col("n").alias("n_shingles")).join(final.select(F.col("id").alias("doc_id"), F.col("component").alias("component_id")), "doc_id", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def _loose(inside: DataFrame) -> DataFrame:
+    """Members (g1, g2, side, doc_id) to compare within zones: loose points with one another, and with those linked with the pivot.
+
+    A link between a loose point x and a linked point y of one pivot p needs d(y, p) >= d(x, p) - R.
+    """
+    loose = inside.where("not linked")
+    least = loose.groupBy("zone").agg(F.min("d").alias("least"), F.count("*").alias("k"))
+    rim = inside.where("linked and doc_id <> zone").join(least, "zone").where(F.col("d") + R + EPS >= F.col("least")).select(F.col("zone").alias("g1"), F.lit(None).cast("long").alias("g2"), F.lit(1).alias("side"), "doc_id")
+    facing = loose.join(rim.select(F.col("g1").alias("zone")).distinct(), "zone", "left_semi").select(F.col("zone").alias("g1"), F.lit(None).cast("long").alias("g2"), F.lit(0).alias("side"), "doc_id")
+    among = loose.join(least.where("k > 1"), "zone").select(F.col("zone").alias("g1"), F.col("zone").alias("g2"), F.lit(0).alias("side"), "doc_id")
+    return among.unionByName(facing.unionByName(rim).withColumn("g2", -1 - F.col("g1")))
+
+
 def keep_one(docs: DataFrame) -> DataFrame:
     """docs without the near-duplicates of a document with a smaller doc_id; of rows that repeat a doc_id, all or none stay."""
     stay = join(docs).select("doc_id", "component_id").distinct()

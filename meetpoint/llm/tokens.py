@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from meetpoint.llm.common import cut, scratch, shuffles_freed, table, text_bytes
+from meetpoint.llm.common import cut, scratch, frugal, table, text_bytes
 
 END_ID = 0
 #: The characters of the Unicode property White_Space, which the vocabulary's word pattern goes by.
@@ -200,7 +200,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str | None = None, codin
     dealt = dealt.sortWithinPartitions("doc_id", F.xxhash64("text"), "text").select(F.spark_partition_id().alias("part"), "doc_id", "text")
     rows = dealt.mapInArrow(_encode_batches(tokenizer or default_tokenizer()), TOKENS)
     options = {"parquet.block.size": row_group_bytes, "parquet.page.size": page_bytes, "parquet.page.row.count.limit": 2000, "parquet.writer.version": "PARQUET_2_0", "parquet.enable.dictionary": str(coding == "dictionary").lower(), "parquet.dictionary.page.size": 1 << 20, "compression": "zstd" if coding == "delta" else "snappy"}
-    with shuffles_freed(spark):
+    with frugal(spark):
         rows.write.options(**options).parquet(path)
     return spark.read.schema(TOKENS).parquet(path)
 

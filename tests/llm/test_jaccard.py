@@ -69,6 +69,37 @@ def test_graded_copies(spark, seed):
     same(spark, [(int(i), t) for i, t in texts])
 
 
+def test_regions_divide(spark, monkeypatch):
+    """A region with many loose points: tight clusters far from one another and from their pivot, with chains between them."""
+    monkeypatch.setattr(jaccard, "BLOCK", 6)
+    monkeypatch.setattr(jaccard, "PACKED", 500)
+    monkeypatch.setattr(jaccard, "BUCKET", 50)
+    monkeypatch.setattr(jaccard, "BROADCAST_ROWS", 3)
+    rng = np.random.default_rng(7)
+    word = lambda: "w" + str(rng.integers(0, 30_000))
+    base, texts = [word() for _ in range(120)], []
+    for _ in range(6):
+        head = list(base)
+        for at in rng.choice(120, 7, replace=False):
+            head[at] = word()
+        for k in range(9):
+            t = list(head)
+            for at in rng.choice(120, k % 4, replace=False):
+                t[at] = word()
+            texts.append((len(texts) * 7 % 997, " ".join(t)))
+    texts += [(5000 + k, " ".join(base[k:] + [word()])) for k in range(12)]
+    same(spark, texts)
+
+
+def test_several_texts_of_an_id(spark):
+    """A doc_id has the links of all its texts; repeated rows and rows without an id too."""
+    a, b, c = ([f"{p}{i}" for i in range(40)] for p in "abc")
+    near = lambda w, k: " ".join([*w[:-k], *[f"z{k}{i}" for i in range(k)]])
+    rows = [(9, " ".join(a)), (9, " ".join(b)), (4, near(a, 1)), (7, near(a, 2)), (6, near(b, 1)), (3, " ".join(c)), (3, " ".join(c)), (None, " ".join(a)), (8, near(c, 3)), (12, near(b, 2))]
+    got = {(r.doc_id, r.component_id) for r in jaccard.join(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {(9, 4), (4, 4), (7, 4), (6, 4), (12, 4), (3, 3), (8, 3), (None, None)}
+
+
 def test_whole_table(spark, sf):
     same(spark, [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()])
 
