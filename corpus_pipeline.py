@@ -40,9 +40,7 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """ids of each document, and whether they decode to its text."""
     keep = [c for c in docs.columns if c != "text"]
-    rows = pieces.encode(docs.withColumn("__sha", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256)), [*keep, "__sha"])
-    back = pieces.decode(rows, [*keep, "__sha", "ids"])
-    return back.select(*keep, "ids", F.size("ids").cast("long").alias("n_tokens"), (F.sha2(F.col("text").cast("binary"), 256) == F.col("__sha")).alias("exact"))
+    return pieces.encode_and_check(docs, keep).select(*keep, "ids", "n_tokens", "exact")
 
 
 STAGES = [
