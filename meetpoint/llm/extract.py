@@ -13,7 +13,8 @@ table gives an empty one; other columns are ignored.
 from __future__ import annotations
 
 import re
-from collections import Counter
+from collections import Counter, defaultdict
+from functools import lru_cache
 from html import unescape
 
 import pyarrow as pa
@@ -22,8 +23,10 @@ from pyspark.sql import functions as F
 
 from meetpoint.llm.common import cut, table
 
-TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*+>?|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)(?:>|\Z)""", re.S)
-ATTR = re.compile(r"""([a-zA-Z-]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
+#: Quotes count right after an equals sign only; elsewhere they are letters of an attribute.
+ATTRS = r"""(?:[^>=]++|=\s*+(?:"[^"]*+"|'[^']*+'|[^\s>"'][^\s>]*+)?+)*+"""
+TOKEN = re.compile(rf"""<!--.*?(?:-->|\Z)|<[!?][^>]*+>?|<(/?)([a-zA-Z][^\s/>]*+)({ATTRS})>|<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)(?:>|\Z)""", re.S)
+ATTR = re.compile(r"""([^\s"'<>/=]+)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+)))?""")
 #: Element kinds of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title xmp iframe noembed noframes".split())
@@ -34,10 +37,17 @@ ENDED_BY = {
     "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "option": frozenset(["option", "optgroup"]),
     "td": frozenset(["td", "th", "tr", "tbody", "tfoot"]), "th": frozenset(["td", "th", "tr", "tbody", "tfoot"]), "tr": frozenset(["tr", "tbody", "tfoot"]), "head": frozenset(["body"]),
 }
+STOPS = BLOCK | {"head"}
 CONTAINERS = frozenset("article main section div td body center blockquote details figure".split())
 #: Never part of the text.
 DROPPED = frozenset("script style noscript template nav header footer aside form button input select textarea option iframe object embed svg canvas audio video map menu dialog head title label fieldset noembed noframes xmp".split())
-NEGATIVE = re.compile(r"(?:^|[-_ ])(?:ads?|advert\w*|adsense|adbox|adslot|banner|sponsor\w*|promo\w*|nav|navbar|navigation|menus?|menubar|breadcrumbs?|header|masthead|topbar|footer|foot|bottombar|sidebar|side|aside|rail|widgets?|cookies?|consent|gdpr|notices?|alert|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|search|share|sharing|social|related|recommend\w*|comments?|commentlist|respond|replies|disqus|discussion|form|pagination|pager|tags|toolbar|skip|copyright|legal|disclaimer)(?:$|[-_ 0-9])")
+#: Words of class names that stand for what is not article, and words that may stand beside them.
+NEGATIVE = frozenset("ad ads advert adverts advertisement advertising adsense adbox adslot banner sponsor sponsored sponsors promo promos promoted promotion nav navbar navigation menu menus menubar breadcrumb breadcrumbs header masthead topbar footer foot bottombar sidebar aside rail widget widgets cookie cookies consent gdpr notice notices alert popup modal overlay newsletter subscribe subscription signup login search share sharing social related recommended recommendation recommendations comment comments commentlist respond reply replies disqus discussion form pagination pager tags toolbar skip copyright legal disclaimer hidden".split())
+NEUTRAL = frozenset("a all area article author bar bars block blog body bottom box btn button buttons c center col column comment container content cta div entry footer global group holder icon icons inner item items js l layout left line link links list main mid middle mobile module nav new news outer page panel part post primary right row s sec secondary section side site slot small sticky sub tertiary the to top unit user view w web wide wrap wrapper".split())
+#: Elements that hold others: a name made of the words above drops them. A paragraph or a stretch of text goes only if
+#: one of its classes is a single negative word, a heading never.
+HOLDERS = frozenset("div section ul ol dl table tbody tr td center details figure nav form fieldset".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 POSITIVE = re.compile(r"(?:^|[-_ ])(?:article|content|main|post|entry|story|text|body|page|blog)(?:$|[-_ 0-9])")
 ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 #: Names of what holds a whole text; the best container rises to one that encloses it.
@@ -50,83 +60,123 @@ BROADCAST_HOSTS = 50_000
 SALTS = 64
 
 
+@lru_cache(50_000)
+def _negative(name: str, holder: bool) -> bool:
+    if not holder:
+        return name in NEGATIVE
+    words = [w for w in re.split(r"[-_\d]+", name) if w]
+    return any(w in NEGATIVE for w in words) and all(w in NEGATIVE or w in NEUTRAL for w in words)
+
+
 class Page:
     """A flat tree: for each node its tag, names, parent and whether it is dropped; texts as (node, string) in page order."""
 
     def __init__(self, html: str):
         self.tag, self.name, self.up, self.off = ["#"], [""], [-1], [False]
         self.texts: list[tuple[int, str]] = []
-        stack, at, n = [0], 0, len(html)
+        # the open nodes; of them, the places of those of each tag, and of those that end or stop others
+        self.stack, self.open, self.blocks, at, n = [0], defaultdict(list), [], 0, len(html)
         while at < n:
             m = TOKEN.search(html, at)
             if m is None:
-                self.texts.append((stack[-1], html[at:]))
+                self.texts.append((self.stack[-1], html[at:]))
                 break
             if m.start() > at:
-                self.texts.append((stack[-1], html[at : m.start()]))
+                self.texts.append((self.stack[-1], html[at : m.start()]))
             at = m.end()
             end, tag, attrs = (m[1], m[2], m[3]) if m[2] else (m[4], m[5], m[6])
             if not tag:
                 continue
             tag = tag.lower()
             if end:
-                self._close(stack, tag)
+                self._end(tag)
             else:
-                node = self._open(stack, tag, attrs)
+                node = self._start(tag, attrs)
                 if tag in RAW and not attrs.endswith("/"):
                     shut = re.compile(f"</{tag}(?=[\\s/>])", re.I).search(html, at)
                     to = shut.start() if shut else n
                     self.texts.append((node, html[at:to]))
                     at = to
 
-    def _open(self, stack: list[int], tag: str, attrs: str) -> int:
+    def _pop(self, to: int) -> None:
+        while len(self.stack) > to:
+            tag = self.tag[self.stack.pop()]
+            self.open[tag].pop()
+            if tag in STOPS:
+                self.blocks.pop()
+
+    def _start(self, tag: str, attrs: str) -> int:
         if tag in BLOCK:
-            for k in range(len(stack) - 1, 0, -1):
-                own = self.tag[stack[k]]
+            for k in reversed(self.blocks):
+                own = self.tag[self.stack[k]]
                 if tag in ENDED_BY.get(own, ()):
-                    del stack[k:]
+                    self._pop(k)
                     break
                 if own in BLOCK and own not in ("p", "li", "dt", "dd", "td", "th", "tr") or own in ("ul", "ol", "dl", "table"):
                     break
         name, off = "", tag in DROPPED
         if attrs and attrs != "/":
-            got = {k.lower(): a or b or c for k, a, b, c in ATTR.findall(attrs)}
+            got: dict[str, str] = {}
+            for k, a, b, c in ATTR.findall(attrs):
+                got.setdefault(k.lower(), a or b or c)
             name = got.get("class", "").lower()
-            both = f"{name} {got['id'].lower()}" if "id" in got else name
             if tag not in ("html", "body", "article", "main"):
-                off = off or bool(both and NEGATIVE.search(both)) or "hidden" in got or got.get("aria-hidden") == "true" or got.get("role", "").lower() in ROLES or "display:none" in got.get("style", "").replace(" ", "").lower()
+                holder = tag in HOLDERS
+                off = off or tag not in HEADINGS and any(_negative(x, holder) for x in [*name.split(), *got.get("id", "").lower().split()])
+                off = off or "hidden" in got or got.get("aria-hidden") == "true" or got.get("role", "").lower() in ROLES or "display:none" in got.get("style", "").replace(" ", "").lower()
         node = len(self.tag)
         self.tag.append(tag)
         self.name.append(name)
-        self.up.append(stack[-1])
-        self.off.append(off or self.off[stack[-1]])
+        self.up.append(self.stack[-1])
+        self.off.append(off or self.off[self.stack[-1]])
         if tag in BLOCK:
             self.texts.append((node, " "))
-        if tag not in VOID and not (attrs or "").endswith("/"):
-            stack.append(node)
-        elif tag not in VOID and tag in BLOCK:
-            stack.append(node)  # a slash means nothing in HTML
+        if tag not in VOID and (tag in BLOCK or not (attrs or "").endswith("/")):  # on a block a slash means nothing
+            self.open[tag].append(len(self.stack))
+            if tag in STOPS:
+                self.blocks.append(len(self.stack))
+            self.stack.append(node)
         return node
 
-    def _close(self, stack: list[int], tag: str) -> None:
-        for k in range(len(stack) - 1, 0, -1):
-            own = self.tag[stack[k]]
-            if own == tag:
-                if tag in BLOCK:
-                    self.texts.append((self.up[stack[k]], " "))
-                del stack[k:]
-                return
-            if own in BLOCK and tag not in BLOCK:
-                return
+    def _end(self, tag: str) -> None:
+        if not self.open[tag]:
+            return
+        k = self.open[tag][-1]
+        if tag not in BLOCK and any(self.tag[self.stack[i]] in BLOCK for i in self.blocks[-1:] if i > k):
+            return
+        if tag in BLOCK:
+            self.texts.append((self.up[self.stack[k]], " "))
+        self._pop(k)
+
+    def label(self, node: int) -> str:
+        """Tag and lasting classes: numbers are one, classes that look made up are none."""
+        names = sorted({re.sub(r"\d+", "#", c) for c in self.name[node].split() if not re.search(r"\d.*[a-z].*\d|[a-z]\d[a-z]\d|[0-9a-f]{8}", c)})
+        return ".".join([self.tag[node], *names])
 
     def path(self, node: int) -> str:
-        """Tags with their lasting classes from the root: numbers are one, classes that look made up are none."""
+        """Labels from the root."""
         out = []
         while node > 0:
-            names = sorted({re.sub(r"\d+", "#", c) for c in self.name[node].split() if not re.search(r"\d.*[a-z].*\d|[a-z]\d[a-z]\d|[0-9a-f]{8}", c)})
-            out.append(".".join([self.tag[node], *names]))
+            out.append(self.label(node))
             node = self.up[node]
-        return ">".join(reversed(out))
+        return " > ".join(reversed(out))
+
+    def at_paths(self, paths: list[str]) -> dict[str, set[int]]:
+        """The nodes at each of the paths, that aren't dropped: a walk of the tree along the paths' common beginnings."""
+        steps: dict[tuple[int, str], int] = {}
+        ends: dict[int, str] = {}
+        for p in paths:
+            state = 0
+            for x in p.split(" > "):
+                state = steps.setdefault((state, x), len(steps) + 1)
+            ends[state] = p
+        state_of, found = {0: 0}, defaultdict(set)
+        for i in range(1, len(self.tag)):
+            if self.up[i] in state_of and not self.off[i] and (state := steps.get((state_of[self.up[i]], self.label(i)))):
+                state_of[i] = state
+                if state in ends:
+                    found[ends[state]].add(i)
+        return found
 
     def best(self) -> int:
         """The container with the highest score, or what encloses it as one text; 0, the whole page, if none has text."""
@@ -142,48 +192,42 @@ class Page:
                 size[block[node]] += n
                 if anchor[node]:
                     links[block[node]] += n
-        score, whole, linked = Counter(), Counter(), Counter()
+        holder = [0] * len(self.tag)  # the container at or above a node
+        whole, linked, articles = ([0] * len(self.tag) for _ in range(3))
+        for i in range(1, len(self.tag)):
+            holder[i] = i if self.tag[i] in CONTAINERS else holder[self.up[i]]
+            whole[i], linked[i], articles[i] = size[i], links[i], int(self.tag[i] == "article" and not self.off[i])
+        for i in range(len(self.tag) - 1, 0, -1):  # parents come before children
+            for of in (whole, linked, articles):
+                of[self.up[i]] += of[i]
+        score: Counter = Counter()
         for b, n in size.items():
-            node, share = b if self.tag[b] in CONTAINERS else self.up[b], 1.0
+            node, share = holder[b], 1.0
             points = 1 + min(n / 100, 3) if n >= 25 else n / 25
-            while node > 0:
-                if self.tag[node] in CONTAINERS:
-                    score[node] += points * share
-                    share *= 0.5
-                whole[node] += n
-                linked[node] += links[b]
-                node = self.up[node]
+            while node > 0 and share > 1e-9:
+                score[node] += points * share
+                share *= 0.5
+                node = holder[self.up[node]]
         for node in score:
             score[node] += {"article": 8, "main": 6, "body": -3}.get(self.tag[node], 0) + (2.5 if self.name[node] and POSITIVE.search(self.name[node]) else 0)
             score[node] *= 1 - linked[node] / max(1, whole[node])
-        return self._risen(max(score, key=lambda k: (score[k], -k), default=0), whole, linked)
+        return self._risen(max(score, key=lambda k: (score[k], -k), default=0), whole, linked, articles)
 
-    def _risen(self, top: int, whole: Counter, linked: Counter) -> int:
+    def _risen(self, top: int, whole: list[int], linked: list[int], articles: list[int]) -> int:
         """The outermost article, main or content container about top, as long as what each adds is text of its own, not links or other articles."""
-        k, own = self.up[top], self.tag[top] == "article"
+        k, own, between = self.up[top], self.tag[top] == "article", 0
         while k > 0:
-            if self.tag[k] in ("article", "main") or not own and self.tag[k] in CONTAINERS and self.tag[k] != "body" and CONTENT.search(self.name[k]):
+            article = self.tag[k] == "article"
+            if article or self.tag[k] == "main" or not own and self.tag[k] in CONTAINERS and self.tag[k] != "body" and CONTENT.search(self.name[k]):
                 if whole[k] > whole[top]:
-                    if linked[k] - linked[top] >= LINKED * (whole[k] - whole[top]) or own and self._other_articles(k, top):
+                    if linked[k] - linked[top] >= LINKED * (whole[k] - whole[top]) or own and articles[k] - article - articles[top] - between > 0:
                         break
-                    top = k
+                    top, between, article = k, 0, False
                 own = own or self.tag[k] == "article"
+            between += article
             k = self.up[k]
         return top
 
-    def _other_articles(self, within: int, top: int) -> bool:
-        inside, seen = {within}, False
-        for i in range(within + 1, len(self.tag)):
-            if i != top and self.up[i] in inside:  # parents come before children
-                inside.add(i)
-                seen = seen or self.tag[i] == "article" and not self.off[i] and not self._above(i, top)
-        return seen
-
-    def _above(self, node: int, low: int) -> bool:
-        while low > node:
-            low = self.up[low]
-        return low == node
-
     def text(self, nodes: set[int]) -> str:
         """The blocks under nodes (0: all), in page order."""
         inside = [False] * len(self.tag)
@@ -212,11 +256,7 @@ def _texts(batches):
             p = Page(html.as_py())
             nodes: set[int] = set()
             if paths:
-                own: dict[str, set[int]] = {}
-                tags = {w.rsplit(">", 1)[-1].split(".")[0] for w in paths}
-                for i in range(1, len(p.tag)):
-                    if p.tag[i] in tags and not p.off[i]:
-                        own.setdefault(p.path(i), set()).add(i)
+                own = p.at_paths(paths)
                 nodes = next((own[w] for w in paths if w in own), set())
             text = p.text(nodes) if nodes else ""
             out.append(text or p.text({p.best()}))

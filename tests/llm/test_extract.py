@@ -1,7 +1,10 @@
 """Main text of small pages, and of the whole table against what its template holds."""
 
+import random
 import re
+import time
 from html import unescape
+from html.parser import HTMLParser
 
 from meetpoint.llm import extract
 
@@ -58,3 +61,62 @@ def test_nested_sections(spark):
                 want[i] = " ".join(f"The title The lead, of a few words. {' '.join(paras)} And more.".split())
     got = {r.page_id: r.text for r in extract.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert got == want
+
+
+def test_odd_quotes():
+    """Quotes that no equals sign precedes are letters, also where the next one is far off."""
+    long = "Hello there, this is a paragraph of the article, with commas, and with words enough."
+    for tag in ("<p class=o'brien>", '<p class=5" id=x>', "<p 'x>", '<p "a" b>', "<p title='a > b' class=c>", '<p title = "it\'s > so">', "<p class=\"a'b\">", "<p x=a=\"b>"):
+        for close in ("it's fine", 'say "yes"', "plain"):
+            p = extract.Page(f"<html><body><article>{tag}{long}</p><p>{close}</p></article></body></html>")
+            assert p.text({p.best()}) == f"{long} {close}", (tag, close)
+
+
+def test_names_within_articles():
+    """Headings never go by their names, paragraphs only by a class that is one such word, holders by names made of such words."""
+    kept = ["<h2 class='section-header'>K</h2>", "<p class='related-work'>K</p>", "<p class='share-price'>K</p>", "<div class='related-work'><p>K</p></div>", "<div class='search-engine-history'>K</div>", "<h3 class=header>K</h3>", "<div class='legal-theory'>K</div>", "<span class='tagsoup'>K</span>"]
+    lost = ["<div class='cookie-notice'>L</div>", "<div class='site-header'>L</div>", "<p class=ad>L</p>", "<div class='ad-slot-2'>L</div>", "<ul class='social_share'><li>L</ul>", "<div id=comments>L</div>", "<div class='post-comments x'>L</div>", "<section class='related-articles related'>L</section>", "<div hidden>L</div>"]
+    text = "A paragraph of the article, with commas, and words enough to be it. " * 3
+    p = extract.Page(f"<html><body><article><p>{text}</p>{''.join(kept)}{''.join(lost)}</article></body></html>")
+    assert p.text({p.best()}) == " ".join([text.strip(), *"K" * len(kept)])
+
+
+def test_time_is_linear():
+    """Unmatched end tags, deep nesting and line breaks within open inline tags, 100,000 of each."""
+    n, began = 100_000, time.time()
+    for html in ("<div>" * n + "</b>" * n, "<b><div>" + "<i>" * n + "</b>" * n, "<div>x" * n, "<i>" * n + "<br>y" * n, "<article>z" * n, "<span>" * n + "<p>a</p>" * 9, "<li>" * n, "<p class=o'brien " * n):
+        p = extract.Page(html)
+        p.text({p.best()})
+        p.at_paths([p.path(min(3, len(p.tag) - 1)) or "x"])
+    assert time.time() - began < 60
+
+
+def test_against_a_parser():
+    """On well-formed random trees nothing is lost and nothing dropped comes through, as a parser of its own has it."""
+    rng = random.Random(3)
+
+    def made(depth):
+        tag = rng.choice(["div", "section", "p", "ul", "b", "i", "span", "nav", "aside", "h2", "blockquote"]) if depth else "article"
+        inner = "".join(made(depth + 1) if depth < 5 and rng.random() < 0.5 and tag not in ("p", "h2", "b", "i", "span") else f" w{rng.randint(0, 999)} " for _ in range(rng.randint(1, 5)))
+        quote = rng.choice(["", " class='a b'", ' title="x > y"', " data-x=o'brien", " class=story"])
+        return f"<{tag}{quote}>{inner}</{tag}>"
+
+    class Plain(HTMLParser):
+        def __init__(self):
+            super().__init__()
+            self.off, self.out = 0, []
+
+        def handle_starttag(self, tag, attrs):
+            self.off += tag in ("nav", "aside")
+
+        def handle_endtag(self, tag):
+            self.off -= tag in ("nav", "aside")
+
+        def handle_data(self, data):
+            self.out += [] if self.off else [data]
+
+    for _ in range(300):
+        html = f"<html><body>{made(0)}</body></html>"
+        plain = Plain()
+        plain.feed(html)
+        assert extract.Page(html).text({0}) == " ".join("".join(plain.out).split()), html
