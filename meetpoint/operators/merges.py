@@ -135,16 +135,19 @@ def _leaf_kernel(d: int, state, bar: float, running: bool, order: str):
                     rest[alive] -= rest_by[alive, s]
                 out_id += ids[at[alive]].tolist()
                 out_t += acc[alive].tolist()
-            yield pa.RecordBatch.from_arrays([pa.array(out_id, pa.int64()), pa.array(out_t, pa.float64()), pa.array([n_dist] + [0] * (len(out_id) - 1) if out_id else [], pa.int64())], ["point_id", "total", "n_dist"])
+            # the count comes on a row of its own, also where no point is left
+            yield pa.RecordBatch.from_arrays([pa.array([*out_id, None], pa.int64()), pa.array([*out_t, None], pa.float64()), pa.array([0] * len(out_id) + [n_dist], pa.int64())], ["point_id", "total", "n_dist"])
 
     return run
 
 
-def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[str, ...] = ("block", "running"), block_order: str = "far_first", leaf: str = "auto", first: int = 1) -> GroupResult:
+def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[str, ...] = ("block", "running"), block_order: str = "far_first", leaf: str = "auto", first: int = 4, seed: bool = True) -> GroupResult:
     """Cells by the block bound, in waves; within a leaf, blocks one at a time under the running bound.
 
     leaf: 'kernel' holds all blocks in each task, 'steps' scans the query points block by block and keeps the points
-    alive between, 'auto' decides by the number of query points.
+    alive between, 'auto' decides by the number of query points.  seed: the pages of least bound in the first cell are
+    totalled before anything else, so that no wave runs without a bar.  Within a wave's cells pages are pruned by the
+    block bound too, and points are dealt evenly to tasks.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
     q = query_frame(blocks.select(F.col("block_id").alias("group_id"), *axes(d)), d)
@@ -156,7 +159,8 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
     n_q = int(sizes.sum())
     mode = leaf if leaf != "auto" else ("kernel" if n_q <= KERNEL_POINTS else "steps")
     each = F.col("n") * box_box_min((cols(d, "lo"), cols(d, "hi")), (cols(d, "mlo"), cols(d, "mhi")))
-    front = layout.cells.withColumnRenamed("n", "n_node").crossJoin(F.broadcast(summaries)).groupBy("node_id").agg(F.sum(each).alias("lb"))
+    bounded = lambda rows, key: rows.drop("n").crossJoin(F.broadcast(summaries)).groupBy(key).agg(F.sum(each).alias("lb"))
+    front = bounded(layout.cells, "node_id")
     front = front.withColumn("g", F.lit(0)).withColumn("r", F.row_number().over(Window.partitionBy("g").orderBy("lb", "node_id"))).persist()
     state = None
     if mode == "kernel":
@@ -167,6 +171,13 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
                 own[v].append(x[g == v])
         state = spark.sparkContext.broadcast((sizes, blo, bhi, [np.concatenate(own[r.group_id]) for r in sums]))
     best, at, size = Best(k), 0, first
+    head = front.orderBy("lb", "node_id").first() if seed else None
+    if head is not None:
+        near = bounded(layout.pages.where(F.col("node_id") == head.node_id), "page_id").orderBy("lb", "page_id").limit(-(-4 * k // layout.page_points)).select("page_id")
+        points = layout.leaf.where(F.col("node_id") == head.node_id).join(F.broadcast(near), "page_id", "left_semi")
+        for r in top_k(complete(points, blocks, d).select(F.lit(0).cast("long").alias("group_id"), "point_id", "total"), k).collect():
+            best.add(0, r.point_id, r.td)
+        best.trim()
     while True:
         bar = float(reach(best.bar(0)))
         wave = front.where((F.col("lb") <= bar) & (F.col("r") > at))
@@ -176,11 +187,15 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
         if not left[1]:
             size = left[0] - at
             continue
-        points = layout.leaf.join(F.broadcast(wave.where(F.col("r") <= at + size).select("node_id")), "node_id", "left_semi")
+        taken = F.broadcast(wave.where(F.col("r") <= at + size).select("node_id"))
+        pages = bounded(layout.pages.join(taken, "node_id", "left_semi"), "page_id").where(F.col("lb") <= bar).select("page_id").persist()
+        points = layout.leaf.join(taken, "node_id", "left_semi").join(sent(pages), "page_id", "left_semi")
+        cost.pages_read += pages.count()
         if mode == "kernel":
-            rows = points.select("node_id", "point_id", *axes(d)).mapInArrow(_leaf_kernel(d, state, bar, "running" in bounds, block_order), "point_id long, total double, n_dist long").persist()
-            found = rows.select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
-            tally = rows.agg(F.count("*"), F.sum("n_dist")).first()
+            dealt = points.select(F.col("page_id").alias("node_id"), "point_id", *axes(d)).repartition(2 * spark.sparkContext.defaultParallelism, "node_id")
+            rows = dealt.mapInArrow(_leaf_kernel(d, state, bar, "running" in bounds, block_order), "point_id long, total double, n_dist long").persist()
+            found = rows.where("point_id is not null").select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
+            tally = rows.agg(F.count("point_id"), F.sum("n_dist")).first()
             cost.points_evaluated += tally[0]
             cost.distances += tally[1] or 0
         else:
@@ -189,6 +204,7 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
         for r in top_k(found, k).collect():
             best.add(0, r.point_id, r.td)
         best.trim()
+        pages.unpersist()
         cost.waves, cost.cells_read = cost.waves + 1, cost.cells_read + int(left[1])
         at, size = at + size, size * 2
     front.unpersist()
