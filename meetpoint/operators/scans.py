@@ -11,12 +11,13 @@ import time
 
 import numpy as np
 import pyarrow as pa
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from meetpoint.functions.bounds import lb_box, lb_centre, np_lb_tangent, reach
 from meetpoint.functions.geometry import axes, box_box_min, cols, np_norm, point_box_min, point_dist
-from meetpoint.operators.exhaustive import AGG, query_frame, sent, top_k
+from meetpoint.operators.exhaustive import AGG, complete, query_frame, sent, top_k
 from meetpoint.operators.result import Best, CostReport, GroupResult
 from meetpoint.plans.layout import Layout
 
@@ -162,6 +163,13 @@ def _group_totals(d: int, state, metric: str, objective: str):
     return run
 
 
+def _count(seen: Observation) -> int:
+    try:
+        return int(seen.get["points"])
+    except (Py4JJavaError, KeyError, TypeError):  # the plan of an input found empty at run time has no metric left
+        return 0
+
+
 def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, keep_point, k: int, cost: CostReport, metric: str = "l2", objective: str = "sum", where: Column | None = None, exclude: DataFrame | None = None, max_total: float | None = None, first: int = 1, ties: str = "id") -> GroupResult:
     """keep_point(bar): a filter on points with their group's columns, which may drop what is out of reach of bar."""
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
@@ -208,7 +216,7 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
             best.trim()
         cost.waves += 1
         cost.cells_read += int(left[2])
-        cost.points_evaluated += int(seen.get["points"])
+        cost.points_evaluated += _count(seen)
         at, size = at + size, size * 2
     front.unpersist()
     per = groups.agg(F.avg("rows")).first()[0] or 0
@@ -238,6 +246,41 @@ def centre_scan(layout: Layout, queries: DataFrame, k: int = 1, centre="gradient
     return drive(layout, q, groups, frontier(layout, groups, q, ("centre",), metric, "sum"), keep, k, CostReport("centre_scan"), metric, **more)
 
 
+def centre_scan_big(layout: Layout, queries: DataFrame, k: int = 1, per_wave: int = 1024) -> GroupResult:
+    """centre_scan() of one group whose query points are never held in one task or on the driver. queries: (c0..).
+
+    Points come in order of their distance to the centre, which is the order of their bound, per_wave at a time and
+    twice as many each time; each wave's points are totalled in one scan of the query points.
+    """
+    spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
+    q = query_frame(queries, d)
+    n = q.agg(F.sum("w")).first()[0] or 0.0
+    best, cost = Best(k), CostReport("centre_scan_big", cells_total=layout.cells.count())
+    if n:
+        at, total = centre_of_big(q, d)
+        here = [F.lit(v) for v in at]
+        away = point_dist(cols(d), here)
+        bound = lambda dist: lb_centre(dist, F.lit(float(n)), F.lit(float(total)))
+        points = layout.leaf.select("node_id", "point_id", *axes(d), away.alias("away"))
+        near = layout.cells.select("node_id", bound(point_box_min(here, cols(d, "lo"), cols(d, "hi"))).alias("lb"))
+        done = -1.0
+        while True:
+            bar = float(reach(best.bar(0)))
+            left = points.join(F.broadcast(near.where(F.col("lb") <= bar).select("node_id")), "node_id", "left_semi").where((F.col("away") > done) & (bound(F.col("away")) <= bar))
+            # the distance that the next per_wave points are within: ties come along
+            edge = left.select("away").orderBy("away").limit(per_wave).agg(F.max("away"), F.count("*")).first()
+            if not edge[1]:
+                break
+            wave = left.where(F.col("away") <= edge[0])
+            got = complete(wave, queries, d).select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
+            for r in top_k(got, k).collect():
+                best.add(0, r.point_id, r.td)
+            best.trim()
+            cost.waves, cost.points_evaluated, done, per_wave = cost.waves + 1, cost.points_evaluated + int(edge[1]), float(edge[0]), per_wave * 2
+    cost.distances, cost.seconds = int(cost.points_evaluated * n), time.time() - began
+    return GroupResult(best.frame(spark), cost)
+
+
 def knn(layout: Layout, points: DataFrame, k: int, metric: str = "l2", **more) -> GroupResult:
     """k nearest points of each query point: groups of one. points: (group_id, c0..)."""
     out = box_scan(layout, points, k, ("box",), metric, **more)
@@ -250,4 +293,4 @@ def radius_of(bars: list[float], totals: list[float], n: list[float]) -> list[fl
     return [(b + t) / m for b, t, m in zip(bars, totals, n, strict=True)]
 
 
-__all__ = ["box_scan", "centre_of_big", "centre_scan", "centres", "describe", "drive", "frontier", "knn", "np_centre", "radius_of"]
+__all__ = ["box_scan", "centre_of_big", "centre_scan", "centre_scan_big", "centres", "describe", "drive", "frontier", "knn", "np_centre", "radius_of"]

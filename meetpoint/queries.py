@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -10,7 +12,7 @@ from meetpoint.functions import bounds as B
 from meetpoint.functions.geometry import axes, box_box_min, cols, point_box_min, point_dist
 from meetpoint.operators import exhaustive as X
 from meetpoint.operators import merges, pairs, scans
-from meetpoint.operators.assign import assign_nearest, cluster_cost
+from meetpoint.operators.assign import assign_capacity, assign_nearest, cluster_cost
 from meetpoint.operators.vectors import vector_scan
 from meetpoint.plans.layout import make_blocks, tree_blocks
 from meetpoint.plans.planner import group_nearest
@@ -96,10 +98,10 @@ m as (select group_id, {"c0 < 5e3 as half," if kind == "block" else ""} count(*)
 
 def vec_group_topk(spark, sf):
     e = spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("c"))
-    return vector_scan(e.select(F.col("vec_id").alias("point_id"), "c"), e.where("label < 3").select(F.col("label").cast("long").alias("group_id"), "c"), 8).df
+    return vector_scan(e.select(F.col("vec_id").alias("point_id"), "c"), e.where("label is not null").select(F.col("label").cast("long").alias("group_id"), "c"), 8).df
 
 
-VEC_SQL = """with q as (select cast(label as bigint) as group_id, embedding::DOUBLE[] as e from embeddings where label < 3),
+VEC_SQL = """with q as (select cast(label as bigint) as group_id, embedding::DOUBLE[] as e from embeddings where label is not null),
 t as (select group_id, vec_id as point_id, round(sum(list_distance(p.embedding::DOUBLE[], q.e)), 4) as td from embeddings p, q group by 1, 2),
 r as (select group_id, cast(row_number() over (partition by group_id order by td, point_id) as int) as rk, point_id, td from t) select * from r where rk <= 8"""
 
@@ -141,19 +143,20 @@ def constrained(spark, sf):
 
 
 def self_excluded(spark, sf):
+    """Of each user's events as a group, the nearest events of others."""
     q = _q(spark, sf, W.user_groups("spark"))
     return scans.box_scan(W.layout_of(spark, sf, "events"), q, 4, exclude=q.select("group_id", F.col("q_id").alias("point_id"))).df
 
 
 def stream_windows(spark, sf):
-    """Groups of the stream's 6-hour windows of ten users, read as a stream once; answers from the written sink."""
+    """Groups of the stream's 5-day windows, read as a stream once; answers from the written sink."""
     from meetpoint.sources.points import shared_folder
     from meetpoint.streaming.groups import stream_group_nearest
 
     path = f"{sf}/events.parquet"
     schema = spark.read.parquet(path).schema
     folder, _, name = path.rpartition("/")
-    s = spark.readStream.schema(schema).option("pathGlobFilter", name).parquet(folder).where("user_id < 10")
+    s = spark.readStream.schema(schema).option("pathGlobFilter", name).parquet(folder)
     s = s.select(F.col("ts"), F.col("event_id"), (F.expr("timestampdiff(MICROSECOND, timestamp_ntz'2024-01-01 00:00:00', ts)") / 2592e9 * 1e4).alias("c0"), (F.col("value") / 600.0 * 1e4).alias("c1"))
     sink = shared_folder(spark, "stream-sink")
     q = stream_group_nearest(s, W.layout_of(spark, sf, "cust"), 2, sink, shared_folder(spark, "stream-state"), window="5 days", watermark="0 seconds")
@@ -163,8 +166,8 @@ def stream_windows(spark, sf):
     return spark.read.schema("group_id long, rk int, point_id long, td double").parquet(f"{sink}/*")
 
 
-def _w(method, points, vary, v):
-    at = {"n": 64, "area": 0.08, "k": 8} | {vary: v}
+def _w(method, points, vary, v, **more):
+    at = {"n": 64, "area": 0.08, "k": 8} | {vary: v} | more
     return _memory(method, points, (BOX, 10, at["n"], at["area"]), at["k"]), _memory_sql(points, (BOX, 10, at["n"], at["area"]), at["k"])
 
 
@@ -192,6 +195,43 @@ def layout_directory(spark, sf):
     return lay.cells.select("node_id", "n", *axes(2, "lo"), *axes(2, "hi"))
 
 
+def centre_scan_big(spark, sf):
+    """A query set too large for one task as one group: its centre by aggregates over it, cells and points by the centre bound."""
+    q = _q(spark, sf, W.placed_sql("lines", "spark", area=0.08)).select("q_id", "c0", "c1")
+    return scans.centre_scan_big(W.layout_of(spark, sf, "events"), q, 8).df
+
+
+def capacity(spark, sf):
+    """How many points facilities of 300 places take, how many facilities take more, and how many points are taken twice."""
+    got = assign_capacity(W.point_set(spark, sf, "parts").df, _q(spark, sf, SUPP1), 2, 300)
+    full = got.groupBy("facility_id").count().agg(F.count(F.when(F.col("count") > 300, 1)).alias("beyond"))
+    return got.agg(F.count("*").alias("assigned"), (F.count("*") - F.countDistinct("point_id")).alias("twice")).crossJoin(full)
+
+
+def vec_prefix(d, spark, sf):
+    """Vectors of d dimensions (the first ones), every label a group."""
+    e = spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "label", F.slice(F.col("embedding").cast("array<double>"), 1, d).alias("c"))
+    return vector_scan(e.select(F.col("vec_id").alias("point_id"), "c"), e.where("label is not null").select(F.col("label").cast("long").alias("group_id"), "c"), 8).df
+
+
+def _vec_prefix_sql(d):
+    return VEC_SQL.replace("p.embedding::DOUBLE[]", f"list_slice(p.embedding::DOUBLE[], 1, {d})").replace(" embedding::DOUBLE[]", f" list_slice(embedding::DOUBLE[], 1, {d})")
+
+
+#: What each figure varies: memory-resident query sets (100 boxes of the defaults n 64, area 0.08, k 8), and whole sets in blocks.
+FIGURES = {
+    "figure_n": ("memory", ("events", "n", [4, 16, 64, 256])), "figure_area": ("memory", ("events", "area", [0.02, 0.04, 0.08, 0.16, 0.32])), "figure_k": ("memory", ("events", "k", [1, 2, 8, 16, 32])),
+    "figure_disk_area_3": ("disk", ("w4", [0.02, 0.04, 0.08, 0.16, 0.32])), "figure_disk_area_20": ("disk", ("w5", [0.02, 0.04, 0.08, 0.16, 0.32])),
+    "figure_overlap_3": ("disk", ("w6", [0.0, 0.25, 0.5, 0.75, 1.0])), "figure_overlap_20": ("disk", ("w7", [0.0, 0.25, 0.5, 0.75, 1.0])), "figure_disk_k": ("disk", ("w8", [1, 8, 32])),
+}
+
+
+def figure(name, spark, sf):
+    """(method, value, na, na_buffered, distances, cpu, status): average costs as one process with a tree has them."""
+    kind, args = FIGURES[name]
+    return W.memory_workload(spark, sf, *args) if kind == "memory" else W.disk_figures(spark, sf, *args)
+
+
 def _registry() -> dict[str, tuple]:
     out: dict[str, tuple] = {
         "total_distance": (total_distance, W.oracle(W.points_sql("parts"), SUPP, 1).split("\nr as")[0].rstrip(",") + " select group_id, point_id, td from t"),
@@ -209,14 +249,14 @@ def _registry() -> dict[str, tuple]:
         "metric_linf": (_memory(scans.box_scan, k=4, metric="linf"), _memory_sql(k=4, metric="linf")),
         "max_total_filter": (_memory(scans.box_scan, k=8, max_total=120_000.0), _memory_sql(k=8, most=120_000.0)),
         "constrained_region": (constrained, _memory_sql(k=4, where="p.c0 between 2e3 and 6e3 and p.c1 > 3e3")),
-        "self_excluded": (self_excluded, W.oracle(W.points_sql("events"), W.user_groups(), 4, pair="p.point_id not in (select event_id from events e where e.user_id = q.group_id)")),
+        "self_excluded": (self_excluded, W.oracle(W.points_sql("events").replace("select ", "select user_id, ", 1), W.user_groups(), 4, pair="(p.user_id is null or p.user_id <> q.group_id)")),
         "ties_all": (_memory(scans.box_scan, "parts", k=3, ties="all"), _memory_sql("parts", k=3, ties="rank", order="td")),
         "assign_nearest": (lambda s, sf: assign_nearest(W.point_set(s, sf, "cust").df, _q(s, sf, SUPP1), 2).withColumn("dist", F.round("dist", 4)), f"{PAIRS}, r as (select point_id, q_id as facility_id, round(d, 4) as dist, row_number() over (partition by point_id order by d, q_id) as r from d) select point_id, facility_id, dist from r where r = 1"),
         "cluster_cost": (lambda s, sf: cluster_cost(W.point_set(s, sf, "cust").df, _q(s, sf, SUPP1), 2), f"{PAIRS}, r as (select q_id as facility_id, d, row_number() over (partition by point_id order by d, q_id) as r from d) select facility_id, count(*) as n, round(sum(d), 4) as cost, round(max(d), 4) as worst from r where r = 1 group by 1"),
         "mbr_by_group": (lambda s, sf: mbr(_q(s, sf, SUPP), 2, ["group_id"]), f"select group_id, count(*) as n, min(c0) as lo0, min(c1) as lo1, max(c0) as hi0, max(c1) as hi1 from ({SUPP}) s group by 1"),
         "auto_method": (_memory(group_nearest, "orders", k=8), _memory_sql("orders", k=8)),
         "query_index_blocks": (_disk(merges.block_box_scan, "events", "lines", 20, tree=True, place={"area": 0.08}), _disk_sql("events", "lines", place={"area": 0.08})),
-        "stream_windows": (stream_windows, W.oracle(W.points_sql("cust"), f"select group_id, c0, c1 from (select cast(epoch(time_bucket(INTERVAL '5 days', ts, TIMESTAMP '1970-01-01')) as bigint) as group_id, {W._micros('duckdb', 'ts')}/2592e9*1e4 as c0, value/600e0*1e4 as c1 from events where user_id < 10) e where group_id + 432000 <= (select epoch(max(ts)) from events where user_id < 10)", 2)),
+        "stream_windows": (stream_windows, W.oracle(W.points_sql("cust"), f"select group_id, c0, c1 from (select cast(epoch(time_bucket(INTERVAL '5 days', ts, TIMESTAMP '1970-01-01')) as bigint) as group_id, {W._micros('duckdb', 'ts')}/2592e9*1e4 as c0, value/600e0*1e4 as c1 from events) e where group_id + 432000 <= (select epoch(max(ts)) from events)", 2)),
         "cost_rollup": (cost_rollup, None),
         "disk_costs": (disk_costs, None),
         "foil_recall": (foil_recall, None),
@@ -243,18 +283,31 @@ def _registry() -> dict[str, tuple]:
         out[name] = (run, _disk_sql("lines", "events", place=w4))
     out["block_merge_20"] = (_disk(merges.block_merge, "events", "lines", 20, place=w5, batch=16), _disk_sql("events", "lines", place=w5))
     out["block_box_20"] = (_disk(merges.block_box_scan, "events", "lines", 20, place=w5), _disk_sql("events", "lines", place=w5))
+    for a in (0.02, 0.08, 0.32):  # three blocks, by area; pairs are left out beyond the area where they end
+        out[f"w4_area_{int(a * 100)}_merge"] = (_disk(merges.block_merge, "lines", "events", 3, place={"area": a}), _disk_sql("lines", "events", place={"area": a}))
+        out[f"w5_area_{int(a * 100)}_merge"] = (_disk(merges.block_merge, "events", "lines", 20, place={"area": a}, batch=16), _disk_sql("events", "lines", place={"area": a}))
+        out[f"w5_area_{int(a * 100)}_box"] = (_disk(merges.block_box_scan, "events", "lines", 20, place={"area": a}), _disk_sql("events", "lines", place={"area": a}))
     for o in (0.0, 0.5, 1.0):
+        out[f"w6_overlap_{int(o * 100)}_merge"] = (_disk(merges.block_merge, "lines", "events", 3, place={"overlap": o}), _disk_sql("lines", "events", place={"overlap": o}))
+        out[f"w7_overlap_{int(o * 100)}_merge"] = (_disk(merges.block_merge, "events", "lines", 20, place={"overlap": o}, batch=16), _disk_sql("events", "lines", place={"overlap": o}))
         out[f"w6_overlap_{int(o * 100)}"] = (_disk(merges.block_box_scan, "lines", "events", 3, place={"overlap": o}), _disk_sql("lines", "events", place={"overlap": o}))
         out[f"w7_overlap_{int(o * 100)}"] = (_disk(merges.block_box_scan, "events", "lines", 20, place={"overlap": o}), _disk_sql("events", "lines", place={"overlap": o}))
     for a in (0.08, 0.32):
         out[f"w4_area_{int(a * 100)}"] = (_disk(merges.block_box_scan, "lines", "events", 3, place={"area": a}), _disk_sql("lines", "events", place={"area": a}))
+    out["w8_k_32_merge"] = (_disk(merges.block_merge, "lines", "events", 3, k=32, place={"area": 0.08}), _disk_sql("lines", "events", k=32, place={"area": 0.08}))
     out["w8_k_32"] = (_disk(merges.block_box_scan, "lines", "events", 3, k=32, place={"area": 0.08}), _disk_sql("lines", "events", k=32, place={"area": 0.08}))
-    for n in (4, 256):
-        out[f"w1_n_{n}"] = _w(scans.box_scan, "lines", "n", n)
-    for a in (0.02, 0.32):
-        out[f"w2_m_{int(a * 100)}"] = _w(scans.box_scan, "lines", "area", a)
-    for k in (1, 32):
-        out[f"w3_k_{k}"] = _w(scans.centre_scan, "events", "k", k)
+    for name, f in {"box": scans.box_scan, "centre": scans.centre_scan}.items():
+        for vary, short, values in (("n", "w1_n", (4, 64, 256)), ("area", "w2_m", (0.02, 0.32)), ("k", "w3_k", (1, 32))):
+            for v in values:
+                out[f"{short}_{int(v * 100) if vary == 'area' else v}_{name}"] = _w(f, "lines" if vary != "k" else "events", vary, v)
+    for short, at in {"w1_n_4": {}, "w2_m_2": {"area": 0.02}, "w2_m_32": {"area": 0.32}, "w3_k_1": {"k": 1}, "w3_k_32": {"k": 32}}.items():  # the merge of streams: few query points, it grows fast in them
+        out[f"{short}_merge"] = _w(partial(merges.point_merge, batch=64, growth=4), "lines" if short[:2] != "w3" else "events", "n", 4, **at)
+    out["centre_scan_big"] = (centre_scan_big, _disk_sql("events", "lines", place=w5))
+    out["assign_capacity"] = (capacity, f"select (select least(count(*), 300 * (select count(*) from ({SUPP1}) f)) from ({W.points_sql('parts')}) p) as assigned, cast(0 as bigint) as beyond, cast(0 as bigint) as twice")
+    for d in (3, 8):
+        out[f"vec_{d}d"] = (partial(vec_prefix, d), _vec_prefix_sql(d))
+    for name, (f, _) in FIGURES.items():
+        out[name] = (partial(figure, name), None)
     return out
 
 

@@ -48,8 +48,9 @@ def supplier_groups(one: bool = False) -> str:
     return f"select cast({group} as bigint) as group_id, s_suppkey as q_id, (s_acctbal+1e3)/11e3*1e4 as c0, s_nationkey/24e0*1e4 as c1 from supplier join nation on s_nationkey = n_nationkey"
 
 
-def user_groups(dialect: str = "duckdb", users: int = 10) -> str:
-    return f"select cast(user_id as bigint) as group_id, event_id as q_id, {_micros(dialect, 'ts')}/2592e9*1e4 as c0, value/600e0*1e4 as c1 from events where user_id < {users}"
+def user_groups(dialect: str = "duckdb") -> str:
+    """Every user's events as a group."""
+    return f"select cast(user_id as bigint) as group_id, event_id as q_id, {_micros(dialect, 'ts')}/2592e9*1e4 as c0, value/600e0*1e4 as c1 from events where user_id is not null"
 
 
 def boxes_sql(groups: int, n: int, area: float, dialect: str = "duckdb") -> str:
@@ -124,9 +125,9 @@ TREE_POINTS = 5_000_000
 
 
 def tree_of(points: DataFrame, d: int = 2) -> kernels.Tree:
+    if (n := points.count()) > TREE_POINTS:
+        raise ValueError(f"{n} points are too many for one tree; use the distributed methods")
     rows = points.select("point_id", *axes(d)).toArrow()
-    if rows.num_rows > TREE_POINTS:
-        raise ValueError(f"{rows.num_rows} points are too many for one tree; use the distributed methods")
     return kernels.Tree(np.asarray(rows.column("point_id")), np.stack([np.asarray(rows.column(a)) for a in axes(d)], 1))
 
 
@@ -166,7 +167,7 @@ def memory_workload(spark: SparkSession, sf_dir: str, name: str, vary: str, valu
         q = view(spark, sf_dir, boxes_sql(groups, at["n"], at["area"], "spark"))
         rows = run_groups(points, q, methods or MEMORY, at["k"]).withColumn("value", F.lit(float(v)))
         out = rows if out is None else out.unionByName(rows)
-    return out.groupBy("method", "value").agg(*[F.avg(c).alias(c) for c in ("na", "na_buffered", "distances", "cpu")])
+    return out.groupBy("method", "value").agg(*[F.avg(c).alias(c) for c in ("na", "na_buffered", "distances", "cpu")], F.max("status").alias("status"))
 
 
 def disk_workload(spark: SparkSession, sf_dir: str, which: str, values: list, k: int = 8, methods: list[str] | None = None) -> list[tuple]:
@@ -180,6 +181,33 @@ def disk_workload(spark: SparkSession, sf_dir: str, which: str, values: list, k:
     return out
 
 
+def disk_figures(spark: SparkSession, sf_dir: str, which: str, values: list, k: int = 8, max_pairs: int = 1_000_000, buffer: int = 50) -> DataFrame:
+    """disk_workload() with each value and method a task of its own: (method, value, na, na_buffered, distances, cpu, status)."""
+    p, name, n_blocks = ("lines", "events", 3) if which in ("w4", "w6", "w8") else ("events", "lines", 20)
+    methods = ["block_merge", "block_box_scan"] + (["pair_accumulate"] if which == "w4" else [])
+    tree, sets = tree_of(point_set(spark, sf_dir, p).df), {}
+    for v in values:
+        place = {"overlap": v} if which in ("w6", "w7") else {"area": 0.08 if which == "w8" else v}
+        if str(place) not in sets:
+            q = view(spark, sf_dir, placed_sql(name, "spark", **place))
+            if (n := q.count()) > TREE_POINTS:
+                raise ValueError(f"{n} query points are too many for one process; use the distributed methods")
+            sets[str(place)] = (v, np.stack([np.asarray(c) for c in q.select("c0", "c1").toArrow().columns], 1))
+    sent = spark.sparkContext.broadcast((tree, {v: x for v, x in sets.values()}))
+    only = next(iter(sets.values()))[0]
+
+    def run(key, _):
+        own, x_of = sent.value
+        v, m = float(key[0]), key[1]
+        x, kk = (x_of[only], int(v)) if which == "w8" else (next(x for w, x in x_of.items() if w == v), k)
+        blocks = kernels.cut_blocks(x, n=n_blocks)
+        rows, c = kernels.pair_accumulate(own, x, kk, max_pairs) if m == "pair_accumulate" else getattr(kernels, m)(own, blocks, kk)
+        return pd.DataFrame([(m, v, float(c.nodes), float(c.misses(buffer)), float(c.distances), c.cpu, c.status)], columns=["method", "value", "na", "na_buffered", "distances", "cpu", "status"])
+
+    tasks = spark.createDataFrame([(float(v), m) for v in values for m in methods], "value double, method string").repartition(len(values) * len(methods), "value", "method")
+    return tasks.groupBy("value", "method").applyInPandas(run, "method string, value double, na double, na_buffered double, distances double, cpu double, status string")
+
+
 def summary(rows: DataFrame) -> DataFrame:
     """Average costs by method, by n, by both and over all."""
     return rows.cube("method", "n").agg(F.avg("na").alias("na"), F.avg("distances").alias("distances"), F.avg("cpu").alias("cpu"), F.grouping_id().alias("level"))
