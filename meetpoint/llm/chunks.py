@@ -77,10 +77,10 @@ def chunks(payload: bytes) -> list[bytes]:
     return [payload[i:j] for i, j in zip([0, *ends[:-1]], ends, strict=True)]
 
 
-def stored_form(n_bytes: int, parts: list[bytes]) -> bytes:
-    """What stands for a payload: head, recipe, chunks."""
+def recipe(n_bytes: int, parts: list[bytes]) -> bytes:
+    """The head of a payload's stored form: how long it is without padding, and its chunks' digests and sizes, in order."""
     head = b"CDC1" + n_bytes.to_bytes(8, "little") + len(parts).to_bytes(4, "little")
-    return head + b"".join(hashlib.sha256(c).digest() + len(c).to_bytes(4, "little") for c in parts) + b"".join(parts)
+    return head + b"".join(hashlib.sha256(c).digest() + len(c).to_bytes(4, "little") for c in parts)
 
 
 def _recipes(batches):
@@ -89,22 +89,23 @@ def _recipes(batches):
         yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("pkey"), pa.array(got, pa.list_(pa.binary()))], ["doc_id", "pkey", "digests"])
 
 
-STORE = "doc_id long, pkey binary, rep boolean, n_bytes long, chunks array<struct<digest: binary, size: int, bytes: binary>>"
+STORE = "doc_id long, pkey binary, rep boolean, head binary, chunks array<struct<digest: binary, size: int, bytes: binary>>"
 
 
 def _store(batches):
     kind = pa.list_(pa.struct([("digest", pa.binary()), ("size", pa.int32()), ("bytes", pa.binary())]))
     for b in batches:
-        rows, n = [], []
+        rows, heads = [], []
         for text, rep, foreign in zip(b.column("text"), b.column("rep").to_pylist(), b.column("foreign").to_pylist(), strict=True):
-            text = text.as_py()
-            n.append(len(text))
             if not rep:
                 rows.append(None)
+                heads.append(None)
                 continue
-            lent = set(foreign or ())
-            rows.append([{"digest": hashlib.sha256(c).digest(), "size": len(c), "bytes": None if i in lent else c} for i, c in enumerate(chunks(pad(text)))])
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("pkey"), b.column("rep"), pa.array(n, pa.int64()), pa.array(rows, kind)], ["doc_id", "pkey", "rep", "n_bytes", "chunks"])
+            text, lent = text.as_py(), set(foreign or ())
+            parts = chunks(pad(text))
+            heads.append(recipe(len(text), parts))
+            rows.append([{"digest": hashlib.sha256(c).digest(), "size": len(c), "bytes": None if i in lent else c} for i, c in enumerate(parts)])
+        yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("pkey"), b.column("rep"), pa.array(heads, pa.binary()), pa.array(rows, kind)], ["doc_id", "pkey", "rep", "head", "chunks"])
 
 
 MEDIA = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -121,7 +122,9 @@ def feature(payload: bytes, parts: list[bytes]) -> str:
 def _media(batches):
     for b in batches:
         rows = []
-        for n, own, lent in zip(b.column("n_bytes").to_pylist(), b.column("chunks"), b.column("lent"), strict=True):
+        for head, own, lent in zip(b.column("head"), b.column("chunks"), b.column("lent"), strict=True):
+            head = head.as_py()
+            n = int.from_bytes(head[4:12], "little")
             have = {x["digest"]: x["bytes"] for x in lent.as_py() or ()}
             parts = []
             for c in own.as_py():
@@ -130,7 +133,9 @@ def _media(batches):
                     raise ValueError("a chunk differs from its digest")
                 parts.append(raw)
             payload = b"".join(parts)
-            form = stored_form(n, parts)
+            if recipe(n, parts) != head:
+                raise ValueError("chunks differ from their recipe")
+            form = head + payload  # as stored: the recipe, then the chunks' bytes
             rows.append((n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(form), hashlib.sha256(form).hexdigest(), feature(payload, parts)))
         cols = zip(*rows, strict=True) if rows else [[] for _ in NAMES]
         yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("pkey"), *(pa.array(c, pa.int64() if "long" in k else pa.string()) for c, k in zip(cols, MEDIA.split(", "), strict=True))], ["doc_id", "pkey", *NAMES])
@@ -168,7 +173,7 @@ def read_chunks(store: DataFrame, lenders: DataFrame) -> DataFrame:
     asks = store.where("rep").where(misses).select("pkey", F.explode(F.expr("array_distinct(transform(filter(chunks, c -> c.bytes is null), c -> c.digest))")).alias("digest")).distinct()
     lent = asks.join(bytes_of, "digest").groupBy("pkey").agg(F.collect_list(F.struct("digest", "bytes")).alias("lent"))
     none = F.lit(None).cast("array<struct<digest: binary, bytes: binary>>")
-    cols = ["doc_id", "pkey", "n_bytes", "chunks"]
+    cols = ["doc_id", "pkey", "head", "chunks"]
     whole = store.where("rep").where(~misses).select(*cols, none.alias("lent"))
     mixed = store.where("rep").where(misses).select(*cols).join(lent, "pkey").select(*cols, "lent")
     media = cut(whole.unionByName(mixed).mapInArrow(_media, f"doc_id long, pkey binary, {MEDIA}"), "chunk-media")

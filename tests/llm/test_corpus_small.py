@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import struct
 import zlib
 from collections import defaultdict
 
@@ -94,12 +95,29 @@ def test_media(spark):
         t = (ODD[r.doc_id] or "").encode()
         p = t + b"\xff" * (-len(t) % 576 or (0 if t else 576))
         assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len(t), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-32:]))
-        assert b"".join(chunks.chunks(p)) == p
+        parts = chunks.chunks(p)
+        assert b"".join(parts) == p
+        form = b"CDC1" + struct.pack("<QI", len(t), len(parts)) + b"".join(hashlib.sha256(c).digest() + struct.pack("<I", len(c)) for c in parts) + p
+        assert (r.media_bytes, r.media_sha256) == (len(form), hashlib.sha256(form).hexdigest())
+        shares = [sum(1 for x in p if x // 16 == k) / len(p) for k in range(16)]
+        assert r.feature == f"chunks={len(parts)};mean={sum(p) / len(p):.4f};" + ",".join(f"{v:.4f}" for v in shares)
     by = {r.doc_id: r for r in rows}
     assert by[4][1:] == by[17][1:]
     assert chunks.read_chunks(*chunks.write_chunks(docs_of(spark, []).limit(0))).count() == 0
 
 
+def test_media_of_repeated_rows(spark):
+    """Rows of one doc_id, or of none, with several texts, and a third of all rows copies of one text that lends its chunks."""
+    rng = random.Random(4)
+    long = "".join(rng.choice("abcdefgh ") for _ in range(40_000))
+    rows = [(1, "a"), (1, "b"), (1, "b"), (None, "c"), (None, None), *[(5 + i, long) for i in range(10)], *[(50 + i, f"{i}" + long) for i in range(5)]]
+    got = chunks.read_chunks(*chunks.write_chunks(spark.createDataFrame(rows, "doc_id long, text string"))).collect()
+    key = lambda x: str(x)
+    said = sorted(((r.doc_id, r.n_bytes, r.payload_sha256) for r in got), key=key)
+    padded = lambda t: t + b"\xff" * (-len(t) % 576 or (0 if t else 576))
+    assert said == sorted(((i, len((t or "").encode()), hashlib.sha256(padded((t or "").encode())).hexdigest()) for i, t in rows), key=key)
+
+
 def test_chunks_meet_again():
     rng = np.random.default_rng(1)
     a, b = rng.integers(0, 256, 200_000, np.uint8).tobytes(), rng.integers(0, 256, 999, np.uint8).tobytes()
