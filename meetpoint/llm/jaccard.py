@@ -524,3 +524,14 @@ def keep_one(docs: DataFrame) -> DataFrame:
 
 def op6(spark, sf_dir: str) -> DataFrame:
     return join(table(spark, sf_dir, "documents"))
+
+
+#: The contract as SQL: all pairs that share a shingle, then the smallest doc_id reachable.
+OP6_SQL = """with recursive w as (select doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') as w from documents),
+s as (select distinct doc_id, unnest(case when len(w) = 0 then [] when len(w) < 5 then [array_to_string(w, ' ')] else list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) end) as g from w),
+n as (select doc_id, count(*) as n from s group by 1),
+p as (select a.doc_id as a, b.doc_id as b, count(*) as k from s a join s b on a.g = b.g and a.doc_id < b.doc_id group by 1, 2),
+l as (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 100 * k >= 75 * (x.n + y.n - k)),
+e as (select a, b from l union all select b, a from l),
+r as (select doc_id as id, doc_id as c from documents union select e.b, r.c from r join e on e.a = r.id and r.c < e.b)
+select d.doc_id, coalesce(n.n, 0) as n_shingles, m.c as component_id from documents d left join n using (doc_id) join (select id, min(c) as c from r group by 1) m on m.id = d.doc_id"""

@@ -390,3 +390,10 @@ def link(df: DataFrame, threshold: float = LINK, seed: int = 5) -> DataFrame:
 
 def op8(spark, sf_dir: str) -> DataFrame:
     return link(table(spark, sf_dir, "embeddings"))
+
+
+#: The contract as SQL: all pairs, then the smallest vec_id reachable.
+OP8_SQL = """with recursive v as (select vec_id, embedding::DOUBLE[] as e from embeddings where embedding is not null and len(embedding) > 0 and len(list_filter(embedding, lambda x: x is null or isnan(x) or isinf(x))) = 0 and len(list_filter(embedding, lambda x: x <> 0)) > 0),
+l as (select a.vec_id as a, b.vec_id as b from v a join v b on a.vec_id <> b.vec_id and len(a.e) = len(b.e) where list_dot_product(a.e, b.e) / sqrt(list_dot_product(a.e, a.e)) / sqrt(list_dot_product(b.e, b.e)) >= 0.95),
+r as (select vec_id as id, vec_id as c from embeddings union select l.b, r.c from r join l on l.a = r.id and r.c < l.b)
+select x.vec_id, coalesce(n.n, 0) as n_links, m.c as component_id, x.vec_id = m.c as kept from embeddings x left join (select a, count(*) as n from l group by 1) n on n.a = x.vec_id join (select id, min(c) as c from r group by 1) m on m.id = x.vec_id"""

@@ -21,4 +21,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_arc_to_warc": arcwarc.OP10_SQL}
+    return {"op6_jaccard_metric_join": jaccard.OP6_SQL, "op8_nn_descent": neighbours.OP8_SQL, "op10_arc_to_warc": arcwarc.OP10_SQL}
