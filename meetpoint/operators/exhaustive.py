@@ -12,6 +12,8 @@ from meetpoint.functions.geometry import axes, cols, np_norm, point_dist
 
 #: Query points and candidates up to this number are broadcast.
 BROADCAST_ROWS = 2_000_000
+#: Points up to this number are sent to a scan of the query points.
+SENT_POINTS = 200_000
 AGG = {"sum": F.sum, "max": F.max, "min": F.min}
 
 
@@ -49,8 +51,8 @@ def brute_force(p: DataFrame, q: DataFrame, d: int, k: int = 1, metric: str = "l
 
 def complete(candidates: DataFrame, q: DataFrame, d: int, metric: str = "l2") -> DataFrame:
     """(point_id, total) of few candidates over many query points: candidates are sent to one scan of the query points."""
-    rows = candidates.select("point_id", *axes(d)).distinct().collect()
-    if len(rows) > 200_000:  # beyond what is sent: an ordinary join
+    rows = candidates.select("point_id", *axes(d)).distinct().limit(SENT_POINTS + 1).collect()
+    if len(rows) > SENT_POINTS:  # beyond what is sent: an ordinary join
         return totals(candidates.select("point_id", *axes(d)).distinct(), query_frame(q, d), d, metric, by=["point_id"])
     ids = np.array([r.point_id for r in rows], np.int64)
     at = np.array([[r[a] for a in axes(d)] for r in rows]).reshape(-1, d)

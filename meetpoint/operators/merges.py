@@ -12,9 +12,11 @@ from pyspark.sql import functions as F
 from meetpoint.functions.bounds import SLACK, lb_running, np_lb_block, reach
 from meetpoint.functions.geometry import axes, box_box_min, cols, np_box_min, np_totals, point_box_min
 from meetpoint.operators.exhaustive import complete, query_frame, sent, top_k, totals
+from meetpoint.operators.neighbours import knn
 from meetpoint.operators.result import Best, CostReport, GroupResult
-from meetpoint.operators.scans import box_scan, describe, knn
+from meetpoint.operators.scans import box_scan, describe
 from meetpoint.plans.layout import Layout
+from meetpoint.sources.points import written
 
 #: Query points held by each task of the leaf kernel; beyond it blocks are joined step by step.
 KERNEL_POINTS = 4_000_000
@@ -48,7 +50,40 @@ def point_merge(layout: Layout, queries: DataFrame, k: int = 1, batch: int = 8,
         depth *= growth
     cost.status = "complete" if not live else "aborted"
     cost.seconds = time.time() - began
-    return GroupResult(best.frame(spark) if not live else best.frame(spark).limit(0), cost)
+    return GroupResult(best.frame(spark), cost)
+
+
+def point_merge_disk(layout: Layout, queries: DataFrame, k: int = 1, batch: int = 64, growth: int = 4, max_pairs: int | None = None, max_rounds: int = 24) -> GroupResult:
+    """point_merge() of one group that stays in a table: a cursor for each of its points, none of them on the driver.
+
+    A baseline: each round holds depth neighbours of every query point. Beyond max_pairs of them, if given, it is stopped.
+    """
+    spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
+    q = written(queries.select(*axes(d)).withColumn("cursor", F.monotonically_increasing_id()), "cursors")
+    n, n_points = q.count(), layout.cells.agg(F.sum("n")).first()[0] or 0
+    best, cost, depth, known = Best(k), CostReport("point_merge_disk", status="aborted"), max(batch, k), None
+    for _ in range(max_rounds):
+        if max_pairs and n * depth > max_pairs:
+            break
+        near = knn(layout, q.select(F.col("cursor").alias("group_id"), *axes(d)), depth)
+        reached = near.df.groupBy("group_id").agg(F.max("td").alias("t"), F.count("*").alias("c"))
+        row = reached.agg(F.sum(F.col("t") - SLACK), F.min("c")).first()
+        ids = written(near.df.select("point_id").distinct(), "met")
+        new = ids if known is None else ids.join(known, "point_id", "left_anti")
+        got = complete(_at(layout, new), q, d).select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
+        for r in top_k(got, k).collect():
+            best.add(0, r.point_id, r.td)
+        best.trim()
+        cost.waves, cost.depth, cost.pairs, cost.cells_read = cost.waves + 1, depth, n * min(depth, n_points), cost.cells_read + near.cost.cells_read
+        known = ids
+        cost.points_evaluated = known.count()  # a deeper round meets what the one before met
+        cost.trace.append((row[0] or 0.0, best.bar(0)))
+        if not n or (row[1] or 0) >= n_points or row[0] >= reach(best.bar(0)):
+            cost.status = "complete"
+            break
+        depth *= growth
+    cost.seconds = time.time() - began
+    return GroupResult(best.frame(spark), cost)
 
 
 def _as_groups(blocks: DataFrame, d: int) -> DataFrame:
@@ -95,7 +130,7 @@ def block_merge(layout: Layout, blocks: DataFrame, k: int = 1, batch: int = 64,
             best.trim()
         ids = met.select("point_id").distinct()
         known = ids if known is None else known.unionByName(ids).distinct()
-        known = spark.createDataFrame(known.collect(), "point_id long")  # m * depth ids
+        known = written(known, "known")
         cost.waves, cost.depth, cost.cells_read = cost.waves + 1, depth, cost.cells_read + inner.cost.cells_read
         cost.trace.append((threshold, best.bar(0)))
         met.unpersist()
@@ -105,8 +140,7 @@ def block_merge(layout: Layout, blocks: DataFrame, k: int = 1, batch: int = 64,
     else:
         cost.status = "aborted"
     cost.seconds = time.time() - began
-    out = best.frame(spark)
-    return GroupResult(out if cost.status == "complete" else out.limit(0), cost)
+    return GroupResult(best.frame(spark), cost)
 
 
 def _leaf_kernel(d: int, state, bar: float, running: bool, order: str):
@@ -230,4 +264,4 @@ def _leaf_steps(points: DataFrame, blocks: DataFrame, sums: list, d: int, bar: f
     return state.select("point_id", F.col("acc").alias("total"))
 
 
-__all__ = ["block_box_scan", "block_merge", "np_lb_block", "point_merge"]
+__all__ = ["block_box_scan", "block_merge", "np_lb_block", "point_merge", "point_merge_disk"]

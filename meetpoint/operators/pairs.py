@@ -8,28 +8,32 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from meetpoint.functions.bounds import lb_pairs, pair_threshold, reach
-from meetpoint.functions.geometry import axes, box_box_max, box_box_min, cols, point_box_min, point_dist
-from meetpoint.operators.exhaustive import query_frame, sent, top_k
+from meetpoint.functions.geometry import axes, cols, point_box_min, point_dist
+from meetpoint.operators.exhaustive import sent, top_k
+from meetpoint.operators.neighbours import in_band, indexed, met_pages
 from meetpoint.operators.result import Best, CostReport, GroupResult
-from meetpoint.operators.scans import describe
 from meetpoint.plans.layout import Layout
 from meetpoint.sources.points import written
 
 
 def pairs_in_band(layout: Layout, q: DataFrame, r0: float, r1: float) -> DataFrame:
-    """(point_id, q_no, d): pairs with r0 <= d < r1. q: query_frame() with q_no. Cells out of the band are not read."""
+    """(point_id, q_no, d): pairs with r0 <= d < r1. q: numbered(). Cells, pages and blocks out of the band never meet."""
     d = layout.d
-    m = describe(q.withColumn("group_id", F.lit(0)), d).drop("group_id")
-    box, of_q = (cols(d, "lo"), cols(d, "hi")), (cols(d, "mlo"), cols(d, "mhi"))
-    cells = layout.cells.drop("n").crossJoin(F.broadcast(m)).where((box_box_min(box, of_q) < r1) & (box_box_max(box, of_q) >= r0)).select("node_id", *axes(d, "mlo"), *axes(d, "mhi"))
-    near = layout.leaf.join(F.broadcast(cells), "node_id").where(point_box_min(cols(d), cols(d, "mlo"), cols(d, "mhi")) < r1).select("point_id", *axes(d))
+    blocks = q.select("block_id", *[F.col(f"q{i}").alias(a) for i, a in enumerate(axes(d))])
+    met = met_pages(layout, blocks, in_band(d, r0, r1)).select("page_id", "block_id", *axes(d, "mlo"), *axes(d, "mhi"))
+    near = layout.leaf.join(met, "page_id").where(point_box_min(cols(d), cols(d, "mlo"), cols(d, "mhi")) < r1).select("block_id", "point_id", *axes(d))
     dist = point_dist(cols(d), cols(d, "q"))
-    return near.crossJoin(sent(q)).select("point_id", "q_no", dist.alias("d")).where((F.col("d") >= r0) & (F.col("d") < r1))
+    return near.join(q, "block_id").select("point_id", "q_no", dist.alias("d")).where((F.col("d") >= r0) & (F.col("d") < r1))
 
 
-def numbered(queries: DataFrame, d: int) -> DataFrame:
-    q = query_frame(queries, d)
-    return q.withColumn("q_no", F.monotonically_increasing_id())
+def numbered(layout: Layout, queries: DataFrame, block_points: int = 64) -> DataFrame:
+    """(group_id, q0.., w, q_no, block_id) of queries (q_id?, c0..): the index on the query points."""
+    d = layout.d
+    rows = queries.select(*(["q_id"] if "q_id" in queries.columns else []), *axes(d))
+    if "q_id" not in queries.columns:
+        rows = rows.withColumn("q_id", F.monotonically_increasing_id())
+    blocks = indexed(layout, rows, block_points)
+    return blocks.select(F.lit(0).cast("long").alias("group_id"), *[F.col(a).alias(f"q{i}") for i, a in enumerate(axes(d))], F.lit(1.0).alias("w"), F.col("q_id").alias("q_no"), "block_id")
 
 
 def first_radius(layout: Layout, k: int) -> float:
@@ -42,8 +46,7 @@ def first_radius(layout: Layout, k: int) -> float:
 
 def closest_pairs(layout: Layout, queries: DataFrame, k: int) -> DataFrame:
     """(rk, point_id, q_id, d) of the k closest pairs; queries: (q_id, c0..). The radius doubles until k pairs are within."""
-    d = layout.d
-    q = queries.select(F.lit(0).cast("long").alias("group_id"), *[F.col(a).alias(f"q{i}") for i, a in enumerate(axes(d))], F.lit(1.0).alias("w"), F.col("q_id").alias("q_no")).persist()
+    q = numbered(layout, queries)
     total = (layout.cells.agg(F.sum("n")).first()[0] or 0) * q.count()
     r = first_radius(layout, k)
     while True:
@@ -59,10 +62,10 @@ def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth:
     """Pairs in ascending bands; a point with a pair for each query point is complete.
 
     Before k are complete every point met counts; then no new one, and those out of reach by the pairs still to come go.
-    Beyond max_pairs or max_state, if given, the status is 'aborted' and there is no answer.
+    Beyond max_pairs or max_state, if given, the status is 'aborted' and asking for the answer raises.
     """
-    spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
-    q = numbered(queries, d).persist()
+    spark, began = layout.leaf.sparkSession, time.time()
+    q = numbered(layout, queries)
     n = q.count()
     cost, best = CostReport("pair_accumulate", cells_total=layout.cells.count()), Best(k)
     points = layout.cells.agg(F.sum("n")).first()[0] or 0
@@ -98,5 +101,4 @@ def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth:
     else:
         cost.status = "aborted"
     cost.seconds = time.time() - began
-    out = best.frame(spark)
-    return GroupResult(out if cost.status == "complete" else out.limit(0), cost)
+    return GroupResult(best.frame(spark), cost)

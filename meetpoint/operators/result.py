@@ -30,11 +30,22 @@ class CostReport:
         return spark.createDataFrame([tuple(row.values())], ", ".join(f"{k} {'string' if isinstance(v, str) else 'double' if isinstance(v, float) else 'long'}" for k, v in row.items()))
 
 
+class Unanswered(RuntimeError):
+    """A method was stopped by a guard before its answer was certain."""
+
+
 @dataclass
 class GroupResult:
-    df: DataFrame
+    found: DataFrame
     cost: CostReport
 
+    @property
+    def df(self) -> DataFrame:
+        """The answer; an error if there is none. found holds the best so far also then."""
+        if self.cost.status != "complete":
+            raise Unanswered(f"{self.cost.method} was {self.cost.status} after {self.cost.waves} rounds")
+        return self.found
+
     def write(self, path: str, fmt: str = "parquet", mode: str = "errorifexists") -> None:
         self.df.write.format(fmt).mode(mode).save(path)
 

@@ -281,16 +281,9 @@ def centre_scan_big(layout: Layout, queries: DataFrame, k: int = 1, per_wave: in
     return GroupResult(best.frame(spark), cost)
 
 
-def knn(layout: Layout, points: DataFrame, k: int, metric: str = "l2", **more) -> GroupResult:
-    """k nearest points of each query point: groups of one. points: (group_id, c0..)."""
-    out = box_scan(layout, points, k, ("box",), metric, **more)
-    out.cost.method = "knn"
-    return out
-
-
 def radius_of(bars: list[float], totals: list[float], n: list[float]) -> list[float]:
     """The prune radius around a centre."""
     return [(b + t) / m for b, t, m in zip(bars, totals, n, strict=True)]
 
 
-__all__ = ["box_scan", "centre_of_big", "centre_scan", "centre_scan_big", "centres", "describe", "drive", "frontier", "knn", "np_centre", "radius_of"]
+__all__ = ["box_scan", "centre_of_big", "centre_scan", "centre_scan_big", "centres", "describe", "drive", "frontier", "np_centre", "radius_of"]

@@ -11,7 +11,7 @@ from meetpoint import workload as W
 from meetpoint.functions import bounds as B
 from meetpoint.functions.geometry import axes, box_box_min, cols, point_box_min, point_dist
 from meetpoint.operators import exhaustive as X
-from meetpoint.operators import merges, pairs, scans
+from meetpoint.operators import merges, neighbours, pairs, scans
 from meetpoint.operators.assign import assign_capacity, assign_nearest, cluster_cost
 from meetpoint.operators.vectors import vector_scan
 from meetpoint.plans.layout import make_blocks, tree_blocks
@@ -113,7 +113,7 @@ def total_distance(spark, sf):
 
 def knn_join(spark, sf):
     q = _q(spark, sf, SUPP1).select(F.col("q_id").alias("group_id"), "c0", "c1")
-    return scans.knn(W.layout_of(spark, sf, "cust"), q, 3).df
+    return neighbours.knn(W.layout_of(spark, sf, "cust"), q, 3).df
 
 
 def closest_pairs_k(spark, sf):
@@ -121,13 +121,13 @@ def closest_pairs_k(spark, sf):
 
 
 def pairs_in_band(spark, sf):
-    q = pairs.numbered(_q(spark, sf, SUPP1).select("c0", "c1"), 2).join(_q(spark, sf, SUPP1).select("q_id", F.col("c0").alias("q0"), F.col("c1").alias("q1")), ["q0", "q1"]).drop("q_no").withColumnRenamed("q_id", "q_no")
-    return pairs.pairs_in_band(W.layout_of(spark, sf, "cust"), q, 200.0, 400.0).select("point_id", F.col("q_no").alias("q_id"), F.round("d", 4).alias("d"))
+    lay = W.layout_of(spark, sf, "cust")
+    return pairs.pairs_in_band(lay, pairs.numbered(lay, _q(spark, sf, SUPP1)), 200.0, 400.0).select("point_id", F.col("q_no").alias("q_id"), F.round("d", 4).alias("d"))
 
 
 def pair_state_step(spark, sf):
-    q = pairs.numbered(_q(spark, sf, SUPP1), 2)
-    return pairs.pairs_in_band(W.layout_of(spark, sf, "cust"), q, 0.0, 1500.0).groupBy("point_id").agg(F.count("*").alias("cnt"), F.round(F.sum("d"), 4).alias("acc"))
+    lay = W.layout_of(spark, sf, "cust")
+    return pairs.pairs_in_band(lay, pairs.numbered(lay, _q(spark, sf, SUPP1)), 0.0, 1500.0).groupBy("point_id").agg(F.count("*").alias("cnt"), F.round(F.sum("d"), 4).alias("acc"))
 
 
 PAIRS = f"with p as ({W.points_sql('cust')}), q as ({SUPP1}), d as (select point_id, q_id, sqrt((p.c0-q.c0)*(p.c0-q.c0)+(p.c1-q.c1)*(p.c1-q.c1)) as d from p, q)"
@@ -190,6 +190,15 @@ def foil_recall(spark, sf):
     return rows.unionByName(X.recall(scans.box_scan(W.layout_of(spark, sf, "cust"), q, 8).df, true).withColumn("method", F.lit("box_scan")))
 
 
+def _foil_sql() -> str:
+    total, away = "sum(sqrt((p.c0-q.c0)*(p.c0-q.c0)+(p.c1-q.c1)*(p.c1-q.c1)))", "sqrt((p.c0-m.x)*(p.c0-m.x)+(p.c1-m.y)*(p.c1-m.y))"
+    return f"""with truth as ({_memory_sql(k=8)}), p as ({W.points_sql("cust")}), q as ({SUPP}), m as (select group_id, avg(c0) as x, avg(c1) as y from q group by 1),
+n as (select m.group_id, p.*, row_number() over (partition by m.group_id order by {away}, p.point_id) as r from p, m), t as (select q.group_id, p.point_id, round({total}, 4) as td from n p join q on p.group_id = q.group_id where p.r <= 8 group by 1, 2),
+f as (select *, row_number() over (partition by group_id order by td, point_id) as rk from t)
+select 'centre_nearest' as method, count(*) as k, count(h.point_id) / count(*) as recall, max(abs(truth.td - g.td)) as worst from truth left join f h on h.group_id = truth.group_id and h.point_id = truth.point_id left join f g on g.group_id = truth.group_id and g.rk = truth.rk
+union all select 'box_scan', count(*), 1e0, 0e0 from truth"""
+
+
 def layout_directory(spark, sf):
     lay = W.layout_of(spark, sf, "orders")
     return lay.cells.select("node_id", "n", *axes(2, "lo"), *axes(2, "hi"))
@@ -201,6 +210,12 @@ def centre_scan_big(spark, sf):
     return scans.centre_scan_big(W.layout_of(spark, sf, "events"), q, 8).df
 
 
+def point_merge_disk(spark, sf):
+    """A cursor for each point of a query set kept in a table."""
+    q = _q(spark, sf, W.placed_sql("parts", "spark", area=0.02)).select("c0", "c1")
+    return merges.point_merge_disk(W.layout_of(spark, sf, "cust"), q, 8).df
+
+
 def capacity(spark, sf):
     """How many points facilities of 300 places take, how many facilities take more, and how many points are taken twice."""
     got = assign_capacity(W.point_set(spark, sf, "parts").df, _q(spark, sf, SUPP1), 2, 300)
@@ -259,7 +274,7 @@ def _registry() -> dict[str, tuple]:
         "stream_windows": (stream_windows, W.oracle(W.points_sql("cust"), f"select group_id, c0, c1 from (select cast(epoch(time_bucket(INTERVAL '5 days', ts, TIMESTAMP '1970-01-01')) as bigint) as group_id, {W._micros('duckdb', 'ts')}/2592e9*1e4 as c0, value/600e0*1e4 as c1 from events) e where group_id + 432000 <= (select epoch(max(ts)) from events)", 2)),
         "cost_rollup": (cost_rollup, None),
         "disk_costs": (disk_costs, None),
-        "foil_recall": (foil_recall, None),
+        "foil_recall": (foil_recall, _foil_sql()),
         "layout_directory": (layout_directory, None),
     }
     for kind in ("box", "sum", "block", "centre"):
@@ -303,6 +318,7 @@ def _registry() -> dict[str, tuple]:
     for short, at in {"w1_n_4": {}, "w2_m_2": {"area": 0.02}, "w2_m_32": {"area": 0.32}, "w3_k_1": {"k": 1}, "w3_k_32": {"k": 32}}.items():  # the merge of streams: few query points, it grows fast in them
         out[f"{short}_merge"] = _w(partial(merges.point_merge, batch=64, growth=4), "lines" if short[:2] != "w3" else "events", "n", 4, **at)
     out["centre_scan_big"] = (centre_scan_big, _disk_sql("events", "lines", place=w5))
+    out["point_merge_disk"] = (point_merge_disk, _disk_sql("cust", "parts", place={"area": 0.02}))
     out["assign_capacity"] = (capacity, f"select (select least(count(*), 300 * (select count(*) from ({SUPP1}) f)) from ({W.points_sql('parts')}) p) as assigned, cast(0 as bigint) as beyond, cast(0 as bigint) as twice")
     for d in (3, 8):
         out[f"vec_{d}d"] = (partial(vec_prefix, d), _vec_prefix_sql(d))

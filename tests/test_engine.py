@@ -279,13 +279,16 @@ def test_methods_run_their_method(spark, sf):
     """Costs show that the answer was not the exhaustive one."""
     from meetpoint import workload as W
     from meetpoint.operators import merges, pairs, scans
+    from meetpoint.operators.result import Unanswered
 
     lay = W.layout_of(spark, sf, "orders")
     q = W.view(spark, sf, W.boxes_sql(3, 16, 0.02, "spark"))
     box, centre = scans.box_scan(lay, q, 4).cost, scans.centre_scan(lay, q, 4).cost
     assert box.cells_read < 3 * box.cells_total and centre.cells_read < 3 * centre.cells_total and box.points_evaluated < 3 * 1500
     bad = pairs.pair_accumulate(lay, q.where("group_id = 0"), 4, max_pairs=5)
-    assert bad.cost.status == "aborted" and bad.df.count() == 0
+    assert bad.cost.status == "aborted"
+    with pytest.raises(Unanswered):
+        bad.df.count()
     assert merges.point_merge(lay, q.where("group_id = 0"), 2).cost.depth >= 8
 
 
