@@ -7,6 +7,7 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import ArrayType, DoubleType
 
 from meetpoint.functions.geometry import np_norm
 from meetpoint.operators.kernels import Tree, box_scan
@@ -26,13 +27,23 @@ SCALAR = {
 }
 
 
-@pandas_udf("double")
+#: Place of cell (x, y) of a grid of 65,536 a side along the Hilbert curve.
+HILBERT2 = """CREATE OR REPLACE TEMPORARY FUNCTION hilbert2(x BIGINT, y BIGINT) RETURNS BIGINT RETURN aggregate(
+    transform(sequence(15, 0, -1), b -> shiftleft(1L, b)), named_struct('x', x, 'y', y, 'h', 0L),
+    (s, side) -> named_struct(
+        'x', CASE WHEN (s.y & side) > 0 THEN s.x WHEN (s.x & side) > 0 THEN 65535L - s.y ELSE s.y END,
+        'y', CASE WHEN (s.y & side) > 0 THEN s.y WHEN (s.x & side) > 0 THEN 65535L - s.x ELSE s.x END,
+        'h', s.h + side * side * (CASE WHEN (s.x & side) > 0 THEN 3L ELSE 0L END ^ CASE WHEN (s.y & side) > 0 THEN 1L ELSE 0L END)),
+    s -> s.h)"""
+
+
+@pandas_udf(DoubleType())
 def total_dist(point: pd.Series, queries: pd.Series) -> pd.Series:
     """Total distance of an array point to an array of array points."""
     return pd.Series([float(np_norm(np.stack([np.asarray(v, float) for v in q]) - np.asarray(p, float)).sum()) if len(q) else 0.0 for p, q in zip(point, queries, strict=True)])
 
 
-@pandas_udf("array<double>")
+@pandas_udf(ArrayType(DoubleType()))
 def centre_of(x: pd.Series, y: pd.Series) -> list:
     """The centre of a small group of points (a grouped aggregate)."""
     q = np.stack([x.to_numpy(float), y.to_numpy(float)], 1)
@@ -65,7 +76,9 @@ def register(spark: SparkSession, points=None, k: int = 8) -> None:
     """Temporary functions of this session; with points also group_nearest(TABLE(q) PARTITION BY group_id)."""
     for name, (args, body) in SCALAR.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}({args}) RETURNS DOUBLE RETURN {body}")
+    spark.sql(HILBERT2)
     spark.udf.register("total_dist", total_dist)
+    spark.udf.register("centre_of", centre_of)
     if points is not None:
         spark.udtf.register("group_nearest", nearest_function(points, k))
 

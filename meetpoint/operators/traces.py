@@ -20,6 +20,21 @@ def positions_as_of(events: DataFrame, times: DataFrame, user: str = "user_id",
     return seen.unionByName(asked).withColumn("p", last).where("ask = 1 and p is not null").select("group_id", user, "p.*")
 
 
+def recent_boxes(events: DataFrame, seconds: float, user: str = "user_id", ts: str = "ts", points: list[str] = ("c0", "c1")) -> DataFrame:
+    """events with n, lo0.., hi0..: count and box of the user's positions in the seconds up to and including each event.
+
+    A range frame in time, cut into spans as long as the frame: an event also goes, as context only, to the span after its
+    own, so that a user of many events is spread over tasks by time. Events without a time are left out.
+    """
+    reach = int(seconds * 1e6)
+    t = F.unix_micros(F.col(ts).cast("timestamp"))
+    rows = events.where(F.col(ts).isNotNull()).withColumn("__t", t).withColumn("__s", F.floor(F.col("__t") / reach))
+    rows = rows.withColumn("__to", F.explode(F.array(F.struct(F.col("__s").alias("span"), F.lit(True).alias("own")), F.struct((F.col("__s") + 1).alias("span"), F.lit(False).alias("own")))))
+    w = Window.partitionBy(user, "__to.span").orderBy("__t").rangeBetween(-reach, 0)
+    box = {f"{s}{i}": f(p).over(w) for s, f in (("lo", F.min), ("hi", F.max)) for i, p in enumerate(points)}
+    return rows.withColumns({"n": F.count("*").over(w)} | box).where("__to.own").drop("__t", "__s", "__to")
+
+
 def rounds(spark: SparkSession, trace: list[tuple[float, float]]) -> DataFrame:
     """(round, threshold, best, rise, so_far): of a trace of (threshold, k-th total); rise to the round before, best so far."""
     df = spark.createDataFrame([(i, float(t), float(b)) for i, (t, b) in enumerate(trace)], "round int, threshold double, best double").withColumn("one", F.lit(0))

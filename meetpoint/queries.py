@@ -13,6 +13,7 @@ from meetpoint.functions.geometry import axes, box_box_min, cols, point_box_min,
 from meetpoint.operators import exhaustive as X
 from meetpoint.operators import merges, neighbours, pairs, scans
 from meetpoint.operators.assign import assign_capacity, assign_nearest, cluster_cost
+from meetpoint.operators.traces import recent_boxes
 from meetpoint.operators.vectors import vector_scan
 from meetpoint.plans.layout import make_blocks, tree_blocks
 from meetpoint.plans.planner import group_nearest
@@ -216,6 +217,19 @@ def point_merge_disk(spark, sf):
     return merges.point_merge_disk(W.layout_of(spark, sf, "cust"), q, 8).df
 
 
+EVENTS = W.points_sql("events").replace("select ", "select user_id, ts, ", 1)
+
+
+def recent_activity(spark, sf):
+    """Count and box of each user's positions in the two days up to each event."""
+    e = _q(spark, sf, W.points_sql("events", "spark").replace("select ", "select user_id, ts, ", 1))
+    return recent_boxes(e, 2 * 86_400).select("point_id", "n", *axes(2, "lo"), *axes(2, "hi"))
+
+
+RECENT_SQL = f"""select point_id, count(*) over w as n, min(c0) over w as lo0, min(c1) over w as lo1, max(c0) over w as hi0, max(c1) over w as hi1 from ({EVENTS}) e where ts is not null
+window w as (partition by user_id order by ts range between interval 2 days preceding and current row)"""
+
+
 def capacity(spark, sf):
     """How many points facilities of 300 places take, how many facilities take more, and how many points are taken twice."""
     got = assign_capacity(W.point_set(spark, sf, "parts").df, _q(spark, sf, SUPP1), 2, 300)
@@ -319,6 +333,7 @@ def _registry() -> dict[str, tuple]:
         out[f"{short}_merge"] = _w(partial(merges.point_merge, batch=64, growth=4), "lines" if short[:2] != "w3" else "events", "n", 4, **at)
     out["centre_scan_big"] = (centre_scan_big, _disk_sql("events", "lines", place=w5))
     out["point_merge_disk"] = (point_merge_disk, _disk_sql("cust", "parts", place={"area": 0.02}))
+    out["recent_activity"] = (recent_activity, RECENT_SQL)
     out["assign_capacity"] = (capacity, f"select (select least(count(*), 300 * (select count(*) from ({SUPP1}) f)) from ({W.points_sql('parts')}) p) as assigned, cast(0 as bigint) as beyond, cast(0 as bigint) as twice")
     for d in (3, 8):
         out[f"vec_{d}d"] = (partial(vec_prefix, d), _vec_prefix_sql(d))

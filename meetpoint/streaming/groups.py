@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQueryListener
 from pyspark.sql.streaming.state import GroupStateTimeout
 
 from meetpoint.operators.scans import box_scan
@@ -27,6 +28,30 @@ def window_groups(stream: DataFrame, ts: str = "ts", window: str = "1 hour", sli
     return s.groupBy(w.alias("w")).agg(F.collect_list(F.struct(*points)).alias("positions")).select(F.unix_timestamp("w.start").alias("group_id"), "positions")
 
 
+class LateRows(StreamingQueryListener):
+    """Counts the rows that queries drop as late, by query id; add it by spark.streams.addListener().
+
+    Duplicates that dropDuplicatesWithinWatermark finds are not counted, only rows behind the watermark.
+    """
+
+    def __init__(self) -> None:
+        self.dropped: dict[str, int] = {}
+        self.ended: set[str] = set()
+
+    def onQueryStarted(self, event) -> None:
+        self.dropped.setdefault(str(event.id), 0)
+
+    def onQueryProgress(self, event) -> None:
+        of = str(event.progress.id)
+        self.dropped[of] = self.dropped.get(of, 0) + sum(s.numRowsDroppedByWatermark for s in event.progress.stateOperators)
+
+    def onQueryIdle(self, event) -> None:
+        pass
+
+    def onQueryTerminated(self, event) -> None:
+        self.ended.add(str(event.id))
+
+
 def queries_of(groups: DataFrame) -> DataFrame:
     return groups.select("group_id", F.explode("positions").alias("p")).select("group_id", "p.*")
 

@@ -5,7 +5,7 @@ import pytest
 
 from meetpoint.queries import REGISTRY
 
-QUICK = ["total_distance", "brute_topk_grouped", "knn_join", "closest_pairs_k", "pairs_in_band", "pair_state_step", "ties_all", "bound_block", "bound_centre", "box_scan_k8", "centre_scan_k8", "box_scan_tangent", "point_merge_k8", "pair_accumulate_k8", "block_merge_3", "block_merge_lazy", "block_box_20", "block_box_steps", "vec_group_topk", "w1_n_256", "constrained_region", "stream_windows", "self_excluded", "centre_scan_big", "assign_capacity", "vec_3d", "point_merge_disk", "foil_recall", "pair_accumulate_k1", "w1_n_4_merge", "w1_n_64_centre", "w5_area_32_merge", "w7_overlap_100_merge"]
+QUICK = ["total_distance", "brute_topk_grouped", "knn_join", "closest_pairs_k", "pairs_in_band", "pair_state_step", "ties_all", "bound_block", "bound_centre", "box_scan_k8", "centre_scan_k8", "box_scan_tangent", "point_merge_k8", "pair_accumulate_k8", "block_merge_3", "block_merge_lazy", "block_box_20", "block_box_steps", "vec_group_topk", "w1_n_256", "constrained_region", "stream_windows", "self_excluded", "centre_scan_big", "assign_capacity", "vec_3d", "point_merge_disk", "foil_recall", "recent_activity", "pair_accumulate_k1", "w1_n_4_merge", "w1_n_64_centre", "w5_area_32_merge", "w7_overlap_100_merge"]
 
 
 @pytest.mark.parametrize("name", QUICK)
