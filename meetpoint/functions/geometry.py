@@ -61,10 +61,28 @@ def np_box_min(lo: np.ndarray, hi: np.ndarray, lo2: np.ndarray, hi2: np.ndarray,
     return np_norm(np.maximum(np.maximum(lo - hi2, lo2 - hi), 0.0), metric)
 
 
-def np_totals(points: np.ndarray, queries: np.ndarray, metric: str = "l2", step: int = 4_000_000) -> np.ndarray:
-    """Sum of the distances of each point to all queries, a bounded block at a time."""
+def np_dists(points: np.ndarray, queries: np.ndarray, metric: str = "l2") -> np.ndarray:
+    """Distances of each point to each query, an axis at a time: no array of gaps of all axes is built."""
+    out = None
+    for i in range(points.shape[1]):
+        gap = points[:, i, None] - queries[None, :, i]
+        np.multiply(gap, gap, out=gap) if metric == "l2" else np.abs(gap, out=gap)
+        if out is None:
+            out = gap
+        elif metric == "linf":
+            np.maximum(out, gap, out=out)
+        else:
+            out += gap
+    return np.sqrt(out, out=out) if metric == "l2" else out
+
+
+def np_totals(points: np.ndarray, queries: np.ndarray, metric: str = "l2", step: int = 65_536, w: np.ndarray | None = None) -> np.ndarray:
+    """Sum of the (weighted) distances of each point to all queries, a block that fits the cache at a time."""
     out = np.zeros(len(points))
-    rows = max(1, step // max(1, len(queries) * points.shape[1]))
-    for i in range(0, len(points), rows):
-        out[i : i + rows] = np_norm(points[i : i + rows, None, :] - queries[None, :, :], metric).sum(axis=1)
+    for j in range(0, len(queries), step):
+        y = queries[j : j + step]
+        rows = max(1, step // len(y))
+        for i in range(0, len(points), rows):
+            dist = np_dists(points[i : i + rows], y, metric)
+            out[i : i + rows] += dist.sum(axis=1) if w is None else np.einsum("ij,j->i", dist, w[j : j + step])
     return out

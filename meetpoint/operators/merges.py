@@ -11,10 +11,11 @@ from pyspark.sql import functions as F
 
 from meetpoint.functions.bounds import SLACK, lb_running, np_lb_block, reach
 from meetpoint.functions.geometry import axes, box_box_min, cols, np_box_min, np_totals, point_box_min
-from meetpoint.operators.exhaustive import complete, query_frame, sent, top_k, totals
+from meetpoint.operators.exhaustive import complete, complete_groups, query_frame, sent, top_k, totals
 from meetpoint.operators.neighbours import knn
 from meetpoint.operators.result import Best, CostReport, GroupResult
 from meetpoint.operators.scans import box_scan, describe
+from meetpoint.operators.sieve import sifted
 from meetpoint.plans.layout import Layout
 from meetpoint.sources.points import written
 
@@ -27,6 +28,7 @@ def point_merge(layout: Layout, queries: DataFrame, k: int = 1, batch: int = 8,
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
     q = query_frame(queries, d)
     q = q.withColumn("cursor", F.row_number().over(Window.partitionBy("group_id").orderBy(*[f"q{i}" for i in range(d)])) + F.col("group_id") * F.lit(1 << 24)).persist()
+    layout = sifted(layout, q, describe(q, d), k, **more)
     n_points = layout.cells.agg(F.sum("n")).first()[0] or 0
     best, cost, live = Best(k), CostReport("point_merge"), sorted(r.group_id for r in q.select("group_id").distinct().collect())
     depth = max(batch, k)
@@ -59,18 +61,21 @@ def point_merge_disk(layout: Layout, queries: DataFrame, k: int = 1, batch: int
     A baseline: each round holds depth neighbours of every query point. Beyond max_pairs of them, if given, it is stopped.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
-    q = written(queries.select(*axes(d)).withColumn("cursor", F.monotonically_increasing_id()), "cursors")
+    # query points at one position have one cursor between them
+    q = written(queries.groupBy(*axes(d)).agg(F.count("*").cast("double").alias("w")).withColumn("cursor", F.monotonically_increasing_id()), "cursors")
+    asked = query_frame(q, d)
+    layout = sifted(layout, asked, describe(asked, d), k)
     n, n_points = q.count(), layout.cells.agg(F.sum("n")).first()[0] or 0
     best, cost, depth, known = Best(k), CostReport("point_merge_disk", status="aborted"), max(batch, k), None
     for _ in range(max_rounds):
         if max_pairs and n * depth > max_pairs:
             break
         near = knn(layout, q.select(F.col("cursor").alias("group_id"), *axes(d)), depth)
-        reached = near.df.groupBy("group_id").agg(F.max("td").alias("t"), F.count("*").alias("c"))
-        row = reached.agg(F.sum(F.col("t") - SLACK), F.min("c")).first()
+        reached = near.df.groupBy(F.col("group_id").alias("cursor")).agg(F.max("td").alias("t"), F.count("*").alias("c"))
+        row = reached.join(q.select("cursor", "w"), "cursor").agg(F.sum((F.col("t") - SLACK) * F.col("w")), F.min("c")).first()
         ids = written(near.df.select("point_id").distinct(), "met")
         new = ids if known is None else ids.join(known, "point_id", "left_anti")
-        got = complete(_at(layout, new), q, d).select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
+        got = complete_groups(_at(layout, new).withColumn("group_id", F.lit(0).cast("long")), asked, d)
         for r in top_k(got, k).collect():
             best.add(0, r.point_id, r.td)
         best.trim()
@@ -101,6 +106,8 @@ def block_merge(layout: Layout, blocks: DataFrame, k: int = 1, batch: int = 64,
     those that the blocks' known distances and thresholds leave as the best, then what these leave within reach.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
+    asked = query_frame(blocks.select(*axes(d)), d)
+    layout = sifted(layout, asked, describe(asked, d), k)
     n_points = layout.cells.agg(F.sum("n")).first()[0] or 0
     best, cost, depth, known = Best(k), CostReport("block_merge"), max(batch, k), None
     m = blocks.select("block_id").distinct().count()
@@ -184,6 +191,8 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
     block bound too, and points are dealt evenly to tasks.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
+    asked = query_frame(blocks.select(*axes(d)), d)
+    layout = sifted(layout, asked, describe(asked, d), k)
     q = query_frame(blocks.select(F.col("block_id").alias("group_id"), *axes(d)), d)
     summaries = describe(q, d).orderBy("group_id")
     sums = summaries.collect()

@@ -29,7 +29,7 @@ BLOCK_POINTS, RUN_BLOCKS, CHUNK_POINTS = 256, 1024, 4096
 def indexed(layout: Layout, q: DataFrame, block_points: int = BLOCK_POINTS) -> DataFrame:
     """q (q_id, c0.., more) with block_id: consecutive along the curve of the layout's workspace."""
     d = layout.d
-    box = layout.cells.agg(*[F.min(f"lo{i}") for i in range(d)], *[F.max(f"hi{i}") for i in range(d)]).first()
+    box = layout.box()
     return make_blocks(q, d, [float(v or 0.0) for v in box[:d]], [float(v or 1.0) for v in box[d:]], block_points)
 
 

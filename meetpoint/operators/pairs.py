@@ -9,9 +9,11 @@ from pyspark.sql import functions as F
 
 from meetpoint.functions.bounds import lb_pairs, pair_threshold, reach
 from meetpoint.functions.geometry import axes, cols, point_box_min, point_dist
-from meetpoint.operators.exhaustive import sent, top_k
+from meetpoint.operators.exhaustive import query_frame, sent, top_k
 from meetpoint.operators.neighbours import in_band, indexed, met_pages
 from meetpoint.operators.result import Best, CostReport, GroupResult
+from meetpoint.operators.scans import describe
+from meetpoint.operators.sieve import sifted
 from meetpoint.plans.layout import Layout
 from meetpoint.sources.points import written
 
@@ -65,12 +67,15 @@ def pair_accumulate(layout: Layout, queries: DataFrame, k: int = 1, band_growth:
     Beyond max_pairs or max_state, if given, the status is 'aborted' and asking for the answer raises.
     """
     spark, began = layout.leaf.sparkSession, time.time()
+    first = first or first_radius(layout, 4 * k)
+    asked = query_frame(queries.select(*axes(layout.d)), layout.d)
+    layout = sifted(layout, asked, describe(asked, layout.d), k)
     q = numbered(layout, queries)
     n = q.count()
     cost, best = CostReport("pair_accumulate", cells_total=layout.cells.count()), Best(k)
     points = layout.cells.agg(F.sum("n")).first()[0] or 0
     state = spark.createDataFrame([], "point_id long, cnt long, acc double")
-    r0, r1 = 0.0, first or first_radius(layout, 4 * k)
+    r0, r1 = 0.0, first
     closed = False
     for _ in range(max_bands):
         band = pairs_in_band(layout, q, r0, r1).groupBy("point_id").agg(F.count("*").alias("cnt"), F.sum("d").alias("acc"))

@@ -16,12 +16,16 @@ from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from meetpoint.functions.bounds import lb_box, lb_centre, np_lb_tangent, reach
-from meetpoint.functions.geometry import axes, box_box_min, cols, np_norm, point_box_min, point_dist
-from meetpoint.operators.exhaustive import AGG, complete, query_frame, sent, top_k
+from meetpoint.functions.geometry import axes, box_box_min, cols, np_box_min, np_norm, point_box_min, point_dist
+from meetpoint.operators.exhaustive import AGG, complete, complete_groups, query_frame, sent, top_k
 from meetpoint.operators.result import Best, CostReport, GroupResult
+from meetpoint.operators.sieve import sifted
 from meetpoint.plans.layout import Layout
+from meetpoint.sources.points import written
 
 
+#: Query points up to this number are sent to the cells for the sum bound.
+SUM_POINTS = 200_000
 #: Groups of more query points than this are summed in numpy, if all groups together have no more than KERNEL_POINTS.
 JOINED_POINTS, KERNEL_POINTS = 500, 4_000_000
 
@@ -112,6 +116,26 @@ def _tangent(d: int, queries: dict, centre: dict):
     return run
 
 
+def _box_sums(cells: DataFrame, q: DataFrame, d: int, metric: str, objective: str) -> DataFrame:
+    """(group_id, node_id, lb_sum) in one scan of a query set too large to send: the cells are sent."""
+    rows = cells.select("node_id", *axes(d, "lo"), *axes(d, "hi")).collect()
+    at = np.array([r[:] for r in rows], float).reshape(-1, 1 + 2 * d)
+    state = q.sparkSession.sparkContext.broadcast(([r.node_id for r in rows], at[:, 1 : 1 + d], at[:, 1 + d :]))
+    fold = {"sum": np.add, "max": np.maximum, "min": np.minimum}[objective]
+
+    def run(batches):
+        ids, lo, hi = state.value
+        for b in batches:
+            of, w = np.asarray(b.column("group_id")), np.asarray(b.column("w"))
+            y = np.stack([np.asarray(b.column(f"q{i}")) for i in range(d)], 1)
+            for g in np.unique(of):
+                here = np.flatnonzero(of == g)
+                sums = [fold.reduce(np_box_min(lo[i], hi[i], y[here], y[here], metric) * w[here]) for i in range(len(ids))]
+                yield pa.RecordBatch.from_arrays([pa.array([int(g)] * len(ids)), pa.array(ids, pa.int64()), pa.array(sums, pa.float64())], ["group_id", "node_id", "part"])
+
+    return q.mapInArrow(run, "group_id long, node_id long, part double").groupBy("group_id", "node_id").agg(AGG[objective](F.col("part")).alias("lb_sum"))
+
+
 def frontier(layout: Layout, groups: DataFrame, q: DataFrame, bounds: tuple[str, ...], metric: str, objective: str) -> DataFrame:
     """(group_id, node_id, n_node, lb) for every cell and group; groups has n, mlo.., mhi.. and, for 'centre', t.. and total_c."""
     d = layout.d
@@ -127,7 +151,9 @@ def frontier(layout: Layout, groups: DataFrame, q: DataFrame, bounds: tuple[str,
             raise ValueError("the centre bound is for sums")
         lbs.append(lb_centre(point_box_min(cols(d, "t"), *box, metric), n, F.col("total_c")))
     out = pairs.withColumn("lb", F.greatest(*lbs) if len(lbs) > 1 else lbs[0])
-    if "sum" in bounds:
+    if "sum" in bounds and (groups.agg(F.sum("rows")).first()[0] or 0) > SUM_POINTS:
+        out = out.join(_box_sums(cells, q, d, metric, objective), ["group_id", "node_id"]).withColumn("lb", F.greatest("lb", "lb_sum"))
+    elif "sum" in bounds:
         each = point_box_min(cols(d, "q"), *box, metric) * F.col("w")
         sums = cells.crossJoin(F.broadcast(q)).groupBy("group_id", "node_id").agg(AGG[objective](each).alias("lb_sum"))
         out = out.join(sums, ["group_id", "node_id"]).withColumn("lb", F.greatest("lb", "lb_sum"))
@@ -179,7 +205,8 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
     best, at, size = Best(k, max_total), 0, first
     ids = [r.group_id for r in groups.select("group_id").collect()]
     rows_q = groups.agg(F.sum("rows"), F.max("rows")).first()
-    kernel = (rows_q[1] or 0) > JOINED_POINTS and rows_q[0] <= KERNEL_POINTS
+    scan = objective == "sum" and (rows_q[1] or 0) > JOINED_POINTS and (layout.sifted or rows_q[0] > KERNEL_POINTS)
+    kernel = not scan and (rows_q[1] or 0) > JOINED_POINTS and rows_q[0] <= KERNEL_POINTS
     if kernel:  # large groups: arrays in the tasks, not a row for each pair
         own: dict[int, list] = {}
         for b in q.toArrow().to_batches():
@@ -187,7 +214,7 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
             for v in np.unique(g):
                 own.setdefault(int(v), []).append(x[g == v])
         state = spark.sparkContext.broadcast({g: (np.concatenate(v)[:, :d], np.concatenate(v)[:, d]) for g, v in own.items()})
-    else:
+    elif not scan:
         qs = sent(q)
     while True:
         bars = spark.createDataFrame([(g, float(reach(best.bar(g)))) for g in ids], "group_id long, bar double")
@@ -205,7 +232,9 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
         if exclude is not None:
             points = points.join(sent(exclude), ["group_id", "point_id"], "left_anti")
         points = points.select("group_id", "point_id", *axes(d)).observe(seen, F.count("*").alias("points"))
-        if kernel:
+        if scan:
+            rows = complete_groups(points, q, d, metric)
+        elif kernel:
             rows = points.mapInArrow(_group_totals(d, state, metric, objective), "group_id long, point_id long, total double")
         else:
             dist = point_dist(cols(d), cols(d, "q"), metric) * F.col("w")
@@ -227,11 +256,18 @@ def drive(layout: Layout, q: DataFrame, groups: DataFrame, front: DataFrame, kee
     return GroupResult(best.frame(spark), cost)
 
 
+def _asked(queries: DataFrame, d: int) -> tuple[DataFrame, DataFrame]:
+    """query_frame() and describe(); only a query set that is sent to tasks is kept in memory."""
+    q = query_frame(queries, d)
+    groups = describe(q, d).persist()
+    return (q.persist() if (groups.agg(F.sum("rows")).first()[0] or 0) <= KERNEL_POINTS else q), groups
+
+
 def box_scan(layout: Layout, queries: DataFrame, k: int = 1, bounds: tuple[str, ...] = ("box", "sum"), metric: str = "l2", objective: str = "sum", **more) -> GroupResult:
     """bounds: any of 'box', 'sum', 'tangent' for cells. Points are dropped by the box bound."""
     d = layout.d
-    q = query_frame(queries, d).persist()
-    groups = describe(q, d).persist()
+    q, groups = _asked(queries, d)
+    layout = sifted(layout, q, groups, k, metric, objective, where=more.get("where"), exclude=more.get("exclude"))
     n = F.col("n") if objective == "sum" else F.lit(1.0)
     keep = lambda bar: lb_box(point_box_min(cols(d), cols(d, "mlo"), cols(d, "mhi"), metric), n) <= bar
     return drive(layout, q, groups, frontier(layout, groups, q, bounds, metric, objective), keep, k, CostReport("box_scan"), metric, objective, **more)
@@ -240,8 +276,9 @@ def box_scan(layout: Layout, queries: DataFrame, k: int = 1, bounds: tuple[str,
 def centre_scan(layout: Layout, queries: DataFrame, k: int = 1, centre="gradient", metric: str = "l2", **more) -> GroupResult:
     """Any centre gives exact answers. Only points within (bar + total of the centre) / n of it matter."""
     d = layout.d
-    q = query_frame(queries, d).persist()
-    groups = describe(q, d).join(centres(q, d, centre, metric), "group_id").persist()
+    q, groups = _asked(queries, d)
+    layout = sifted(layout, q, groups, k, metric, where=more.get("where"), exclude=more.get("exclude"))
+    groups = groups.join(centres(q, d, centre, metric), "group_id").persist()
     keep = lambda bar: lb_centre(point_dist(cols(d), cols(d, "t"), metric), F.col("n"), F.col("total_c")) <= bar
     return drive(layout, q, groups, frontier(layout, groups, q, ("centre",), metric, "sum"), keep, k, CostReport("centre_scan"), metric, **more)
 
@@ -253,8 +290,10 @@ def centre_scan_big(layout: Layout, queries: DataFrame, k: int = 1, per_wave: in
     twice as many each time; each wave's points are totalled in one scan of the query points.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
-    q = query_frame(queries, d)
-    n = q.agg(F.sum("w")).first()[0] or 0.0
+    q = written(query_frame(queries, d), "asked")
+    groups = describe(q, d)
+    n = groups.agg(F.sum("n")).first()[0] or 0.0
+    layout = sifted(layout, q, groups, k)
     best, cost = Best(k), CostReport("centre_scan_big", cells_total=layout.cells.count())
     if n:
         at, total = centre_of_big(q, d)
@@ -272,7 +311,7 @@ def centre_scan_big(layout: Layout, queries: DataFrame, k: int = 1, per_wave: in
             if not edge[1]:
                 break
             wave = left.where(F.col("away") <= edge[0])
-            got = complete(wave, queries, d).select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
+            got = complete(wave, q.select(*[F.col(f"q{i}").alias(a) for i, a in enumerate(axes(d))]), d).select(F.lit(0).cast("long").alias("group_id"), "point_id", "total")
             for r in top_k(got, k).collect():
                 best.add(0, r.point_id, r.td)
             best.trim()

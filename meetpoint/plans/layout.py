@@ -25,6 +25,13 @@ class Layout:
     d: int
     cell_points: int
     page_points: int
+    space: tuple | None = None  # the workspace, where it is more than the cells' own box
+    sifted: bool = False  # whether points that a sieve has dropped are missing
+
+    def box(self) -> tuple:
+        """lo0.., hi0.. of the workspace."""
+        d = range(self.d)
+        return self.space or tuple(self.cells.agg(*[F.min(f"lo{i}") for i in d], *[F.max(f"hi{i}") for i in d]).first())
 
     def save(self, path: str) -> None:
         for name in ("leaf", "cells", "pages"):
