@@ -2,7 +2,7 @@
 
 from pyspark.sql import functions as F
 
-from meetpoint.operators.assign import assign_capacity, assign_nearest
+from meetpoint.operators.assign import assign_capacity, assign_nearest, cluster_cost
 
 
 def _plan(df):
@@ -24,3 +24,11 @@ def test_capacity_has_no_last_round(spark):
     at = lambda name: spark.range(60).select(F.col("id").alias(name), F.lit(1.0).alias("c0"), F.lit(2.0).alias("c1"))
     got = assign_capacity(at("point_id"), at("q_id"), 2, 1).collect()
     assert len({r.point_id for r in got}) == len({r.facility_id for r in got}) == len(got) == 60
+
+
+def test_cost_shuffles_no_pairs(spark):
+    p = spark.range(90).select(F.col("id").alias("point_id"), F.col("id").cast("double").alias("c0"), F.lit(0.0).alias("c1"))
+    q = spark.range(3).select(F.col("id").alias("q_id"), (F.col("id") * 30.0 + 10).alias("c0"), F.lit(0.0).alias("c1"))
+    got = cluster_cost(p, q, 2)
+    assert "NestedLoop" not in _plan(got)
+    assert sorted((r.facility_id, r.n, r.worst) for r in got.collect()) == [(0, 26, 15.0), (1, 30, 15.0), (2, 34, 19.0)]
