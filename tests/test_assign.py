@@ -26,6 +26,12 @@ def test_capacity_has_no_last_round(spark):
     assert len({r.point_id for r in got}) == len({r.facility_id for r in got}) == len(got) == 60
 
 
+def test_capacity_fills_all_places_when_points_are_too_many(spark):
+    at = lambda name, n: spark.range(n).select(F.col("id").alias(name), (F.col("id") % 2).cast("double").alias("c0"), F.lit(2.0).alias("c1"))
+    got = assign_capacity(at("point_id", 50), at("q_id", 6), 2, 5).groupBy("facility_id").count().collect()
+    assert sorted((r.facility_id, r["count"]) for r in got) == [(i, 5) for i in range(6)]
+
+
 def test_cost_shuffles_no_pairs(spark):
     p = spark.range(90).select(F.col("id").alias("point_id"), F.col("id").cast("double").alias("c0"), F.lit(0.0).alias("c1"))
     q = spark.range(3).select(F.col("id").alias("q_id"), (F.col("id") * 30.0 + 10).alias("c0"), F.lit(0.0).alias("c1"))
