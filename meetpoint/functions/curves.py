@@ -1,4 +1,4 @@
-"""Space-filling keys. 2-D Hilbert and Morton stay in the JVM; Hilbert of more dimensions is a numpy kernel over Arrow."""
+"""Space-filling keys. Morton stays in the JVM; Hilbert is a numpy kernel over Arrow, as a fold of 16 steps is interpreted for each row there."""
 
 from __future__ import annotations
 
@@ -74,9 +74,6 @@ def space_key(point: list[Column], lo: list[float], hi: list[float], bits: int |
         return key
     if order != "hilbert":
         raise ValueError(f"order {order}")
-    if d == 2:
-        return hilbert2(*grid, bits)
-
     @F.pandas_udf("long")
     def keyed(*cells: pd.Series) -> pd.Series:
         return pd.Series(np_hilbert(np.stack([c.to_numpy() for c in cells], 1), bits))

@@ -9,7 +9,7 @@ from meetpoint.operators import scans, sieve
 from meetpoint.operators.exhaustive import query_frame
 from meetpoint.queries import REGISTRY, SUPP1
 
-SIFTED = ["block_merge_3"]
+SIFTED = ["block_merge_3", "pair_accumulate_k1"]
 
 
 @pytest.mark.parametrize("name", SIFTED)
