@@ -17,7 +17,7 @@ from meetpoint.operators.traces import recent_boxes
 from meetpoint.operators.vectors import vector_scan
 from meetpoint.plans.layout import make_blocks, tree_blocks
 from meetpoint.plans.planner import group_nearest
-from meetpoint.sources.points import mbr
+from meetpoint.sources.points import mbr, written
 
 SUPP, SUPP1 = W.supplier_groups(), W.supplier_groups(True)
 BOX = "boxes"
@@ -186,7 +186,7 @@ def disk_costs(spark, sf):
 def foil_recall(spark, sf):
     """Recall of the inexact foil and of the box scan."""
     q, p = _q(spark, sf, SUPP), W.point_set(spark, sf, "cust").df
-    true = X.brute_force(p, q, 2, 8)
+    true = written(X.brute_force(p, q, 2, 8), "truth")
     rows = X.recall(X.centre_nearest(p, q, 2, 8), true).withColumn("method", F.lit("centre_nearest"))
     return rows.unionByName(X.recall(scans.box_scan(W.layout_of(spark, sf, "cust"), q, 8).df, true).withColumn("method", F.lit("box_scan")))
 

@@ -9,7 +9,7 @@ from meetpoint.operators import scans, sieve
 from meetpoint.operators.exhaustive import query_frame
 from meetpoint.queries import REGISTRY, SUPP1
 
-SIFTED = ["block_merge_3", "pair_accumulate_k1", "stream_windows", "block_merge_lazy", "block_box_steps", "block_merge_20", "pair_accumulate_k8"]
+SIFTED = ["block_merge_3", "pair_accumulate_k1", "stream_windows", "block_merge_lazy", "block_box_steps", "block_merge_20", "pair_accumulate_k8", "foil_recall"]
 
 
 @pytest.mark.parametrize("name", SIFTED)
