@@ -17,7 +17,7 @@ from meetpoint.operators.result import Best, CostReport, GroupResult
 from meetpoint.operators.scans import box_scan, describe
 from meetpoint.operators.sieve import sifted
 from meetpoint.plans.layout import Layout
-from meetpoint.sources.points import written
+from meetpoint.sources.points import unwritten, written
 
 #: Query points held by each task of the leaf kernel; beyond it blocks are joined step by step.
 KERNEL_POINTS = 4_000_000
@@ -263,13 +263,17 @@ def _leaf_steps(points: DataFrame, blocks: DataFrame, sums: list, d: int, bar: f
         lo, hi = ([F.lit(float(r[f"{s}{i}"])) for i in range(d)] for s in ("mlo", "mhi"))
         gap[r.group_id] = r.n * point_box_min(cols(d), lo, hi)
         rest = rest + gap[r.group_id]
-    state = points.select("point_id", *axes(d), F.lit(0.0).alias("acc"), rest.alias("rest")).persist()
+    # written at each step: the plans of states kept in memory would hold one another, and their text alone fill the driver
+    state = written(points.select("point_id", *axes(d), F.lit(0.0).alias("acc"), rest.alias("rest")), "steps")
     far = sorted(gap) if order == "id" else [g for _, g in sorted(((v, g) for g, v in zip(gap, state.agg(*[F.avg(c) for c in gap.values()]).first() or [], strict=False) if v is not None), reverse=order == "far_first")]
     for g in far:
-        if running:
-            state = state.where(lb_running(F.col("acc"), F.col("rest")) <= bar)
-        part = complete(state, blocks.where(F.col("block_id") == g), d).withColumnRenamed("total", "part")
-        state = state.join(sent(part), "point_id").select("point_id", *axes(d), (F.col("acc") + F.col("part")).alias("acc"), (F.col("rest") - gap[g]).alias("rest")).persist()
+        alive = state.where(lb_running(F.col("acc"), F.col("rest")) <= bar) if running else state
+        if alive.isEmpty():
+            return alive.select("point_id", F.col("acc").alias("total"))
+        part = complete(alive, blocks.where(F.col("block_id") == g), d).withColumnRenamed("total", "part")
+        after = written(alive.join(part, "point_id").select("point_id", *axes(d), (F.col("acc") + F.col("part")).alias("acc"), (F.col("rest") - gap[g]).alias("rest")), "steps")
+        unwritten(state)
+        state = after
     return state.select("point_id", F.col("acc").alias("total"))
 
 

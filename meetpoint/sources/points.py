@@ -24,11 +24,28 @@ def shared_folder(spark: SparkSession, what: str) -> str:
     return f"{root.rstrip('/')}/{what}-{uuid.uuid4().hex}"
 
 
+#: Spark's own setting for a session: shuffle files of a write go when it ends, not when the driver collects garbage.
+CLEANS = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def written(df: DataFrame, what: str) -> DataFrame:
-    """df as a written table, read again."""
-    path = shared_folder(df.sparkSession, what)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    """df as a written table, read again; what the write has shuffled goes when it ends."""
+    spark, path = df.sparkSession, shared_folder(df.sparkSession, what)
+    before = spark.conf.get(CLEANS, None)
+    spark.conf.set(CLEANS, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(CLEANS) if before is None else spark.conf.set(CLEANS, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written = path
+    return out
+
+
+def unwritten(df: DataFrame) -> None:
+    """Removes what written() wrote, once nothing reads it any more."""
+    p = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df._written)
+    p.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(p, True)
 
 
 @dataclass

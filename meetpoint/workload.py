@@ -110,9 +110,7 @@ def layout_of(spark: SparkSession, sf_dir: str, name: str, cells: int = 40) -> L
     """The set's layout, built once a session and folder."""
     key = (spark.sparkContext.applicationId, sf_dir, name, cells)
     if key not in _layouts:
-        p = point_set(spark, sf_dir, name)
-        n = p.df.count()
-        _layouts[key] = build_layout(p, cell_points=max(50, n // cells))
+        _layouts[key] = build_layout(point_set(spark, sf_dir, name), cells=cells)
     return _layouts[key]
 
 
