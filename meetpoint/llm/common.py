@@ -3,14 +3,38 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
+import gc
 import tempfile
 import uuid
+from collections.abc import Callable
 from contextlib import contextmanager
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _made: list[tuple[SparkSession, str]] = []
+#: What frees the things that operators keep in a Python worker between tasks, by operator.
+_kept: dict[str, Callable[[], None]] = {}
+
+
+def keeps(operator: str, forget: Callable[[], None]) -> None:
+    """forget: what to call when another operator's task needs the worker's memory."""
+    _kept[operator] = forget
+
+
+def alone(operator: str = "") -> None:
+    """At the start of a task: workers are used again, and what other operators have kept in this one goes back to the system."""
+    for name, forget in _kept.items():
+        if name != operator:
+            forget()
+    gc.collect()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # no glibc
+        pass
+    pa.default_memory_pool().release_unused()
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from meetpoint.llm.common import table, text_bytes
+from meetpoint.llm.common import keeps, table, text_bytes
 
 if sys.byteorder != "little":
     raise ImportError("ids are kept as little-endian")
@@ -266,6 +266,9 @@ def encoder(path: str, algorithm: str) -> Encoder:
     return Encoder(path, algorithm)
 
 
+keeps("pieces", encoder.cache_clear)
+
+
 def _slices(b, text: str):
     """(from, to, texts) of a batch, some MB at a time."""
     at, n, column = 0, b.num_rows, b.column(text)

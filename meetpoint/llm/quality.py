@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from meetpoint.llm.common import table, text_bytes
+from meetpoint.llm.common import alone, table, text_bytes
 
 BUCKETS = 1 << 18
 DIM = 8
@@ -64,6 +64,7 @@ def features(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 def _bags(batches):
     """Documents as (label, doc_id, distinct buckets and their shares)."""
+    alone()
     for b in batches:
         bags = []
         for t in b.column("text"):
@@ -78,6 +79,7 @@ def _descent(epochs: int, seed: int):
     """One task's rows (label, doc_id, bag), in a lasting order -> the numbers learned from them, as one row."""
 
     def run(batches):
+        alone()
         y, idx, share, cells = [], [], [], 0
         for b in batches:
             for label, bag in zip(b.column("label").to_pylist(), b.column("bag"), strict=True):
@@ -174,6 +176,7 @@ def score(docs: DataFrame, numbers: np.ndarray, keep: list[str]) -> DataFrame:
     schema = docs.select(*keep).schema.add("score", "double")
 
     def run(batches):
+        alone()
         known = _Known(sent.value)
         for b in batches:
             got: list[float] = []

@@ -92,3 +92,14 @@ def test_encode_and_check(spark, monkeypatch):
         back = (r.text or "").replace("\u2581", " ")
         assert r.decoded_sha256 == hashlib.sha256(back.encode()).hexdigest() and r.exact == (back == (r.text or ""))
     assert pieces.encode_and_check(d.limit(0), ["doc_id"], ids=False).count() == 0
+
+
+def test_other_operators_tasks_find_the_worker_empty():
+    """A worker that has encoded is used again for the quality of texts: the words known there go first."""
+    from meetpoint.llm import quality
+
+    first = pieces.encoder(pieces.default_model(), "viterbi")
+    first.encode(["some words that are kept"])
+    assert first.young and pieces.encoder(pieces.default_model(), "viterbi") is first
+    assert list(quality._bags(iter(()))) == []
+    assert pieces.encoder.cache_info().currsize == 0
