@@ -38,9 +38,9 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """ids of each document, and whether they decode to its text."""
+    """ids of each document, and whether they decode to its text; written here, so that texts go to Python in small batches."""
     keep = [c for c in docs.columns if c != "text"]
-    return pieces.encode_and_check(docs, keep).select(*keep, "ids", "n_tokens", "exact")
+    return cut(pieces.encode_and_check(docs, keep).select(*keep, "ids", "n_tokens", "exact"), "pipeline-pieces")
 
 
 STAGES = [

@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from meetpoint.llm.common import cut, drop, table, text_bytes
+from meetpoint.llm.common import alone, cut, drop, keeps, table, text_bytes
 from meetpoint.llm.components import components
 
 SIZE = 5
@@ -71,6 +71,7 @@ class _Words(dict):
 
 
 _words = _Words()
+keeps("jaccard", _words.clear)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -111,6 +112,7 @@ def _points(size: int):
     schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("digest", pa.binary()), ("bands", pa.list_(pa.int64())), ("token", pa.int64()), ("times", pa.int64())])
 
     def run(batches):
+        alone("jaccard")
         seen, held, total = set(), [], 0
 
         def common():

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from meetpoint.llm.common import keeps, table, text_bytes
+from meetpoint.llm.common import alone, keeps, table, text_bytes
 
 if sys.byteorder != "little":
     raise ImportError("ids are kept as little-endian")
@@ -39,7 +39,7 @@ SPACE = "▁"
 WORD = re.compile(r" +[^ \n]*|\n|[^ \n]+")
 UNKNOWN_PENALTY = 10.0
 #: Bytes of known words and their ids in each of the two generations of a worker, and code points of a word that is kept.
-KNOWN_BYTES, KEPT = 48 << 20, 200
+KNOWN_BYTES, KEPT = 24 << 20, 200
 #: What Python needs for an entry besides its letters and ids.
 ENTRY = 200
 #: Words longer than this are joined by a heap, one at a time.
@@ -269,12 +269,18 @@ def encoder(path: str, algorithm: str) -> Encoder:
 keeps("pieces", encoder.cache_clear)
 
 
+def _ready(path: str, algorithm: str) -> Encoder:
+    """A task's encoder, in a worker that holds nothing of other operators."""
+    alone("pieces")
+    return encoder(path, algorithm)
+
+
 def _slices(b, text: str):
-    """(from, to, texts) of a batch, some MB at a time."""
+    """(from, to, texts) of a batch, half a million code points or one text at a time."""
     at, n, column = 0, b.num_rows, b.column(text)
     while at < n:
         texts, size, to = [], 0, at
-        while to < n and (size < 2 << 20 or not texts):
+        while to < n and (size < 1 << 19 or not texts):
             texts.append(column[to].as_py().decode("utf-8", "replace"))
             size += len(texts[-1])
             to += 1
@@ -293,7 +299,7 @@ def encode(docs: DataFrame, keep: list[str], model: str | None = None, algorithm
     schema = docs.select(*keep).schema.add("ids", T.ArrayType(T.IntegerType()))
 
     def run(batches):
-        e = encoder(path, algorithm)
+        e = _ready(path, algorithm)
         for b in batches:
             for at, to, texts in _slices(b, "__text"):
                 yield pa.RecordBatch.from_arrays([*(b.column(c)[at:to] for c in keep), _lists(e.encode(texts))], [*keep, "ids"])
@@ -313,7 +319,7 @@ def encode_and_check(docs: DataFrame, keep: list[str], model: str | None = None,
     schema = schema.add("n_tokens", "long").add("ids_crc32", "long").add("decoded_sha256", "string").add("exact", "boolean")
 
     def run(batches):
-        e = encoder(path, algorithm)
+        e = _ready(path, algorithm)
         for b in batches:
             for at, to, texts in _slices(b, "__text"):
                 raw = e.encode(texts)
@@ -331,7 +337,7 @@ def decode(rows: DataFrame, keep: list[str], model: str | None = None) -> DataFr
     schema = rows.select(*keep).schema.add("text", "string")
 
     def run(batches):
-        e = encoder(path, "viterbi")
+        e = _ready(path, "viterbi")
         for b in batches:
             ids = b.column("ids")
             at, flat = ids.offsets.to_numpy(), np.asarray(ids.values)

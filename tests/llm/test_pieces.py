@@ -103,3 +103,15 @@ def test_other_operators_tasks_find_the_worker_empty():
     assert first.young and pieces.encoder(pieces.default_model(), "viterbi") is first
     assert list(quality._bags(iter(()))) == []
     assert pieces.encoder.cache_info().currsize == 0
+
+
+def test_encoding_tasks_find_the_worker_empty():
+    """A worker that has cut texts into shingles is used again for their pieces: the words known there go, the encoder stays."""
+    from meetpoint.llm import jaccard
+
+    first = pieces.encoder(pieces.default_model(), "viterbi")
+    jaccard.shingles(b"some words that are kept in the worker")
+    assert jaccard._words and pieces._ready(pieces.default_model(), "viterbi") is first
+    assert not jaccard._words
+    assert list(jaccard._points(5)(iter(()))) == []
+    assert pieces.encoder.cache_info().currsize == 0

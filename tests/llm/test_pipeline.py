@@ -50,3 +50,11 @@ def test_odd_rows(spark):
     clean = {r.doc_id: r.text for r in pii.sanitise(d).collect()}
     assert len(clean) == len(ODD) and clean[0] is None and clean[4] == ODD[4] and not re.search("@[a-z]+[.]com", clean[11])
     assert pii.sanitise(d.limit(0)).count() == 0 and mixing.copied(d.limit(0)).count() == 0
+
+
+def test_pieces_are_written_in_small_batches(spark):
+    """The last stage has run, under the batches of cut(), when its table is returned: only a scan is left."""
+    name, stage = corpus_pipeline.STAGES[-1]
+    out = stage(spark, docs_of(spark, ODD), "")
+    assert name == "pieces" and out.count() == len(ODD)
+    assert "MapInArrow" not in out._jdf.queryExecution().executedPlan().toString()
