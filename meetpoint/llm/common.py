@@ -86,12 +86,12 @@ BATCH_ROWS = 2000
 
 
 @contextmanager
-def frugal(spark: SparkSession):
-    """Within this, what a write has shuffled is removed as soon as it ends, and batches for Python are small."""
+def frugal(spark: SparkSession, rows: int = BATCH_ROWS):
+    """Within this, what a write has shuffled is removed as soon as it ends, and batches for Python have so many rows at most."""
     before = {k: spark.conf.get(k, None) for k in (CLEANS, BATCH)}
     spark.conf.set(CLEANS, "true")
-    if int(before[BATCH] or 0) <= 0 or int(before[BATCH]) > BATCH_ROWS:
-        spark.conf.set(BATCH, str(BATCH_ROWS))
+    if int(before[BATCH] or 0) <= 0 or int(before[BATCH]) > rows:
+        spark.conf.set(BATCH, str(rows))
     try:
         yield
     finally:

@@ -11,12 +11,14 @@ without labels of both classes every score is 0.5; repeated rows score alike; ot
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from meetpoint.llm.common import alone, table, text_bytes
+from meetpoint.llm.common import alone, frugal, table, text_bytes
 
 BUCKETS = 1 << 18
 DIM = 8
@@ -62,36 +64,39 @@ def features(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return x[order].astype(np.int64), np.bincount(owner, minlength=len(words))
 
 
-def _bags(batches):
-    """Documents as (label, doc_id, distinct buckets and their shares)."""
-    alone()
-    for b in batches:
-        bags = []
-        for t in b.column("text"):
-            words = t.as_py().split()
-            x = features(words)[0] if words else np.zeros(0, np.int64)
-            u, n = np.unique(x, return_counts=True)
-            bags.append(u.astype("<i4").tobytes() + (n / max(1, len(x))).astype("<f4").tobytes())
-        yield pa.RecordBatch.from_arrays([b.column("label"), b.column("doc_id"), pa.array(bags, pa.binary())], ["label", "doc_id", "bag"])
+def bag(text: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """A text's distinct buckets and their shares. Each distinct word is cut once, however often the text has it."""
+    words = Counter(text.split())
+    if not words:
+        return np.zeros(0, "<i4"), np.zeros(0, "<f4")
+    x, n = features(list(words))
+    u, at = np.unique(x, return_inverse=True)
+    times = np.repeat(np.fromiter(words.values(), np.int64, len(words)), n)
+    return u.astype("<i4"), (np.bincount(at.ravel(), times) / times.sum()).astype("<f4")
 
 
 def _descent(epochs: int, seed: int):
-    """One task's rows (label, doc_id, bag), in a lasting order -> the numbers learned from them, as one row."""
+    """One task's rows (label, text), in a lasting order -> the numbers learned from them, as one row."""
 
-    def run(batches):
-        alone()
+    def learned(batches) -> bytes:
         y, idx, share, cells = [], [], [], 0
         for b in batches:
-            for label, bag in zip(b.column("label").to_pylist(), b.column("bag"), strict=True):
-                raw = bag.as_buffer()
-                n = raw.size // 8
-                cells += n
+            for label, text in zip(b.column("label").to_pylist(), b.column("text"), strict=True):
                 if cells > TRAIN_CELLS:
-                    continue  # this row and all after it
-                y.append(label)
-                idx.append(np.frombuffer(raw, "<i4", n).copy())  # a copy: no batch stays for its rows
-                share.append(np.frombuffer(raw, "<f4", n, 4 * n).copy())
-        yield pa.RecordBatch.from_arrays([pa.array([_learned(np.array(y, np.int64), idx, share, epochs, seed).tobytes()], pa.binary())], ["numbers"])
+                    break  # not this row, and none after it
+                u, w = bag(text.as_py())
+                cells += len(u)
+                if cells <= TRAIN_CELLS:
+                    y.append(label)
+                    idx.append(u)
+                    share.append(w)
+        return _learned(np.array(y, np.int64), idx, share, epochs, seed).tobytes()
+
+    def run(batches):
+        alone()
+        numbers = learned(batches)
+        alone()  # what was learned from goes before the worker waits for its next task
+        yield pa.RecordBatch.from_arrays([pa.array([numbers], pa.binary())], ["numbers"])
 
     return run
 
@@ -131,9 +136,10 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, epochs: int
     lab = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("label")).where(F.col("label").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     lab = lab.orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(rows)
     got = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_bytes().alias("text")).join(F.broadcast(lab), "doc_id").select("label", "doc_id", "text")
-    bags = got.mapInArrow(_bags, "label int, doc_id long, bag binary")
-    one = bags.repartition(1).sortWithinPartitions(F.xxhash64("doc_id"), "doc_id", "label", F.xxhash64("bag")).mapInArrow(_descent(epochs, seed), "numbers binary")
-    found = one.collect()
+    # texts are sent to that task, not their bags, which are many times as long
+    one = got.repartition(1).sortWithinPartitions(F.xxhash64("doc_id"), "doc_id", "label", F.xxhash64("text")).mapInArrow(_descent(epochs, seed), "numbers binary")
+    with frugal(docs.sparkSession, 200):
+        found = one.collect()
     return np.frombuffer(found[0]["numbers"], np.float64) if found else np.zeros(BUCKETS + 1)
 
 
