@@ -21,6 +21,8 @@ from meetpoint.sources.points import unwritten, written
 
 #: Query points held by each task of the leaf kernel; beyond it blocks are joined step by step.
 KERNEL_POINTS = 4_000_000
+#: Pairs of a candidate's position and a query point up to which a step of the leaf takes further blocks.
+STEP_PAIRS = 2_000_000_000
 
 
 def point_merge(layout: Layout, queries: DataFrame, k: int = 1, batch: int = 8, growth: int = 2, max_rounds: int = 24, **more) -> GroupResult:
@@ -191,11 +193,12 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
     block bound too, and points are dealt evenly to tasks.
     """
     spark, d, began = layout.leaf.sparkSession, layout.d, time.time()
-    asked = query_frame(blocks.select(*axes(d)), d)
-    layout = sifted(layout, asked, describe(asked, d), k)
     q = query_frame(blocks.select(F.col("block_id").alias("group_id"), *axes(d)), d)
-    summaries = describe(q, d).orderBy("group_id")
-    sums = summaries.collect()
+    described = describe(q, d).orderBy("group_id")
+    sums = described.collect()
+    summaries = spark.createDataFrame(sums, described.schema)  # the query points are not scanned again for each use
+    whole = summaries.groupBy(F.lit(0).cast("long").alias("group_id")).agg(F.sum("n").alias("n"), F.sum("rows").alias("rows"), *[F.min(f"mlo{i}").alias(f"mlo{i}") for i in range(d)], *[F.max(f"mhi{i}").alias(f"mhi{i}") for i in range(d)])
+    layout = sifted(layout, query_frame(blocks.select(*axes(d)), d), whole, k)
     sizes = np.array([r.n for r in sums])
     blo, bhi = (np.array([[r[f"{s}{i}"] for i in range(d)] for r in sums]) for s in ("mlo", "mhi"))
     cost = CostReport("block_box_scan", cells_total=layout.cells.count())
@@ -213,7 +216,8 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
             for v in np.unique(g):
                 own[v].append(x[g == v])
         state = spark.sparkContext.broadcast((sizes, blo, bhi, [np.concatenate(own[r.group_id]) for r in sums]))
-    best, at, size = Best(k), 0, first
+    # what a sieve has left is all near: waves over it would only scan the query points again
+    best, at, size = Best(k), 0, max(first, cost.cells_total) if layout.sifted else first
     head = front.orderBy("lb", "node_id").first() if seed else None
     if head is not None:
         near = bounded(layout.pages.where(F.col("node_id") == head.node_id), "page_id").orderBy("lb", "page_id").limit(-(-4 * k // layout.page_points)).select("page_id")
@@ -256,8 +260,12 @@ def block_box_scan(layout: Layout, blocks: DataFrame, k: int = 1, bounds: tuple[
 
 
 def _leaf_steps(points: DataFrame, blocks: DataFrame, sums: list, d: int, bar: float, running: bool, order: str) -> DataFrame:
-    """The leaf without blocks in memory: one scan of a block for each step, candidates sent to it, the state shrinking."""
+    """The leaf without blocks in memory: one scan for each step, candidates sent to it, the state shrinking.
+
+    A step takes the next block, and those after it as long as they make no more than STEP_PAIRS pairs with the candidates' positions.
+    """
     rest = F.lit(0.0)
+    sizes = {r.group_id: r.rows for r in sums}
     gap = {}
     for r in sums:
         lo, hi = ([F.lit(float(r[f"{s}{i}"])) for i in range(d)] for s in ("mlo", "mhi"))
@@ -266,14 +274,22 @@ def _leaf_steps(points: DataFrame, blocks: DataFrame, sums: list, d: int, bar: f
     # written at each step: the plans of states kept in memory would hold one another, and their text alone fill the driver
     state = written(points.select("point_id", *axes(d), F.lit(0.0).alias("acc"), rest.alias("rest")), "steps")
     far = sorted(gap) if order == "id" else [g for _, g in sorted(((v, g) for g, v in zip(gap, state.agg(*[F.avg(c) for c in gap.values()]).first() or [], strict=False) if v is not None), reverse=order == "far_first")]
-    for g in far:
+    at = 0
+    while at < len(far):
         alive = state.where(lb_running(F.col("acc"), F.col("rest")) <= bar) if running else state
-        if alive.isEmpty():
+        n = alive.select(*axes(d)).distinct().count()
+        if not n:
             return alive.select("point_id", F.col("acc").alias("total"))
-        part = complete(alive, blocks.where(F.col("block_id") == g), d).withColumnRenamed("total", "part")
-        after = written(alive.join(part, "point_id").select("point_id", *axes(d), (F.col("acc") + F.col("part")).alias("acc"), (F.col("rest") - gap[g]).alias("rest")), "steps")
+        to, pairs = at + 1, n * sizes[far[at]]
+        while to < len(far) and pairs + n * sizes[far[to]] <= STEP_PAIRS:
+            pairs, to = pairs + n * sizes[far[to]], to + 1
+        part = complete(alive, blocks.where(F.col("block_id").isin(far[at:to])), d).withColumnRenamed("total", "part")
+        left = F.col("rest")
+        for g in far[at:to]:
+            left = left - gap[g]
+        after = written(alive.join(part, "point_id").select("point_id", *axes(d), (F.col("acc") + F.col("part")).alias("acc"), left.alias("rest")), "steps")
         unwritten(state)
-        state = after
+        state, at = after, to
     return state.select("point_id", F.col("acc").alias("total"))
 
 
